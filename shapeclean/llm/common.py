@@ -37,6 +37,11 @@ def written(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def hash_cut(share: float) -> int:
+    """The 64-bit hash up to which a share of all hashes lies."""
+    return min(int(min(1.0, share) * 2**64) - 2**63, 2**63 - 1)
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Connected components of the edges (u, v): a row (node, label) per node, label the smallest node of its component.
 
