@@ -2,12 +2,13 @@
 
 A line's set is its distinct words, each a 63-bit number: a 7-bit rarity level above 56 bits of the word's hash. So the numeric
 order of a sorted set is a global order of words, rare ones first, and the first n - ceil(4n/5) + 1 of a set's n words share one
-with every set at Jaccard similarity 4/5 or more (the prefix filter). Two steps find the lines to remove:
+with every set at Jaccard similarity 4/5 or more (the prefix filter). Three steps find the lines to remove:
 
 1. Sets that are equal are one set. Of each set's prefix, a row per word is joined with the others that have this word; length, the
    word's position and a 64-bit parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
    is a semi join, so a set needs one partner and no pairs are made.
-2. Those sets' words are read again, and a semi join that compares whole sets keeps each set with an earlier one at 4/5 or more.
+2. Of those sets, the rows are kept whose word is the first that two prefixes share, so that a pair meets once.
+3. Their sets are read again, and a semi join that compares whole sets keeps each set with an earlier one at 4/5 or more.
 
 Removed is every line whose set occurred before (in the order of doc_id and line), or that such a similar set precedes.
 """
@@ -33,19 +34,19 @@ _LINES = r"split(if({text} rlike '[\\x09\\x0B-\\x0D]', regexp_replace({text}, '[
 
 
 def rarity(lines: DataFrame) -> str:
-    """A foldable SQL array of BUCKETS levels: about four times the binary logarithm of the count of the words with that hash remainder."""
+    """A foldable SQL array of BUCKETS levels, each shifted above the hash's 56 bits: about four times the binary logarithm of the count of the words with that hash remainder."""
     words = lines.select(F.explode(F.expr(_WORDS.format(line="line"))).alias("w"))
     counts = words.groupBy(F.expr(f"cast(xxhash64(w) & {BUCKETS - 1} as int)").alias("bucket")).agg(F.count("*").alias("n"))
     every = lines.sparkSession.range(0, BUCKETS, numPartitions=1).join(counts, F.expr("id = bucket"), "left")
-    level = F.expr("cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as int)")
+    level = F.expr("shiftleft(cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as bigint), 56)")
     in_order = F.expr("array_join(transform(sort_array(collect_list(struct(id, level))), x -> x.level), ',')")
     levels = every.select("id", level.alias("level")).agg(in_order).first()[0]
-    return f"cast(split('{levels}', ',') as array<int>)"
+    return f"cast(split('{levels}', ',') as array<bigint>)"
 
 
 def _set_of(line: str, levels: str) -> str:
-    number = f"shiftleft(cast(coalesce(get({levels}, cast(xxhash64(w) & {BUCKETS - 1} as int)), 0) as bigint), 56) | (xxhash64(w) & {(1 << 56) - 1})"
-    return f"sort_array(array_distinct(transform({_WORDS.format(line=line)}, w -> {number})))"
+    number = f"coalesce(get({levels}, cast(h & {BUCKETS - 1} as int)), 0L) | (h & {(1 << 56) - 1})"
+    return f"sort_array(array_distinct(transform(transform({_WORDS.format(line=line)}, w -> xxhash64(w)), h -> {number})))"
 
 
 def _prefix(words: str, n: str) -> str:
@@ -80,8 +81,13 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     distinct = written(small.groupBy("k", "k2").agg(first, F.count("*").alias("times")).select("k", "k2", "first.*", "times"))
     rows = distinct.select("k", "k2", "n", "sig", F.posexplode("prefix").alias("i", "word"))
     candidates = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND (a.k <> b.k OR a.k2 <> b.k2) AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE}"), "left_semi")
-    candidates = written(candidates.select("k", "k2").distinct())
-    similar = written(_similar(docs, distinct.join(candidates, ["k", "k2"]), levels, id_col, text_col))
+    candidates = distinct.join(written(candidates.select("k", "k2").distinct()), ["k", "k2"])
+    candidates = written(candidates.select("doc_id", "at", "k", "k2", "n", "sig", "prefix"))
+    rows = candidates.select("k", "k2", "n", "sig", "prefix", F.posexplode("prefix").alias("i", "word"))
+    meet = "(get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
+    words = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND (a.k <> b.k OR a.k2 <> b.k2) AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE} AND {meet}"), "left_semi")
+    words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
+    similar = written(_similar(docs, candidates.join(words, ["k", "k2"]), levels, id_col, text_col))
     repeated = distinct.join(similar.withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
     repeated = written(repeated.select("k", "k2", F.col("doc_id").alias("first_doc"), F.col("at").alias("first_at"), F.coalesce("near", F.lit(False)).alias("near")))
     gone = small.select("doc_id", "at", "k", "k2").join(repeated, ["k", "k2"]).where("near OR doc_id <> first_doc OR at <> first_at")
@@ -89,17 +95,16 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 
 def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, text_col: str) -> DataFrame:
-    """(k, k2) of the candidate sets with an earlier candidate at the similarity or above, by comparing whole sets."""
-    wanted = candidates.groupBy("doc_id").agg(F.collect_list(F.struct("at", "k", "k2")).alias("wanted")).withColumnRenamed("doc_id", "of_doc")
+    """(k, k2) of the candidate sets with an earlier candidate at the similarity or above, by comparing whole sets where their words meet."""
+    wanted = candidates.groupBy("doc_id").agg(F.collect_list(F.struct("at", "k", "k2", "words")).alias("wanted")).withColumnRenamed("doc_id", "of_doc")
     rows = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("t"))
     rows = rows.join(_if_small(written(wanted)), F.expr("doc_id = of_doc"))
-    pick = f"transform(array({_LINES.format(text='t')}), ls -> transform(wanted, x -> named_struct('at', x.at, 'k', x.k, 'k2', x.k2, 'line', get(ls, x.at))))[0]"
-    sets = rows.select("doc_id", F.explode(F.expr(pick)).alias("x")).select("doc_id", "x.*").select("doc_id", "at", "k", "k2", F.expr(_set_of("line", levels)).alias("s"))
-    sets = written(sets.withColumn("n", F.size("s")))
-    rows = sets.select("*", F.posexplode(F.expr(_prefix("s", "n"))).alias("i", "word"))
+    pick = f"transform(array({_LINES.format(text='t')}), ls -> transform(wanted, x -> named_struct('at', x.at, 'k', x.k, 'k2', x.k2, 'words', x.words, 'line', get(ls, x.at))))[0]"
+    sets = rows.select("doc_id", F.explode(F.expr(pick)).alias("x")).select("doc_id", "x.*").select("doc_id", "at", "k", "k2", "words", F.expr(_set_of("line", levels)).alias("s"))
+    rows = written(sets.withColumn("n", F.size("s")).select("doc_id", "at", "k", "k2", "n", "s", F.explode("words").alias("word")))
     earlier = "struct(b.doc_id, b.at) < struct(a.doc_id, a.at)"
     enough = f"size(array_intersect(a.s, b.s)) >= {_NEED}"
-    found = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND {earlier} AND {_LENGTH} AND {_POSITION} AND {enough}"), "left_semi")
+    found = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND {earlier} AND {_LENGTH} AND {enough}"), "left_semi")
     return found.select("k", "k2").distinct()
 
 
