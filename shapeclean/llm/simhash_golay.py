@@ -27,6 +27,8 @@ from .common import components, written
 GENERATOR, CHECK_BITS, WORD_BITS = 0b101011100011, 11, 23  # fixed values of the binary Golay code
 SEGMENTS = ((0, 22), (22, 21), (43, 21))  # (first bit, bits)
 SHINGLE_WORDS, MAX_BITS, SEED = 4, 4, 42
+#: Rows from which a key that holds a single group is left out of the join.
+SETTLED_ROWS = 64
 
 
 def fingerprint(text: str | None, words_in_shingle: int = SHINGLE_WORDS) -> int:
@@ -126,9 +128,9 @@ def keyed(fps: DataFrame) -> DataFrame:
 def link_groups(distinct: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     """(fp, label) for the distinct fingerprints (fp): the same label exactly if a chain of links of at most max_bits joins two.
 
-    First each key's fingerprints are linked to the key's smallest one, where they are near enough. Then only keys that still
-    hold fingerprints of different groups are joined in full, and only pairs of different groups are compared: within a large
-    group of near copies no pairs are made.
+    First each key's fingerprints are linked to the key's smallest one, where they are near enough. Then the keys are joined, less
+    the large ones that hold a single group by now, and only pairs of different groups are compared: within a large group of near
+    copies no pairs are made.
     """
     if max_bits > 4:
         raise ValueError("the six key tables find distances of at most 4 bits")
@@ -139,8 +141,8 @@ def link_groups(distinct: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     stars = keys.join(first, "key").where(near("fp", "u") & F.expr("fp <> u")).select("u", F.col("fp").alias("v")).distinct()
     labels = written(_labelled(distinct, components(stars)))
     keys = written(keyed(labels))
-    mixed = written(keys.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key"))
-    keys = keys.join(mixed, "key")
+    settled = keys.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("n"))
+    keys = keys.join(written(settled.where(f"low = high and n >= {SETTLED_ROWS}").select("key")), "key", "left_anti")
     ask = keys.where("side <> 1").select("key", F.col("fp").alias("a"), F.col("label").alias("u"))
     answer = keys.where("side <> 0").select("key", F.col("fp").alias("b"), F.col("label").alias("v"))
     more = ask.join(answer, "key").where(F.expr("u <> v") & near("a", "b")).select("u", "v").distinct()
