@@ -7,6 +7,7 @@ pieces are then assigned by their rank among the pieces of their length.
 
 from __future__ import annotations
 
+import re
 import zlib
 from bisect import bisect_left, bisect_right
 from collections import Counter
@@ -21,8 +22,9 @@ from pyspark.sql import types as T
 from .common import written
 
 CAPACITY, END_ID = 2048, 0
-#: Words whose ids a Python worker keeps.
-CACHE_WORDS = 600_000
+#: Chunks and words whose ids a Python worker keeps.
+CACHE_CHUNKS, CACHE_WORDS = 600_000, 600_000
+_LETTERS, _MARKS = re.compile("[a-zß-öø-ÿ]+"), ".,;:!?|#$%&*"
 #: Nodes of the branch and bound, and the fillings tried at each.
 MAX_NODES, MAX_FILLINGS, MAX_STEPS = 20_000, 6, 400
 
@@ -35,35 +37,61 @@ Filling = tuple[tuple[int, int], ...]  # (length, how many of it)
 class WordIds:
     """Token ids of a text as little-endian bytes, by way of its white-space separated chunks.
 
-    The tokenizer drops white space and never joins characters across it, so a text's ids are its chunks' ids in a row. A text with a
-    special token's opening or with separator characters on which Python and the tokenizer differ goes through the tokenizer whole.
+    The tokenizer drops white space and never joins characters across it, so a text's ids are its chunks' ids in a row. A chunk of Latin
+    letters and then punctuation is two of the tokenizer's own words; the letters' ids are kept in lower case, and new ones are
+    learned from the tokenizer's model without its normaliser. Other chunks, and texts with a special token's opening or
+    with separator characters on which Python and the tokenizer differ, go through the tokenizer as they are.
     """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
+        import numpy as np
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
 
-        self.tokenizer, self.cache = Tokenizer.from_file(path), {}
-        self.mark = "<|endoftext|>"
-        self.mark_id = self.tokenizer.token_to_id(self.mark)
+        self.tokenizer, self.letters = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        self.letters.normalizer = normalizers.Sequence([])
+        self.letters.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.chunks: dict[str, bytes] = {}
+        self.words: dict[str, bytes] = {}
+        self.is_end = np.zeros(self.tokenizer.get_vocab_size(), bool)
+        self.is_end[[k for t, k in self.tokenizer.get_vocab().items() if t.endswith("</w>")]] = True
 
     def __call__(self, text: str) -> bytes:
-        if "<|" in text or self.mark_id is None or any(c in text for c in "\x1c\x1d\x1e\x1f"):
+        if "<|" in text or "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
             return self._bytes(text)
         chunks = text.split()
-        missing = list({w for w in chunks if w not in self.cache})
-        if len(self.cache) + len(missing) > CACHE_WORDS:
-            self.cache.clear()
-            missing = list(set(chunks))
-        for k in range(0, len(missing), 1000):
-            self._learn(missing[k : k + 1000])
-        return b"".join(map(self.cache.__getitem__, chunks))
-
-    def _learn(self, words: list[str]) -> None:
+        missing = {w for w in chunks if w not in self.chunks}
+        if missing:
+            if len(self.chunks) + len(missing) > CACHE_CHUNKS:
+                self.chunks.clear()
+                missing = set(chunks)
+            self._learn(missing)
+        return b"".join(map(self.chunks.__getitem__, chunks))
+
+    def _learn(self, chunks: set[str]) -> None:
+        if len(self.words) + len(chunks) > CACHE_WORDS:
+            self.words.clear()
+        words, parts, others = self.words, [], []
+        for c in chunks:
+            low = c.lower()
+            word = low.rstrip(_MARKS)
+            if word.isascii() and word.isalpha() or _LETTERS.fullmatch(word):
+                parts.append((c, word, low[len(word) :]))
+            else:
+                others.append(c)
+        new = list({word for _, word, _ in parts if word not in words})
+        for k in range(0, len(new), 1000):
+            self._learn_letters(new[k : k + 1000])
+        for marks in {m for _, _, m in parts if m not in words}:
+            words[marks] = self._bytes(marks)
+        self.chunks.update([(c, words[word] + words[marks]) for c, word, marks in parts])
+        self.chunks.update([(c, self._bytes(c)) for c in others])
+
+    def _learn_letters(self, words: list[str]) -> None:
         import numpy as np
 
-        ids = np.array(self.tokenizer.encode_batch_fast([self.mark.join(words)], add_special_tokens=False)[0].ids, dtype="<u4")
-        raw, cuts = ids.tobytes(), (4 * np.flatnonzero(ids == self.mark_id)).tolist()
-        self.cache.update(zip(words, (raw[a:b] for a, b in zip([0, *(c + 4 for c in cuts)], [*cuts, len(raw)]))))
+        ids = np.array(self.letters.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, dtype="<u4")
+        raw, cuts = ids.tobytes(), (4 * (np.flatnonzero(self.is_end[ids]) + 1)).tolist()
+        self.words.update(zip(words, (raw[a:b] for a, b in zip([0, *cuts], cuts)), strict=True))
 
     def _bytes(self, text: str) -> bytes:
         return b"".join(x.to_bytes(4, "little") for x in self.tokenizer.encode(text, add_special_tokens=False).ids)
