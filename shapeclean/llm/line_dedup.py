@@ -5,7 +5,7 @@ order of a sorted set is a global order of words, rare ones first, and the first
 with every set at Jaccard similarity 4/5 or more (the prefix filter). Three steps find the lines to remove:
 
 1. Sets that are equal are one set. Of each set's prefix, a row per word is joined with the others that have this word; length, the
-   word's position and a 64-bit parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
+   word's position and a 128-bit parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
    is a semi join, so a set needs one partner and no pairs are made.
 2. Of those sets, the rows are kept whose word is the first that two prefixes share, so that a pair meets once.
 3. Their sets are read again, and a semi join that compares whole sets keeps each set with an earlier one at 4/5 or more.
@@ -57,7 +57,7 @@ def _prefix(words: str, n: str) -> str:
 _NEED = f"({OVER} * (a.n + b.n) + {OVER + UNDER - 1}) div {OVER + UNDER}"
 _LENGTH = f"{UNDER} * least(a.n, b.n) >= {OVER} * greatest(a.n, b.n)"
 _POSITION = f"1 + least(a.n - a.i - 1, b.n - b.i - 1) + least(a.i, b.i) >= {_NEED}"
-_SIGNATURE = f"bit_count(a.sig ^ b.sig) <= a.n + b.n - 2 * ({_NEED})"
+_SIGNATURE = f"bit_count(a.sig ^ b.sig) + bit_count(a.sig2 ^ b.sig2) <= a.n + b.n - 2 * ({_NEED})"
 
 
 def lines_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -73,19 +73,19 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     sets = lines.select("doc_id", "at", F.explode(F.expr(f"filter(array({_set_of('line', levels)}), s -> size(s) >= {MIN_WORDS})")).alias("s"))
     small = sets.select(
         "doc_id", "at", F.size("s").alias("n"), F.xxhash64("s").alias("k"), F.hash("s").alias("k2"),
-        F.expr("aggregate(s, 0L, (total, x) -> total ^ shiftleft(1L, cast(x & 63 as int)))").alias("sig"),
+        *(F.expr(f"aggregate(s, 0L, (total, x) -> if((x & 64) = {half}, total ^ shiftleft(1L, cast(x & 63 as int)), total))").alias(name) for half, name in ((0, "sig"), (64, "sig2"))),
         F.expr(f"transform({_prefix('s', 'size(s)')}, x -> cast(x & 2147483647 as int))").alias("prefix"),
     )
     small = written(small)
-    first = F.min(F.struct("doc_id", "at", "n", "sig", "prefix")).alias("first")
+    first = F.min(F.struct("doc_id", "at", "n", "sig", "sig2", "prefix")).alias("first")
     distinct = written(small.groupBy("k", "k2").agg(first, F.count("*").alias("times")).select("k", "k2", "first.*", "times"))
-    rows = distinct.select("k", "k2", "n", "sig", F.posexplode("prefix").alias("i", "word"))
-    candidates = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND (a.k <> b.k OR a.k2 <> b.k2) AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE}"), "left_semi")
-    candidates = distinct.join(written(candidates.select("k", "k2").distinct()), ["k", "k2"])
-    candidates = written(candidates.select("doc_id", "at", "k", "k2", "n", "sig", "prefix"))
-    rows = candidates.select("k", "k2", "n", "sig", "prefix", F.posexplode("prefix").alias("i", "word"))
+    rows = distinct.select("k", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
+    near = f"a.word = b.word AND a.k <> b.k AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE}"
+    candidates = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").select("k").distinct()
+    candidates = written(distinct.join(written(candidates), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix"))
+    rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", F.posexplode("prefix").alias("i", "word"))
     meet = "(get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
-    words = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND (a.k <> b.k OR a.k2 <> b.k2) AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE} AND {meet}"), "left_semi")
+    words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND {meet}"), "left_semi")
     words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
     similar = written(_similar(docs, candidates.join(words, ["k", "k2"]), levels, id_col, text_col))
     repeated = distinct.join(similar.withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
