@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 from collections.abc import Iterator
+from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -11,6 +12,10 @@ from pyspark.sql import functions as F
 
 from .common import written
 
+#: Calls of a conversation up to which one task orders it.
+MAX_GROUP = 20_000
+_NO_CONV = -(2**63)
+
 _TYPES = {"string": str, "integer": int, "number": (int, float), "boolean": bool, "array": list, "object": dict, "null": type(None)}
 
 
@@ -66,14 +71,66 @@ def _refused(name: str) -> None:
     raise ValueError(name)
 
 
-def levels(calls: DataFrame) -> DataFrame:
+def levels(calls: DataFrame, max_group: int = MAX_GROUP) -> DataFrame:
     """(conv_id, call_id, level, missing): the longest chain of dependencies below each call of calls (conv_id, call_id, depends_on).
 
-    Layer by layer: a round settles the calls all of whose dependencies are settled, so there are as many rounds as the longest
-    chain has calls. A dependency that isn't a call of the conversation counts as missing. Calls on a cycle, and those that need
-    them, get a null level.
+    A dependency that isn't a call of the conversation counts as missing. Calls on a cycle, and those that need them, get a null level.
+    Conversations of up to max_group calls are dealt out whole and ordered one at a time; larger ones layer by layer over all executors.
     """
-    nodes = written(calls.groupBy("conv_id", "call_id").agg(F.array_distinct(F.flatten(F.collect_list(F.coalesce("depends_on", F.expr("cast(array() as array<string>)"))))).alias("deps")))
+    none = F.expr("cast(array() as array<string>)")
+    nodes = calls.select(F.col("conv_id").cast("long"), F.col("call_id").cast("string"), F.coalesce("depends_on", none).alias("depends_on"))
+    sizes = written(nodes.groupBy("conv_id").agg(F.count("*").alias("size")).where(f"size > {max_group}").withColumnRenamed("conv_id", "large"))
+    small = nodes.join(sizes, F.expr("conv_id <=> large"), "left_anti").repartition("conv_id").sortWithinPartitions("conv_id")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = (r for batch in batches for r in batch.to_pylist())
+        found: list[tuple] = []
+        for conv, group in groupby(rows, key=lambda r: r["conv_id"]):
+            needs: dict[str, set[str]] = {}
+            for r in group:
+                needs.setdefault(r["call_id"], set()).update(x for x in r["depends_on"] if x is not None)
+            found += [(conv, call, *x) for call, x in order(needs).items()]
+            if len(found) >= 10_000:
+                yield _batch(found)
+                found = []
+        if found:
+            yield _batch(found)
+
+    ordered = small.mapInArrow(run, "conv_id long, call_id string, level int, missing int")
+    if not sizes.limit(1).count():
+        return ordered
+    large = nodes.join(sizes, F.expr("conv_id <=> large"), "left_semi").withColumn("conv_id", F.coalesce("conv_id", F.lit(_NO_CONV)))
+    return ordered.unionByName(_layers(large).withColumn("conv_id", F.nullif("conv_id", F.lit(_NO_CONV))))
+
+
+def order(needs: dict[str, set[str]]) -> dict[str, tuple[int | None, int]]:
+    """Level and missing dependencies of each call of one conversation."""
+    inside = {k: {x for x in v if x in needs} for k, v in needs.items()}
+    waiting = {k: len(v) for k, v in inside.items()}
+    users: dict[str, list[str]] = {}
+    for k, v in inside.items():
+        for x in v:
+            users.setdefault(x, []).append(k)
+    level: dict[str, int] = {k: 0 for k, n in waiting.items() if not n}
+    ready = list(level)
+    while ready:
+        k = ready.pop()
+        for user in users.get(k, ()):
+            waiting[user] -= 1
+            if not waiting[user]:
+                level[user] = 1 + max(level[x] for x in inside[user])
+                ready.append(user)
+    return {k: (level.get(k), len(v) - len(inside[k])) for k, v in needs.items()}
+
+
+def _batch(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = (pa.int64(), pa.string(), pa.int32(), pa.int32())
+    return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), kinds)], ["conv_id", "call_id", "level", "missing"])
+
+
+def _layers(calls: DataFrame) -> DataFrame:
+    """A round settles the calls all of whose dependencies are settled, so there are as many rounds as the longest chain has calls."""
+    nodes = written(calls.groupBy("conv_id", "call_id").agg(F.array_distinct(F.flatten(F.collect_list("depends_on"))).alias("deps")))
     links = nodes.select("conv_id", "call_id", F.explode("deps").alias("needs")).where("needs is not null")
     known = nodes.select(F.col("conv_id").alias("c"), F.col("call_id").alias("k"))
     links = written(links.join(known, F.expr("conv_id <=> c AND needs = k"), "left").select("conv_id", "call_id", "needs", F.col("k").isNull().alias("missing")))
@@ -92,7 +149,7 @@ def levels(calls: DataFrame) -> DataFrame:
     union = found[0]
     for part in found[1:]:
         union = union.unionByName(part)
-    return state.select("conv_id", "call_id", "missing").join(union, ["conv_id", "call_id"], "left").select("conv_id", "call_id", "level", "missing")
+    return state.select("conv_id", "call_id", F.col("missing").cast("int")).join(union, ["conv_id", "call_id"], "left").select("conv_id", "call_id", "level", "missing")
 
 
 def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict]) -> DataFrame:
