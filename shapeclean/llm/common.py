@@ -10,6 +10,9 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Rows of up to about 100 bytes.
+MAX_BROADCAST_ROWS = 500_000
+
 _local_dir: str | None = None
 
 
@@ -37,6 +40,11 @@ def written(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def if_small(df: DataFrame) -> DataFrame:
+    """For broadcast if it has at most MAX_BROADCAST_ROWS rows; else the planner shuffles both sides. For written tables of narrow rows."""
+    return F.broadcast(df) if df.count() <= MAX_BROADCAST_ROWS else df
+
+
 def hash_cut(share: float) -> int:
     """The 64-bit hash up to which a share of all hashes lies."""
     return min(int(min(1.0, share) * 2**64) - 2**63, 2**63 - 1)

@@ -18,14 +18,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import if_small, written
 
 #: Lines of fewer distinct words are left alone.
 MIN_WORDS = 5
 #: Similarity as a fraction.
 OVER, UNDER = 4, 5
 #: Buckets in which the words of all lines are counted, for their rarity.
-BUCKETS = 1 << 18
+BUCKETS = 1 << 14
+_WORDS = 5
+#: Similarity as a fraction.
+OVER, UNDER = 4, 5
+#: Buckets in which the words of all lines are counted, for their rarity.
+BUCKETS = 1 << 14
 #: Documents (id and line numbers, about 100 bytes each) up to which a side is broadcast; beyond, both sides are shuffled.
 MAX_BROADCAST_ROWS = 500_000
 
@@ -34,18 +39,18 @@ _LINES = r"split(if({text} rlike '[\\x09\\x0B-\\x0D]', regexp_replace({text}, '[
 
 
 def rarity(lines: DataFrame) -> str:
-    """A foldable SQL array of BUCKETS levels, each shifted above the hash's 56 bits: about four times the binary logarithm of the count of the words with that hash remainder."""
+    """A foldable SQL array of BUCKETS levels: about four times the binary logarithm of the count of the words with that hash remainder."""
     words = lines.select(F.explode(F.expr(_WORDS.format(line="line"))).alias("w"))
     counts = words.groupBy(F.expr(f"cast(xxhash64(w) & {BUCKETS - 1} as int)").alias("bucket")).agg(F.count("*").alias("n"))
     every = lines.sparkSession.range(0, BUCKETS, numPartitions=1).join(counts, F.expr("id = bucket"), "left")
-    level = F.expr("shiftleft(cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as bigint), 56)")
+    level = F.expr("cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as int)")
     in_order = F.expr("array_join(transform(sort_array(collect_list(struct(id, level))), x -> x.level), ',')")
     levels = every.select("id", level.alias("level")).agg(in_order).first()[0]
-    return f"cast(split('{levels}', ',') as array<bigint>)"
+    return f"cast(split('{levels}', ',') as array<int>)"
 
 
 def _set_of(line: str, levels: str) -> str:
-    number = f"coalesce(get({levels}, cast(h & {BUCKETS - 1} as int)), 0L) | (h & {(1 << 56) - 1})"
+    number = f"shiftleft(cast(coalesce(get({levels}, cast(h & {BUCKETS - 1} as int)), 0) as bigint), 56) | (h & {(1 << 56) - 1})"
     return f"sort_array(array_distinct(transform(transform({_WORDS.format(line=line)}, w -> xxhash64(w)), h -> {number})))"
 
 
@@ -82,15 +87,15 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     rows = distinct.select("k", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
     near = f"a.word = b.word AND a.k <> b.k AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE}"
     candidates = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").select("k").distinct()
-    candidates = written(distinct.join(written(candidates), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix"))
+    candidates = written(distinct.join(if_small(written(candidates)), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix"))
     rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", F.posexplode("prefix").alias("i", "word"))
     meet = "(get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
     words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND {meet}"), "left_semi")
     words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
-    similar = written(_similar(docs, candidates.join(words, ["k", "k2"]), levels, id_col, text_col))
-    repeated = distinct.join(similar.withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
+    similar = written(_similar(docs, candidates.join(if_small(words), ["k", "k2"]), levels, id_col, text_col))
+    repeated = distinct.join(if_small(similar).withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
     repeated = written(repeated.select("k", "k2", F.col("doc_id").alias("first_doc"), F.col("at").alias("first_at"), F.coalesce("near", F.lit(False)).alias("near")))
-    gone = small.select("doc_id", "at", "k", "k2").join(repeated, ["k", "k2"]).where("near OR doc_id <> first_doc OR at <> first_at")
+    gone = small.select("doc_id", "at", "k", "k2").join(if_small(repeated), ["k", "k2"]).where("near OR doc_id <> first_doc OR at <> first_at")
     return gone.groupBy("doc_id").agg(F.collect_set("at").alias("gone"))
 
 
@@ -98,7 +103,7 @@ def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, t
     """(k, k2) of the candidate sets with an earlier candidate at the similarity or above, by comparing whole sets where their words meet."""
     wanted = candidates.groupBy("doc_id").agg(F.collect_list(F.struct("at", "k", "k2", "words")).alias("wanted")).withColumnRenamed("doc_id", "of_doc")
     rows = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("t"))
-    rows = rows.join(_if_small(written(wanted)), F.expr("doc_id = of_doc"))
+    rows = rows.join(if_small(written(wanted)), F.expr("doc_id = of_doc"))
     pick = f"transform(array({_LINES.format(text='t')}), ls -> transform(wanted, x -> named_struct('at', x.at, 'k', x.k, 'k2', x.k2, 'words', x.words, 'line', get(ls, x.at))))[0]"
     sets = rows.select("doc_id", F.explode(F.expr(pick)).alias("x")).select("doc_id", "x.*").select("doc_id", "at", "k", "k2", "words", F.expr(_set_of("line", levels)).alias("s"))
     rows = written(sets.withColumn("n", F.size("s")).select("doc_id", "at", "k", "k2", "n", "s", F.explode("words").alias("word")))
@@ -108,11 +113,6 @@ def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, t
     return found.select("k", "k2").distinct()
 
 
-def _if_small(df: DataFrame) -> DataFrame:
-    """For broadcast if it has at most MAX_BROADCAST_ROWS rows."""
-    return F.broadcast(df) if df.count() <= MAX_BROADCAST_ROWS else df
-
-
 def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False) -> DataFrame:
     """docs with the repeated and near-repeated lines removed from the text; with report, also n_lines and n_removed.
 
@@ -120,7 +120,7 @@ def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     id. Rows that repeat an id are one document: they lose the same lines, and not for each other. A text that loses all its lines is empty.
     """
     gone = written(removed_lines(docs, id_col, text_col).select(F.col("doc_id").alias("__doc"), F.col("gone").alias("__gone")))
-    joined = docs.join(_if_small(gone), docs[id_col].cast("long") == gone["__doc"], "left")
+    joined = docs.join(if_small(gone), docs[id_col].cast("long") == gone["__doc"], "left")
     text = f"cast(`{text_col}` as string)"
     lines = f"split({text}, '\\n')"
     kept = F.expr(f"if(__gone is null, {text}, transform(array({lines}), ls -> array_join(transform(array_except(sequence(0, size(ls) - 1), __gone), i -> get(ls, i)), '\\n'))[0])")

@@ -5,10 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import if_small, written
 
-#: Intervals (about 100 bytes each) up to which they are broadcast; beyond, captures and intervals are shuffled by pattern.
-MAX_BROADCAST_ROWS = 500_000
 #: Labels of a host and segments of a path that are tried as patterns.
 MAX_LABELS, MAX_SEGMENTS = 8, 8
 
@@ -51,8 +49,7 @@ def judge(captures: DataFrame, entries: DataFrame, id_col: str = "page_id", url_
     A null url or time matches nothing. Captures that repeat an id are judged together as one row of that id, host and time. A hot host
     is no hot task: the intervals are broadcast while their count is small, and are else joined by a sort-merge join that splits skew.
     """
-    spans = written(intervals(entries).withColumnRenamed("pattern", "listed"))
-    spans = F.broadcast(spans) if spans.count() <= MAX_BROADCAST_ROWS else spans
+    spans = if_small(written(intervals(entries).withColumnRenamed("pattern", "listed")))
     rows = captures.select(F.col(id_col).alias("id"), F.col(at_col).alias("fetched"), host_of(F.col(url_col)).alias("host"), path_of(F.col(url_col)).alias("path"))
     rows = rows.select("id", "fetched", "host", F.explode_outer(patterns_of()).alias("pattern"))
     active = rows.join(spans, F.expr("pattern = listed AND fetched >= valid_from AND (valid_to IS NULL OR fetched < valid_to)"), "left")
