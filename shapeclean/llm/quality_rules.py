@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import if_small, written
 
 RISK, DELTA = 0.05, 0.05
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
@@ -120,10 +120,11 @@ def verdicts(marked: DataFrame, cutoffs: DataFrame) -> DataFrame:
     return joined.withColumn("kept", F.expr("not base_failed and level > coalesce(rung, 0)")).drop("of_stratum", "rung")
 
 
-def mark(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang") -> DataFrame:
-    """doc_id, stratum, the counts, base_failed and level of every document; a null stratum is the stratum ''."""
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(stratum_col).cast("string"), F.lit("")).alias("stratum"), features(f"`{text_col}`").alias("x"))
-    return rows.select("doc_id", "stratum", "x.*").withColumn("base_failed", base_failed()).withColumn("level", level())
+def mark(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang", hashed: bool = False) -> DataFrame:
+    """doc_id, stratum, the counts, base_failed and level of every document, and hashes of text and stratum if wanted; a null stratum is the stratum ''."""
+    more = [x.alias(name) for x, name in zip(_hashes(text_col, stratum_col), ("h", "h2"))] * hashed
+    rows = docs.select(*more, F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(stratum_col).cast("string"), F.lit("")).alias("stratum"), features(f"`{text_col}`").alias("x"))
+    return rows.select(*["h", "h2"] * hashed, "doc_id", "stratum", "x.*").withColumn("base_failed", base_failed()).withColumn("level", level())
 
 
 def quality_rules(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang", risk: float = RISK, delta: float = DELTA) -> DataFrame:
@@ -138,10 +139,18 @@ def quality_rules(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang") -> DataFrame:
-    """The documents that the rules keep, with their columns as they were."""
-    cutoffs = written(thresholds(written(mark(docs, id_col, text_col, stratum_col)), labels))
-    cutoffs = cutoffs.select(F.col("stratum").alias("__stratum"), F.col("rung").alias("__rung"))
-    counted = docs.withColumn("__x", features(f"`{text_col}`"))
-    joined = counted.join(cutoffs, F.coalesce(F.col(stratum_col).cast("string"), F.lit("")) == F.col("__stratum"), "left")
-    good = joined.where(~base_failed("__x.") & (level("__x.") > F.coalesce("__rung", F.lit(0))))
-    return good.select(*(F.col(f"`{c}`") for c in docs.columns))
+    """The documents that the rules keep, with their columns as they were.
+
+    A verdict depends on text and stratum alone, so the rejected ones are told by two hashes of these (96 bits): their rows are narrow,
+    and the texts are counted once.
+    """
+    marked = written(mark(docs, id_col, text_col, stratum_col, hashed=True))
+    rejected = verdicts(marked, written(thresholds(marked, labels))).where("not kept").select("h", "h2").distinct()
+    rejected = if_small(written(rejected.select(F.col("h").alias("__h"), F.col("h2").alias("__h2"))))
+    one, two = _hashes(text_col, stratum_col)
+    return docs.join(rejected, (one == F.col("__h")) & (two == F.col("__h2")), "left_anti")
+
+
+def _hashes(text_col: str, stratum_col: str) -> tuple[Column, Column]:
+    both = (F.coalesce(F.col(text_col).cast("string"), F.lit("")), F.coalesce(F.col(stratum_col).cast("string"), F.lit("")))
+    return F.xxhash64(*both), F.hash(*both)
