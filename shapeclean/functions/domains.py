@@ -67,6 +67,8 @@ class Domain:
             return f"{single[1]}{{{length}}}"
         if length is not None and self.pattern == "-?[0-9]+{q}":
             return f"(?:[0-9]{{{length}}}|-[0-9]{{{length - 1}}})" if length > 1 else "[0-9]"
+        if length is not None and (pair := re.fullmatch(r"(\[[^\]]+\])(\[[^\]]+\])\*\{q\}", self.pattern)):
+            return f"{pair[1]}{pair[2]}{{{length - 1}}}"
         return "(?:" + self.pattern.replace("{q}", "?" if lazy else "") + ")"
 
     def log2_count(self, length: int) -> float:

@@ -188,7 +188,7 @@ def split_searched(value: Column, spec: SplitSpec, order: str = "most_specific",
 
     run_one = ORDERS[order]
 
-    def run(values: pd.Series) -> pd.DataFrame:
+    def run(values):
         rows = []
         for v in values:
             counter = Counter(budget=budget)

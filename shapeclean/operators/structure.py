@@ -285,7 +285,7 @@ def parameterize(structure: Structure, values: Sequence[str]) -> Structure:
         domain = slot.domain.fit(list(pieces)) if slot.domain.fit else slot.domain
         numbers = [float(p) for p in pieces] if domain.numeric else []
         slots.append(Slot(
-            domain, const=pieces[0] if len(kinds) == 1 and domain.kind != "free" else None, length=len(pieces[0]) if len(lengths) == 1 and len(kinds) > 1 and domain.kind != "free" else None,
+            domain, const=pieces[0] if len(kinds) == 1 and (domain.kind != "free" or len(pieces) > 1) else None, length=len(pieces[0]) if len(lengths) == 1 and len(kinds) > 1 and domain.kind != "free" else None,
             mean=statistics.fmean(numbers) if numbers else None, stddev=statistics.stdev(numbers) if len(numbers) > 1 else None,
         ))
     return Structure(tuple(slots))
@@ -365,27 +365,21 @@ def parse_column(df: DataFrame, column: str, structure: Structure) -> DataFrame:
 
 
 def _matcher(structure: Structure):
-    import pandas as pd
-
-    def run(values: pd.Series) -> pd.Series:
+    def run(values):
         return values.map(lambda v: None if v is None else bool(structure.parses(v, 1)))
 
     return run
 
 
 def _parser(structure: Structure):
-    import pandas as pd
-
-    def run(values: pd.Series) -> pd.Series:
+    def run(values):
         return values.map(lambda v: None if v is None else next(iter(structure.parses(v, 1)), None))
 
     return run
 
 
 def _counter(structure: Structure):
-    import pandas as pd
-
-    def run(values: pd.Series) -> pd.Series:
+    def run(values):
         return values.map(lambda v: 0 if v is None else len(structure.parses(v, 2))).astype("int32")
 
     return run

@@ -324,7 +324,9 @@ class Fold(Step):
         value = (lambda c: F.col(quoted(c))) if len(kinds) == 1 else (lambda c: F.col(quoted(c)).cast("string"))
         entries = F.array(*(F.struct(F.lit(c).alias("k"), value(c).alias("v")) for c in self.folded))
         rest = [F.col(quoted(c)) for c in df.columns if c not in self.folded]
-        made = [F.col("__x.k").alias(self.names_to)] * (self.names_to is not None) + [F.col("__x.v").alias(self.name)]
+        made = [F.col("__x.v").alias(self.name)]
+        if self.names_to is not None:
+            made.insert(0, F.col("__x.k").alias(self.names_to))
         return df.select(*rest, F.explode(entries).alias("__x")).select(*(F.col(quoted(c)) for c in df.columns if c not in self.folded), *made)
 
     def sql(self, view, before):
