@@ -25,10 +25,10 @@ def _simple(name, oracle, build, *tables):
 
 _NATIONS = "SELECT n_name, r_name FROM nation {} JOIN (SELECT * FROM region WHERE r_regionkey <> 2) r ON n_regionkey = r_regionkey"
 _some = lambda r: r.where("r_regionkey <> 2")
-_on = F.expr("n_regionkey = r_regionkey")
-_simple("rel_join_inner", _NATIONS.format("INNER"), lambda n, r: n.join(F.broadcast(_some(r)), _on).select("n_name", "r_name"), "nation", "region")
-_simple("rel_join_left", _NATIONS.format("LEFT"), lambda n, r: n.join(_some(r), _on, "left").select("n_name", "r_name"), "nation", "region")
-_simple("rel_join_full", _NATIONS.format("FULL"), lambda n, r: n.join(_some(r), _on, "full").select("n_name", "r_name"), "nation", "region")
+_on = lambda: F.expr("n_regionkey = r_regionkey")  # noqa: E731  made once there is a session
+_simple("rel_join_inner", _NATIONS.format("INNER"), lambda n, r: n.join(F.broadcast(_some(r)), _on()).select("n_name", "r_name"), "nation", "region")
+_simple("rel_join_left", _NATIONS.format("LEFT"), lambda n, r: n.join(_some(r), _on(), "left").select("n_name", "r_name"), "nation", "region")
+_simple("rel_join_full", _NATIONS.format("FULL"), lambda n, r: n.join(_some(r), _on(), "full").select("n_name", "r_name"), "nation", "region")
 _simple("rel_join_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 400000)", lambda c, o: c.join(o.where("o_totalprice > 400000"), F.expr("c_custkey = o_custkey"), "left_semi").select("c_custkey"), "customer", "orders")
 _simple("rel_join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)", lambda c, o: c.join(o, F.expr("c_custkey = o_custkey"), "left_anti").select("c_custkey"), "customer", "orders")
 _simple("rel_join_cross_stats", "SELECT count(*) AS n FROM orders, (SELECT avg(o_totalprice) AS m FROM orders) WHERE o_totalprice > m", lambda o: o.crossJoin(F.broadcast(o.agg(F.avg("o_totalprice").alias("m")))).where("o_totalprice > m").agg(F.count("*").alias("n")), "orders")
@@ -52,11 +52,11 @@ _simple("rel_agg_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*
 _simple("rel_agg_percentile", "SELECT o_orderstatus, round(quantile_cont(o_totalprice, 0.9), 4) AS p90, round(median(o_totalprice), 4) AS p50 FROM orders GROUP BY o_orderstatus", lambda o: o.groupBy("o_orderstatus").agg(F.round(F.expr("percentile(o_totalprice, 0.9)"), 4).alias("p90"), F.round(F.median("o_totalprice"), 4).alias("p50")), "orders")
 _simple("rel_agg_mode", "SELECT o_orderpriority, n FROM (SELECT o_orderpriority, count(*) AS n FROM orders GROUP BY 1) ORDER BY n DESC, o_orderpriority LIMIT 1", lambda o: o.groupBy("o_orderpriority").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "o_orderpriority").limit(1), "orders")
 
-_W = Window.partitionBy("event_type").orderBy("value", "event_id")
+_w = lambda: Window.partitionBy("event_type").orderBy("value", "event_id")
 _win = lambda sql: f"SELECT event_id, {sql} OVER (PARTITION BY event_type ORDER BY value, event_id) AS x FROM events"
-_simple("rel_win_rank", _win("rank()"), lambda e: e.select("event_id", F.rank().over(_W).cast("long").alias("x")), "events")
-_simple("rel_win_lag", _win("lag(event_id)"), lambda e: e.select("event_id", F.lag("event_id").over(_W).alias("x")), "events")
-_simple("rel_win_ntile", _win("ntile(4)"), lambda e: e.select("event_id", F.ntile(4).over(_W).cast("long").alias("x")), "events")
+_simple("rel_win_rank", _win("rank()"), lambda e: e.select("event_id", F.rank().over(_w()).cast("long").alias("x")), "events")
+_simple("rel_win_lag", _win("lag(event_id)"), lambda e: e.select("event_id", F.lag("event_id").over(_w()).alias("x")), "events")
+_simple("rel_win_ntile", _win("ntile(4)"), lambda e: e.select("event_id", F.ntile(4).over(_w()).cast("long").alias("x")), "events")
 _simple("rel_win_rows_frame", "SELECT event_id, CAST(sum(user_id) OVER (PARTITION BY event_type ORDER BY event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS bigint) AS x FROM events", lambda e: e.select("event_id", F.sum("user_id").over(Window.partitionBy("event_type").orderBy("event_id").rowsBetween(-3, 0)).alias("x")), "events")
 _simple("rel_win_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY event_id RANGE BETWEEN 10 PRECEDING AND CURRENT ROW) AS x FROM events", lambda e: e.select("event_id", F.count("*").over(Window.partitionBy("event_type").orderBy("event_id").rangeBetween(-10, 0)).alias("x")), "events")
 _simple("rel_topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10", lambda o: o.orderBy(F.desc("o_totalprice"), "o_orderkey").limit(10).select("o_orderkey", "o_totalprice"), "orders")

@@ -54,7 +54,7 @@ def _first(df: DataFrame, key: str, n: int) -> DataFrame:
     return df.orderBy(F.md5(F.col(key).cast("string")), key).limit(n)
 
 
-def taught(df: DataFrame, key: str, column: str, cut: str, names: list[str], library: D.DomainLibrary, n: int = 8) -> DataFrame:
+def taught(df: DataFrame, key: str, column: str, cut: str, names: list[str], library: D.DomainLibrary, n: int = 16) -> DataFrame:
     """Splits all rows by structures inferred from n examples; the cuts that a user would mark are the groups of `cut`."""
     examples = [[r[k] for k in range(len(names))] for r in _first(df, key, n).select(*(F.regexp_extract(column, cut, k + 1) for k in range(len(names)))).collect()]
     return X.split_by_example(df, column, X.infer_split(examples, library), names, keep_status="status")
