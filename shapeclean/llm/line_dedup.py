@@ -25,12 +25,12 @@ MIN_WORDS = 5
 #: Similarity as a fraction.
 OVER, UNDER = 4, 5
 #: Buckets in which the words of all lines are counted, for their rarity.
-BUCKETS = 1 << 14
+BUCKETS = 1 << 16
 _WORDS = 5
 #: Similarity as a fraction.
 OVER, UNDER = 4, 5
 #: Buckets in which the words of all lines are counted, for their rarity.
-BUCKETS = 1 << 14
+BUCKETS = 1 << 16
 #: Documents (id and line numbers, about 100 bytes each) up to which a side is broadcast; beyond, both sides are shuffled.
 MAX_BROADCAST_ROWS = 500_000
 
@@ -60,6 +60,7 @@ def _prefix(words: str, n: str) -> str:
 
 #: Filters on (n, i) of a and b, i counted from 0: similar lengths; enough words left behind the shared one.
 _NEED = f"({OVER} * (a.n + b.n) + {OVER + UNDER - 1}) div {OVER + UNDER}"
+_OTHER = "(a.k <> b.k OR a.k2 <> b.k2)"
 _LENGTH = f"{UNDER} * least(a.n, b.n) >= {OVER} * greatest(a.n, b.n)"
 _POSITION = f"1 + least(a.n - a.i - 1, b.n - b.i - 1) + least(a.i, b.i) >= {_NEED}"
 _SIGNATURE = f"bit_count(a.sig ^ b.sig) + bit_count(a.sig2 ^ b.sig2) <= a.n + b.n - 2 * ({_NEED})"
@@ -90,7 +91,8 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     candidates = written(distinct.join(if_small(written(candidates)), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix"))
     rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", F.posexplode("prefix").alias("i", "word"))
     meet = "(get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
-    words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND {meet}"), "left_semi")
+    # Both sides read the same columns, so that one exchange serves both.
+    words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near.replace('a.k <> b.k', _OTHER)} AND {meet}"), "left_semi")
     words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
     similar = written(_similar(docs, candidates.join(if_small(words), ["k", "k2"]), levels, id_col, text_col))
     repeated = distinct.join(if_small(similar).withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
@@ -109,7 +111,7 @@ def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, t
     rows = written(sets.withColumn("n", F.size("s")).select("doc_id", "at", "k", "k2", "n", "s", F.explode("words").alias("word")))
     earlier = "struct(b.doc_id, b.at) < struct(a.doc_id, a.at)"
     enough = f"size(array_intersect(a.s, b.s)) >= {_NEED}"
-    found = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND {earlier} AND {_LENGTH} AND {enough}"), "left_semi")
+    found = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND {_OTHER} AND {earlier} AND {_LENGTH} AND {enough}"), "left_semi")
     return found.select("k", "k2").distinct()
 
 
