@@ -7,7 +7,7 @@ with every set at Jaccard similarity 4/5 or more (the prefix filter). Three step
 1. Sets that are equal are one set. Of each set's prefix, a row per word is joined with the others that have this word; length, the
    word's position and a 128-bit parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
    is a semi join, so a set needs one partner and no pairs are made.
-2. Of those sets, the rows are kept whose word is the first that two prefixes share, so that a pair meets once.
+2. Of those sets' rows that found a partner, those are kept whose word is the first that two prefixes share, so that a pair meets once.
 3. Their sets are read again, and a semi join that compares whole sets keeps each set with an earlier one at 4/5 or more.
 
 Removed is every line whose set occurred before (in the order of doc_id and line), or that such a similar set precedes.
@@ -87,14 +87,14 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     distinct = written(small.groupBy("k", "k2").agg(first, F.count("*").alias("times")).select("k", "k2", "first.*", "times"))
     rows = distinct.select("k", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
     near = f"a.word = b.word AND a.k <> b.k AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE}"
-    candidates = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").select("k").distinct()
-    candidates = written(distinct.join(if_small(written(candidates)), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix"))
-    rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", F.posexplode("prefix").alias("i", "word"))
+    candidates = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").groupBy("k").agg(F.collect_set("word").alias("met"))
+    candidates = written(distinct.join(if_small(written(candidates)), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix", "met"))
+    rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", "met", F.posexplode("prefix").alias("i", "word")).where("array_contains(met, word)").drop("met")
     meet = "(get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
     # Both sides read the same columns, so that one exchange serves both.
     words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near.replace('a.k <> b.k', _OTHER)} AND {meet}"), "left_semi")
     words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
-    similar = written(_similar(docs, candidates.join(if_small(words), ["k", "k2"]), levels, id_col, text_col))
+    similar = written(_similar(docs, candidates.drop("met").join(if_small(words), ["k", "k2"]), levels, id_col, text_col))
     repeated = distinct.join(if_small(similar).withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
     repeated = written(repeated.select("k", "k2", F.col("doc_id").alias("first_doc"), F.col("at").alias("first_at"), F.coalesce("near", F.lit(False)).alias("near")))
     gone = small.select("doc_id", "at", "k", "k2").join(if_small(repeated), ["k", "k2"]).where("near OR doc_id <> first_doc OR at <> first_at")
