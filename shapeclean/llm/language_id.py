@@ -12,6 +12,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -24,6 +25,7 @@ SAMPLE_DOCS = 150
 EM_ROUNDS, FLOOR_SHARE, UNKNOWN_CHARACTER = 2, 0.02, 1e-8
 #: Words whose scores a Python worker keeps, and the languages at most.
 CACHE_WORDS, MAX_LANGUAGES = 500_000, 200
+DOCS_AT_ONCE, MAX_AT_ONCE = 256, 24
 
 _LETTERS = re.compile(r"[^\W\d_]+")
 Table = dict[str, tuple[float, ...]]
@@ -65,6 +67,50 @@ def forward(word: str, table: Table, longest: int, n: int) -> list[float]:
     return [math.log(max(a, 1e-300)) + scale for a in before[-1]]
 
 
+def forward_many(words: list[str], index: dict[str, int], p: np.ndarray, longest: int) -> np.ndarray:
+    """(words, languages) of the same logarithms: words of one length at a time, a column of the forward table at a time.
+
+    p has a row per piece and a last row of zeros, for spans that are no piece. Words over MAX_AT_ONCE characters, which could underflow, go one by one.
+    """
+    out, by_length = np.zeros((len(words), p.shape[1])), {}
+    for k, w in enumerate(words):
+        by_length.setdefault(len(w), []).append(k)
+    get, none = index.get, len(p) - 1
+    for n, places in by_length.items():
+        if n > MAX_AT_ONCE:
+            out[places] = [forward(words[k], _View(index, p), longest, p.shape[1]) for k in places]
+            continue
+        spans = [(i, j) for j in range(1, n + 1) for i in range(max(0, j - longest), j)]
+        for part in range(0, len(places), 4096):
+            chosen = places[part : part + 4096]
+            ids = np.array([get(w[i:j], none) for w in map(words.__getitem__, chosen) for i, j in spans], dtype=np.int32).reshape(len(chosen), len(spans))
+            alpha = [np.ones((len(chosen), p.shape[1]))]
+            at = 0
+            for j in range(1, n + 1):
+                total = np.zeros_like(alpha[0])
+                for i in range(max(0, j - longest), j):
+                    total += alpha[i] * p[ids[:, at]]
+                    at += 1
+                missing = total[:, 0] == 0
+                if missing.any():
+                    total[missing] = alpha[j - 1][missing] * UNKNOWN_CHARACTER
+                alpha.append(total)
+            out[chosen] = np.log(alpha[n])
+    return out
+
+
+class _View(dict):
+    """A piece's probabilities by name, for the one-by-one pass."""
+
+    def __init__(self, index: dict[str, int], p: np.ndarray):
+        super().__init__()
+        self.index, self.p = index, p
+
+    def get(self, piece: str, default=None):
+        k = self.index.get(piece)
+        return default if k is None else tuple(self.p[k])
+
+
 def fit_language(counts: Counter, pieces: set[str], longest: int) -> dict[str, float]:
     """Expectation maximisation of the pieces' probabilities on word counts, from their counts as substrings."""
     spans = {w: [(i, j) for j in range(1, len(w) + 1) for i in range(max(0, j - longest), j) if w[i:j] in pieces] for w in counts}
@@ -128,31 +174,30 @@ def identify(docs: DataFrame, vocabulary_path: str, id_col: str = "doc_id", text
     model = docs.sparkSession.sparkContext.broadcast((langs, table))  # languages and vocabulary are bounded
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import numpy as np
-
         names, table = model.value
-        longest, place, scores = max(map(len, table), default=1), {}, np.zeros((1024, max(len(names), 1)))
+        longest, index = max(map(len, table), default=1), {x: k for k, x in enumerate(table)}
+        p = np.array([*table.values(), [0.0] * len(names)])
+        place, scores = {}, np.zeros((0, len(names)))
         for batch in batches:
             pred, score = [], []
-            for text in batch.column(1):
-                words = words_of(text.as_py() or "")
-                if not names or not words or not any(c.isalpha() for w in words for c in w[1:]):
-                    pred.append(UNKNOWN)
-                    score.append(0.0)
-                    continue
+            for start in range(0, batch.num_rows, DOCS_AT_ONCE):
+                texts = [words_of(x.as_py() or "") for x in batch.column(1)[start : start + DOCS_AT_ONCE]]
                 if len(place) > CACHE_WORDS:
-                    place = {}
-                for w in words:
-                    if w not in place:
-                        if len(place) == len(scores):
-                            scores = np.concatenate([scores, np.zeros_like(scores)])
-                        scores[len(place)] = forward(w, table, longest, len(names))
-                        place[w] = len(place)
-                total = scores[[place[w] for w in words]].sum(axis=0)
-                odds = np.exp(total - total.max())
-                best = int(odds.argmax())
-                pred.append(names[best])
-                score.append(float(odds[best] / odds.sum()))
+                    place, scores = {}, scores[:0]
+                new = list({w for words in texts for w in words if w not in place}) if names else []
+                if new:
+                    place.update(zip(new, range(len(place), len(place) + len(new))))
+                    scores = np.concatenate([scores, forward_many(new, index, p, longest)])
+                for words in texts:
+                    if not names or not any(c.isalpha() for w in words for c in w[1:]):
+                        pred.append(UNKNOWN)
+                        score.append(0.0)
+                        continue
+                    total = scores[list(map(place.__getitem__, words))].sum(axis=0)
+                    odds = np.exp(total - total.max())
+                    best = int(odds.argmax())
+                    pred.append(names[best])
+                    score.append(float(odds[best] / odds.sum()))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     held_out = F.coalesce(F.crc32(F.col(id_col).cast("string")) % 3 == 1, F.lit(False))
