@@ -59,7 +59,7 @@ class WordIds:
         if "<|" in text or "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
             return self._bytes(text)
         chunks = text.split()
-        missing = {w for w in chunks if w not in self.chunks}
+        missing = set(chunks).difference(self.chunks)
         if missing:
             if len(self.chunks) + len(missing) > CACHE_CHUNKS:
                 self.chunks.clear()
