@@ -90,7 +90,8 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     candidates = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").groupBy("k").agg(F.collect_set("word").alias("met"))
     candidates = written(distinct.join(if_small(written(candidates)), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix", "met"))
     rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", "met", F.posexplode("prefix").alias("i", "word")).where("array_contains(met, word)").drop("met")
-    meet = "(get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
+    # Two prefixes with the same first word meet there: told without an intersection, for most pairs of a large group.
+    meet = "(a.i = 0 OR get(a.prefix, 0) <> get(b.prefix, 0)) AND (get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
     # Both sides read the same columns, so that one exchange serves both.
     words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near.replace('a.k <> b.k', _OTHER)} AND {meet}"), "left_semi")
     words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
