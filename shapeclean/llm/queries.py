@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from . import decontaminate, language_id, line_dedup, packing, quality_classifier, quality_rules, sharding, simhash_golay, tool_calls, url_lists
 from .common import table
+from .oracles import ORACLES
 
 N_SHARDS = 24
 
@@ -67,4 +68,5 @@ QUERIES = {
     "op9_line_dedup": op9_line_dedup,
     "op10_language_id": op10_language_id,
 }
-ORACLES: dict[str, str] = {"op3_url_lists": url_lists.ORACLE}
+
+__all__ = ["ORACLES", "QUERIES"]
