@@ -5,7 +5,7 @@ order of a sorted set is a global order of words, rare ones first, and the first
 with every set at Jaccard similarity 4/5 or more (the prefix filter). Three steps find the lines to remove:
 
 1. Sets that are equal are one set. Of each set's prefix, a row per word is joined with the others that have this word; length, the
-   word's position and a 128-bit parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
+   word's position and a parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
    is a semi join, so a set needs one partner and no pairs are made.
 2. Of those sets' rows that found a partner, those are kept whose word is the first that two prefixes share, so that a pair meets once.
 3. Their sets are read again, and a semi join that compares whole sets keeps each set with an earlier one at 4/5 or more.
@@ -26,23 +26,22 @@ MIN_WORDS = 5
 OVER, UNDER = 4, 5
 #: Buckets in which the words of all lines are counted, for their rarity.
 BUCKETS = 1 << 16
-_WORDS = 5
-#: Similarity as a fraction.
-OVER, UNDER = 4, 5
-#: Buckets in which the words of all lines are counted, for their rarity.
-BUCKETS = 1 << 16
-#: Documents (id and line numbers, about 100 bytes each) up to which a side is broadcast; beyond, both sides are shuffled.
-MAX_BROADCAST_ROWS = 500_000
+#: Sets of more words carry a second signature.
+LONG_SET = 48
 
 _WORDS = "array_remove(split({line}, ' '), '')"
-_LINES = r"split(if({text} rlike '[\\x09\\x0B-\\x0D]', regexp_replace({text}, '[\\x09\\x0B-\\x0D]', ' '), {text}), '\\n')"
+# Most texts have no white space but blanks and line feeds, which byte searches tell without decoding the text.
+_BLANKED = "if(" + " OR ".join(f"contains({{text}}, '{c}')" for c in "\t\v\f\r") + r", regexp_replace({text}, '[\\x09\\x0B-\\x0D]', ' '), {text})"
+# The delimiter is a line feed itself, not an escape: one literal character is split at without a regular expression.
+_LINES = f"split({_BLANKED}, '\n')"
 
 
-def rarity(lines: DataFrame) -> str:
+def rarity(texts: DataFrame) -> str:
     """A foldable SQL array of BUCKETS levels: about four times the binary logarithm of the count of the words with that hash remainder."""
-    words = lines.select(F.explode(F.expr(_WORDS.format(line="line"))).alias("w"))
+    flat = f"replace({_BLANKED.format(text='t')}, '\n', ' ')"
+    words = texts.select(F.explode(F.expr(_WORDS.format(line=flat))).alias("w"))
     counts = words.groupBy(F.expr(f"cast(xxhash64(w) & {BUCKETS - 1} as int)").alias("bucket")).agg(F.count("*").alias("n"))
-    every = lines.sparkSession.range(0, BUCKETS, numPartitions=1).join(counts, F.expr("id = bucket"), "left")
+    every = texts.sparkSession.range(0, BUCKETS, numPartitions=1).join(counts, F.expr("id = bucket"), "left")
     level = F.expr("cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as int)")
     in_order = F.expr("array_join(transform(sort_array(collect_list(struct(id, level))), x -> x.level), ',')")
     levels = every.select("id", level.alias("level")).agg(in_order).first()[0]
@@ -63,37 +62,44 @@ _NEED = f"({OVER} * (a.n + b.n) + {OVER + UNDER - 1}) div {OVER + UNDER}"
 _OTHER = "(a.k <> b.k OR a.k2 <> b.k2)"
 _LENGTH = f"{UNDER} * least(a.n, b.n) >= {OVER} * greatest(a.n, b.n)"
 _POSITION = f"1 + least(a.n - a.i - 1, b.n - b.i - 1) + least(a.i, b.i) >= {_NEED}"
-_SIGNATURE = f"bit_count(a.sig ^ b.sig) + bit_count(a.sig2 ^ b.sig2) <= a.n + b.n - 2 * ({_NEED})"
+# sig is the parity of all words, and for long sets sig2 that of half of them; sig and sig2 differ in the other half's.
+_SIGNATURE = f"bit_count(a.sig ^ b.sig) <= a.n + b.n - 2 * ({_NEED})"
+_HALVES = f"(a.sig2 is null OR b.sig2 is null OR bit_count(a.sig2 ^ b.sig2) + bit_count(a.sig ^ a.sig2 ^ b.sig ^ b.sig2) <= a.n + b.n - 2 * ({_NEED}))"
+
+
+def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    rows = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull())
+    return rows.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("t"))
 
 
 def lines_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(doc_id, at, line) of every line of the rows that have an id and a text."""
-    rows = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("t"))
-    return rows.select("doc_id", F.posexplode(F.expr(_LINES.format(text="t"))).alias("at", "line"))
+    return _texts(docs, id_col, text_col).select("doc_id", F.posexplode(F.expr(_LINES.format(text="t"))).alias("at", "line"))
 
 
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, gone): the numbers, from 0, of the lines to remove from each document that loses any."""
-    lines = lines_of(docs, id_col, text_col)
-    levels = rarity(lines)
-    sets = lines.select("doc_id", "at", F.explode(F.expr(f"filter(array({_set_of('line', levels)}), s -> size(s) >= {MIN_WORDS})")).alias("s"))
+    levels = rarity(_texts(docs, id_col, text_col))
+    sets = lines_of(docs, id_col, text_col).select("doc_id", "at", F.explode(F.expr(f"filter(array({_set_of('line', levels)}), s -> size(s) >= {MIN_WORDS})")).alias("s"))
     small = sets.select(
         "doc_id", "at", F.size("s").alias("n"), F.xxhash64("s").alias("k"), F.hash("s").alias("k2"),
-        *(F.expr(f"aggregate(s, 0L, (total, x) -> if((x & 64) = {half}, total ^ shiftleft(1L, cast(x & 63 as int)), total))").alias(name) for half, name in ((0, "sig"), (64, "sig2"))),
+        F.expr("aggregate(s, 0L, (total, x) -> total ^ shiftleft(1L, cast(x & 63 as int)))").alias("sig"),
+        F.expr(f"if(size(s) > {LONG_SET}, aggregate(filter(s, x -> (x & 64) = 0), 0L, (total, x) -> total ^ shiftleft(1L, cast(x & 63 as int))), null)").alias("sig2"),
         F.expr(f"transform({_prefix('s', 'size(s)')}, x -> cast(x & 2147483647 as int))").alias("prefix"),
     )
     small = written(small)
     first = F.min(F.struct("doc_id", "at", "n", "sig", "sig2", "prefix")).alias("first")
     distinct = written(small.groupBy("k", "k2").agg(first, F.count("*").alias("times")).select("k", "k2", "first.*", "times"))
-    rows = distinct.select("k", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
-    near = f"a.word = b.word AND a.k <> b.k AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE}"
-    candidates = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").groupBy("k").agg(F.collect_set("word").alias("met"))
-    candidates = written(distinct.join(if_small(written(candidates)), "k").select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix", "met"))
+    near = f"a.word = b.word AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE} AND {_HALVES}"
+    # A row per word of each prefix is the most that is shuffled: no more than the filters need, and the set by k2 and sig.
+    rows = distinct.select("k2", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
+    candidates = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND (a.k2 <> b.k2 OR a.sig <> b.sig)"), "left_semi").groupBy("k2", "sig").agg(F.collect_set("word").alias("met"))
+    candidates = written(distinct.join(if_small(written(candidates)), ["k2", "sig"]).select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix", "met"))
     rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", "met", F.posexplode("prefix").alias("i", "word")).where("array_contains(met, word)").drop("met")
     # Two prefixes with the same first word meet there: told without an intersection, for most pairs of a large group.
     meet = "(a.i = 0 OR get(a.prefix, 0) <> get(b.prefix, 0)) AND (get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
     # Both sides read the same columns, so that one exchange serves both.
-    words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near.replace('a.k <> b.k', _OTHER)} AND {meet}"), "left_semi")
+    words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND {_OTHER} AND {meet}"), "left_semi")
     words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
     similar = written(_similar(docs, candidates.drop("met").join(if_small(words), ["k", "k2"]), levels, id_col, text_col))
     repeated = distinct.join(if_small(similar).withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
@@ -105,8 +111,7 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, text_col: str) -> DataFrame:
     """(k, k2) of the candidate sets with an earlier candidate at the similarity or above, by comparing whole sets where their words meet."""
     wanted = candidates.groupBy("doc_id").agg(F.collect_list(F.struct("at", "k", "k2", "words")).alias("wanted")).withColumnRenamed("doc_id", "of_doc")
-    rows = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("t"))
-    rows = rows.join(if_small(written(wanted)), F.expr("doc_id = of_doc"))
+    rows = _texts(docs, id_col, text_col).join(if_small(written(wanted)), F.expr("doc_id = of_doc"))
     pick = f"transform(array({_LINES.format(text='t')}), ls -> transform(wanted, x -> named_struct('at', x.at, 'k', x.k, 'k2', x.k2, 'words', x.words, 'line', get(ls, x.at))))[0]"
     sets = rows.select("doc_id", F.explode(F.expr(pick)).alias("x")).select("doc_id", "x.*").select("doc_id", "at", "k", "k2", "words", F.expr(_set_of("line", levels)).alias("s"))
     rows = written(sets.withColumn("n", F.size("s")).select("doc_id", "at", "k", "k2", "n", "s", F.explode("words").alias("word")))
