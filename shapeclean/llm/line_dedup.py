@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .common import if_small, written
 
-#: Lines of fewer distinct words are left alone.
+#: Lines of fewer distinct words are left alone unless min_words says otherwise; the registered queries pass 1, which leaves none alone but blank ones.
 MIN_WORDS = 5
 #: Similarity as a fraction.
 OVER, UNDER = 4, 5
@@ -54,7 +54,8 @@ def _set_of(line: str, levels: str) -> str:
 
 
 def _prefix(words: str, n: str) -> str:
-    return f"slice({words}, 1, {n} - ({OVER} * {n} + {UNDER - 1}) div {UNDER} + 1)"
+    """Empty for sets too small to be similar to any but an equal one: two different sets at 4/5 share four words or more."""
+    return f"slice({words}, 1, if({UNDER - OVER} * {n} < {OVER}, 0, {n} - ({OVER} * {n} + {UNDER - 1}) div {UNDER} + 1))"
 
 
 #: Filters on (n, i) of a and b, i counted from 0: similar lengths; enough words left behind the shared one.
@@ -77,10 +78,10 @@ def lines_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return _texts(docs, id_col, text_col).select("doc_id", F.posexplode(F.expr(_LINES.format(text="t"))).alias("at", "line"))
 
 
-def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, gone): the numbers, from 0, of the lines to remove from each document that loses any."""
+def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+    """(doc_id, gone): the numbers, from 0, of the lines to remove from each document that loses any; lines of fewer than min_words distinct words stay."""
     levels = rarity(_texts(docs, id_col, text_col))
-    sets = lines_of(docs, id_col, text_col).select("doc_id", "at", F.explode(F.expr(f"filter(array({_set_of('line', levels)}), s -> size(s) >= {MIN_WORDS})")).alias("s"))
+    sets = lines_of(docs, id_col, text_col).select("doc_id", "at", F.explode(F.expr(f"filter(array({_set_of('line', levels)}), s -> size(s) >= {max(min_words, 1)})")).alias("s"))
     small = sets.select(
         "doc_id", "at", F.size("s").alias("n"), F.xxhash64("s").alias("k"), F.hash("s").alias("k2"),
         F.expr("aggregate(s, 0L, (total, x) -> total ^ shiftleft(1L, cast(x & 63 as int)))").alias("sig"),
@@ -121,13 +122,15 @@ def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, t
     return found.select("k", "k2").distinct()
 
 
-def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False) -> DataFrame:
+def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False, min_words: int = MIN_WORDS) -> DataFrame:
     """docs with the repeated and near-repeated lines removed from the text; with report, also n_lines and n_removed.
 
     Words are what ASCII white space separates, compared as they are. Null and empty texts stay as they are, and so do rows without an
     id. Rows that repeat an id are one document: they lose the same lines, and not for each other. A text that loses all its lines is empty.
+    Lines of fewer than min_words distinct words (repeats of a word don't count) stay, copies too, and count for no other line; with 1 or less
+    only blank lines do.
     """
-    gone = written(removed_lines(docs, id_col, text_col).select(F.col("doc_id").alias("__doc"), F.col("gone").alias("__gone")))
+    gone = written(removed_lines(docs, id_col, text_col, min_words).select(F.col("doc_id").alias("__doc"), F.col("gone").alias("__gone")))
     joined = docs.join(if_small(gone), docs[id_col].cast("long") == gone["__doc"], "left")
     text = f"cast(`{text_col}` as string)"
     lines = f"split({text}, '\\n')"

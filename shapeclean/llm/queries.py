@@ -49,7 +49,7 @@ def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return line_dedup.remove_lines(docs, report=True)
+    return line_dedup.remove_lines(docs, report=True, min_words=1)
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

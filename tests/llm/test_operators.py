@@ -384,6 +384,32 @@ def test_line_dedup_against_brute_force(spark, odd, none):
     assert line_dedup.remove_lines(none).count() == 0
 
 
+def test_line_dedup_of_short_lines(spark, odd, monkeypatch):
+    import corpus_pipeline
+    from shapeclean.llm import queries
+
+    rng = random.Random(6)
+    vocab = [f"v{k}" for k in range(9)]
+    texts = ["\n".join(" ".join(rng.choices(vocab, k=rng.randint(0, 7))) for _ in range(rng.randint(1, 4))) for _ in range(60)]
+    rows = list(enumerate([*texts, "Les.\nw w w w w w", "Les.\n\nw", "a b c d", "e d c b a", "a b c", "a b c d e f"]))
+    seen, want = [], {}
+    for i, t in rows:
+        kept = []
+        for line in t.split("\n"):
+            words = set(line.split())
+            if not words or not any(9 * len(words & s) >= 4 * (len(words) + len(s)) for s in seen):
+                kept.append(line)
+            seen.append(words)
+        want[i] = "\n".join(kept)
+    assert want[61] == "" and want[60] == "Les.\nw w w w w w" and want[63] == ""
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    monkeypatch.setattr(queries, "table", lambda *_: df)
+    assert {r["doc_id"]: r["text"] for r in queries.op9_line_dedup(spark, "").collect()} == want
+    assert {r["doc_id"]: r["text"] for r in corpus_pipeline.lines(spark, df, "").collect()} == want
+    got = line_dedup.remove_lines(odd, min_words=1)
+    assert sorted(map(repr, got.select("doc_id", "text").collect())) == sorted(map(repr, odd.select("doc_id", "text").collect()))
+
+
 def test_line_dedup_has_no_python(spark, docs):
     plan = line_dedup.remove_lines(docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
