@@ -7,9 +7,6 @@ from pyspark.sql import functions as F
 
 from .common import if_small, written
 
-#: Labels of a host and segments of a path that are tried as patterns.
-MAX_LABELS, MAX_SEGMENTS = 8, 8
-
 
 def host_of(url: Column) -> Column:
     """Lower-case host of a URL, without user, port and final dot; '' if there is none."""
@@ -23,20 +20,28 @@ def path_of(url: Column) -> Column:
 
 
 def patterns_of(host: str = "host", path: str = "path") -> Column:
-    """All patterns that cover a capture: the host, its parent domains of two labels or more, and the host with each prefix of the path's segments."""
+    """All patterns that cover a capture: the host, its parent domains of two labels or more, and the host with each prefix of the path's segments.
+
+    Their number is that of the URL's own labels and segments.
+    """
     labels, segments = f"split({host}, '[.]')", f"filter(split({path}, '/'), x -> x <> '')"
-    parents = f"transform(array({labels}), l -> transform(sequence(0, least(greatest(size(l) - 2, 0), {MAX_LABELS})), k -> array_join(slice(l, k + 1, size(l)), '.')))[0]"
-    prefixes = f"transform(array({segments}), s -> if(size(s) = 0, cast(array() as array<string>), transform(sequence(1, least(size(s), {MAX_SEGMENTS})), k -> {host} || '/' || array_join(slice(s, 1, k), '/'))))[0]"
+    parents = f"transform(array({labels}), l -> transform(sequence(0, greatest(size(l) - 2, 0)), k -> array_join(slice(l, k + 1, size(l)), '.')))[0]"
+    prefixes = f"transform(array({segments}), s -> if(size(s) = 0, cast(array() as array<string>), transform(sequence(1, size(s)), k -> {host} || '/' || array_join(slice(s, 1, k), '/'))))[0]"
     return F.expr(f"if({host} = '', cast(array() as array<string>), array_distinct(concat({parents}, {prefixes})))")
 
 
+def _host_lowered(pattern: Column) -> Column:
+    host = F.substring_index(pattern, "/", 1)
+    return F.concat(F.lower(host), F.substr(pattern, F.length(host) + 1))
+
+
 def intervals(entries: DataFrame, list_col: str = "list_id", pattern_col: str = "pattern", action_col: str = "action", at_col: str = "at") -> DataFrame:
     """(list_id, pattern, valid_from, valid_to) from entries that add or remove a pattern at a time; an open interval has no end.
 
     A pattern is listed from an 'add' to its next entry on that list. Of entries at the same time a removal counts last. Repeated
-    entries count once; entries with a null or another action do not count.
+    entries count once; entries with a null or another action do not count. A pattern's host counts in lower case, its path as written.
     """
-    entry = entries.select(F.col(list_col).cast("string").alias("list_id"), F.lower(F.col(pattern_col).cast("string")).alias("pattern"), F.col(action_col).alias("action"), F.col(at_col).alias("valid_from"))
+    entry = entries.select(F.col(list_col).cast("string").alias("list_id"), _host_lowered(F.col(pattern_col).cast("string")).alias("pattern"), F.col(action_col).alias("action"), F.col(at_col).alias("valid_from"))
     entry = entry.where("list_id is not null and pattern is not null and valid_from is not null and action in ('add', 'remove')").distinct()
     order = Window.partitionBy("list_id", "pattern").orderBy("valid_from", "action")
     spans = entry.withColumn("valid_to", F.lead("valid_from").over(order))

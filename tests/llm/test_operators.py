@@ -126,6 +126,16 @@ def test_url_intervals_and_odd_urls(spark):
     assert rows[1]["lists"] == "l" and rows[2]["lists"] == "m" and not any(rows[k]["blocked"] for k in (3, 4, 5, 6)) and len(rows) == 6
 
 
+def test_url_patterns_of_long_hosts_deep_paths_and_cases(spark):
+    deep = "/".join(f"s{k}" for k in range(9))
+    listed = ["evil.org", f"b.com/{deep}", "Example.ORG/Shop", "example.org/low"]
+    entries = spark.createDataFrame([("l", p, "add", 1) for p in listed], "list_id string, pattern string, action string, at int")
+    urls = ["http://a.b.c.d.e.f.g.h.i.evil.org/", f"http://b.com/{deep}/x", "http://EXAMPLE.org/Shop/1", "http://example.org/shop/1", "http://example.org/Low", "http://a.b.c.d.e.f.g.h.i.notevil.org/"]
+    caps = spark.createDataFrame([(k, u, 2) for k, u in enumerate(urls)], "page_id long, url string, fetched int")
+    rows = {r["page_id"]: r["pattern"] for r in url_lists.judge(caps, entries).collect()}
+    assert rows == {0: "evil.org", 1: f"b.com/{deep}", 2: "example.org/Shop", 3: None, 4: None, 5: None}
+
+
 # --- 4 ---
 
 
