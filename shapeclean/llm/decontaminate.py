@@ -14,14 +14,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
+
 WINDOW_WORDS = 10
 #: Bytes of benchmark text in one automaton; a larger benchmark is scanned for in as many passes.
 MAX_AUTOMATON_BYTES = 32 << 20
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 _SPACED = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c > 127 else 32 for c in range(256))
 
-SPANS = "doc_id long, n_words long, words array<array<long>>, spans array<array<long>>, items array<string>"
-_ARROW = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("words", pa.list_(pa.list_(pa.int64()))), ("spans", pa.list_(pa.list_(pa.int64()))), ("items", pa.list_(pa.string()))])
+SPANS = "n_words long, words array<array<long>>, spans array<array<long>>, items array<string>"
+_ARROW = [pa.field("n_words", pa.int64()), pa.field("words", pa.list_(pa.list_(pa.int64()))), pa.field("spans", pa.list_(pa.list_(pa.int64()))), pa.field("items", pa.list_(pa.string()))]
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -70,30 +72,33 @@ def scan(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col
     """A row per document: doc_id, n_words, words (ranges of hit words), spans (the same as character offsets of the text), items.
 
     Null texts and texts without words have no hits; items without id or words have no windows. The benchmark is read to the
-    driver in parts of at most max_bytes, each its own automaton; with more than one, the parts' hits are merged by document,
-    so doc_id has to be unique then.
+    driver in parts of about max_bytes, each its own automaton; with more than one, the rows are numbered and stored first, and
+    the parts' hits are merged by that number, so that repeated and null ids stay rows of their own.
     """
     items = benchmark.where(F.col(item_col).isNotNull() & F.col(item_text_col).isNotNull()).select(F.col(item_col).cast("string").alias("item"), F.col(item_text_col).cast("string").alias("text"))
     total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = total // max_bytes + 1
-    parts = []
-    for k in range(n):
-        mine = items if n == 1 else items.where(F.pmod(F.xxhash64("item"), F.lit(n)) == k)
-        parts.append(_scan_one(docs, [tuple(r) for r in mine.collect()], id_col, text_col, window))
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     if n == 1:
-        return parts[0]
-    union = parts[0]
-    for part in parts[1:]:
-        union = union.unionByName(part)
+        return _scan_one(rows, [tuple(r) for r in items.collect()], window)
+    rows = written(rows.select(F.monotonically_increasing_id().alias("row"), "doc_id", "text"))
+    union = None
+    for k in range(n):
+        part = _scan_one(rows, [tuple(r) for r in items.where(F.pmod(F.xxhash64("item"), F.lit(n)) == k).collect()], window)
+        union = part if union is None else union.unionByName(part)
     return _merge(union)
 
 
-def _scan_one(docs: DataFrame, items: list[tuple[str, str]], id_col: str, text_col: str, window: int) -> DataFrame:
+def _scan_one(rows: DataFrame, items: list[tuple[str, str]], window: int) -> DataFrame:
+    """The text, the last column, becomes what is found in it; the others, of type long, stay."""
+    keys = rows.columns[:-1]
+    schema = pa.schema([*(pa.field(c, pa.int64()) for c in keys), *_ARROW])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         automaton = Automaton(items, window)
         for batch in batches:
-            rows = []
-            for text in batch.column(1):
+            found_in = []
+            for text in batch.column(len(keys)):
                 text = text.as_py()
                 words = words_of(text)
                 ranges, found = automaton.scan(words)
@@ -101,17 +106,32 @@ def _scan_one(docs: DataFrame, items: list[tuple[str, str]], id_col: str, text_c
                 if ranges:
                     at = [m.span() for m in WORD.finditer(re.sub("[A-Z]+", lambda m: m[0].lower(), text))]
                     spans = [[at[a][0], at[b - 1][1]] for a, b in ranges]
-                rows.append((len(words), ranges, spans, sorted(found)))
-            cols = [list(x) for x in zip(*rows)] or [[], [], [], []]
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), *(pa.array(x, _ARROW.field(k + 1).type) for k, x in enumerate(cols))], schema=_ARROW)
+                found_in.append((len(words), ranges, spans, sorted(found)))
+            cols = [list(x) for x in zip(*found_in)] or [[], [], [], []]
+            yield pa.RecordBatch.from_arrays([*(batch.column(k).cast(pa.int64()) for k in range(len(keys))), *(pa.array(x, f.type) for x, f in zip(cols, _ARROW))], schema=schema)
 
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(run, SPANS)
+    return rows.mapInArrow(run, ", ".join(f"{c} long" for c in keys) + ", " + SPANS)
 
 
 def _merge(parts: DataFrame) -> DataFrame:
-    one = F.udf(lambda x: merged([r for ranges in x for r in ranges]), "array<array<long>>")
-    gathered = parts.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.collect_list("words").alias("words"), F.collect_list("spans").alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-    return gathered.select("doc_id", "n_words", one("words").alias("words"), one("spans").alias("spans"), "items")
+    """A row per row number. Ranges of words that touch become one, and so do their spans, as in a scan for everything at once."""
+
+    def one(found):
+        words, spans = [], []
+        for w, s in sorted((list(w), list(s)) for f in found for w, s in zip(f["words"], f["spans"])):
+            if words and w[0] <= words[-1][1]:
+                words[-1][1], spans[-1][1] = max(words[-1][1], w[1]), max(spans[-1][1], s[1])
+            else:
+                words.append(w)
+                spans.append(s)
+        return words, spans
+
+    both = F.udf(one, "words array<array<long>>, spans array<array<long>>")
+    gathered = parts.groupBy("row").agg(
+        F.max("doc_id").alias("doc_id"), F.max("n_words").alias("n_words"), F.collect_list(F.struct("words", "spans")).alias("found"),
+        F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"),
+    )
+    return gathered.withColumn("both", both("found")).select("doc_id", "n_words", "both.words", "both.spans", "items")
 
 
 def digest(found: DataFrame) -> DataFrame:

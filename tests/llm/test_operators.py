@@ -353,6 +353,17 @@ def test_decontamination_against_brute_force(spark, docs, sf, odd, none):
     assert decontaminate.scan(docs, bench.limit(0)).where("size(words) > 0").count() == 0
 
 
+def test_decontamination_in_parts_keeps_every_row(spark):
+    passages = [" ".join(f"p{i}w{k}" for k in range(10)) for i in range(8)]
+    bench = spark.createDataFrame([(str(i), p) for i, p in enumerate(passages)], "item_id string, text string")
+    texts = [(1, passages[0]), (1, "x " + passages[1]), (1, passages[0]), (None, passages[2]), (None, "nothing"), (None, None), (2, f"{passages[3]}, {passages[4]} y {passages[5]}"), (3, " ".join(passages))]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    whole = sorted(map(repr, decontaminate.scan(docs, bench).collect()))
+    parts = decontaminate.scan(docs, bench, max_bytes=40)
+    assert len(whole) == len(texts) and sorted(map(repr, parts.collect())) == whole
+    assert decontaminate.scan(docs.limit(0), bench, max_bytes=40).count() == 0
+
+
 # --- 9 ---
 
 
