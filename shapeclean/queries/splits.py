@@ -132,16 +132,30 @@ def split_cost_counts(spark, sf_dir):
     return spark.createDataFrame(rows, "structure string, search string, finds double, tests double, nodes double, stopped int")
 
 
+#: More splits than any search within its budget can find: the sets are compared whole.
+_ALL = 1 << 30
+
+
+def _counted(df: DataFrame, judge, kind: str) -> DataFrame:
+    """(n, x): judge's verdict on each distinct value of `v`, in Arrow batches, and the number of its rows. Null has no split in any search."""
+    import pandas as pd
+
+    of = F.pandas_udf(lambda values: pd.DataFrame([judge(v) for v in values], columns=[c.split()[0] for c in kind.split(", ")]), kind)
+    values = df.where("v is not null").groupBy("v").agg(F.count("*").alias("n"))
+    return values.repartition(4 * df.sparkSession.sparkContext.defaultParallelism, "v").select("n", of("v").alias("x"))
+
+
 @query("SELECT CAST(0 AS bigint) AS n_different")
 def brute_force_agrees(spark, sf_dir):
-    """Short values on which the search and trying all positions differ."""
+    """Rows, of all times and dates, on which the search and trying all positions differ."""
     from ..plans.baselines import brute_force_splits
 
-    n = 0
-    for name in ("time", "date"):
-        for v in [r["v"] for r in _first(speed_values(spark, sf_dir)[name], "event_id", 30).collect()]:
-            n += sorted(X.split_most_specific_first(v, SPEED[name], limit=100)) != sorted(brute_force_splits(v, SPEED[name].pieces))
-    return spark.createDataFrame([(n,)], "n_different long")
+    counts = []
+    for name, df in speed_values(spark, sf_dir).items():
+        if name in ("time", "date"):
+            judge = lambda v, split=SPEED[name]: (sorted(X.split_most_specific_first(v, split, limit=_ALL)) != sorted(brute_force_splits(v, split.pieces)),)
+            counts.append(_counted(df, judge, "different boolean").where("x.different").agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n")))
+    return counts[0].unionByName(counts[1]).agg(F.sum("n").alias("n_different"))
 
 
 @query("SELECT * FROM (VALUES (',', CAST(4 AS bigint))) t(delimiter, per_line)")

@@ -87,3 +87,15 @@ def test_streams_refuse_unfold(spark, sf):
 
     with pytest.raises(ValueError):
         Pipeline((Unfold("event_type", "value", ("click",)),)).apply(file_stream(spark, f"{sf}/events.parquet"))
+
+
+def test_brute_force_agrees_reads_every_value(spark, sf, monkeypatch):
+    from shapeclean.plans import baselines
+    from shapeclean.queries import splits
+
+    times = splits.speed_values(spark, sf)["time"]
+    early = {r["v"] for r in splits._first(times, "event_id", 30).collect()}
+    rows = [r["v"] for r in times.collect()]
+    odd, real = next(v for v in rows if v not in early), baselines.brute_force_splits
+    monkeypatch.setattr(baselines, "brute_force_splits", lambda v, pieces: [] if v == odd else real(v, pieces))
+    assert splits.brute_force_agrees(spark, sf).first()["n_different"] == rows.count(odd)
