@@ -7,11 +7,12 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-#: Rows of up to about 100 bytes.
-MAX_BROADCAST_ROWS = 500_000
+#: Bytes of rows, as broadcast_bytes tells them.
+MAX_BROADCAST_BYTES = 48 << 20
 
 _local_dir: str | None = None
 
@@ -40,9 +41,24 @@ def written(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _row_bytes(column: Column, kind: T.DataType) -> Column:
+    """Eight bytes a fixed value, and what texts and arrays hold besides."""
+    if isinstance(kind, (T.StringType, T.BinaryType)):
+        return F.coalesce(F.octet_length(column), F.lit(0)) + 16
+    if isinstance(kind, T.StructType):
+        return sum((_row_bytes(column[f.name], f.dataType) for f in kind), F.lit(16))
+    if isinstance(kind, T.ArrayType):
+        return F.aggregate(F.coalesce(column, F.array().cast(kind)), F.lit(32).cast("long"), lambda total, x: total + _row_bytes(x, kind.elementType))
+    return F.lit(8)
+
+
+def broadcast_bytes(df: DataFrame) -> int:
+    return df.agg(F.sum(sum((_row_bytes(F.col(f"`{f.name}`"), f.dataType) for f in df.schema), F.lit(16)).cast("long"))).first()[0] or 0
+
+
 def if_small(df: DataFrame) -> DataFrame:
-    """For broadcast if it has at most MAX_BROADCAST_ROWS rows; else the planner shuffles both sides. For written tables of narrow rows."""
-    return F.broadcast(df) if df.count() <= MAX_BROADCAST_ROWS else df
+    """For broadcast if its rows take at most MAX_BROADCAST_BYTES; else the planner shuffles both sides. For written tables."""
+    return F.broadcast(df) if broadcast_bytes(df) <= MAX_BROADCAST_BYTES else df
 
 
 def hash_cut(share: float) -> int:

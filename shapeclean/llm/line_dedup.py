@@ -2,13 +2,14 @@
 
 A line's set is its distinct words, each a 63-bit number: a 7-bit rarity level above 56 bits of the word's hash. So the numeric
 order of a sorted set is a global order of words, rare ones first, and the first n - ceil(4n/5) + 1 of a set's n words share one
-with every set at Jaccard similarity 4/5 or more (the prefix filter). Three steps find the lines to remove:
+with every set at Jaccard similarity 4/5 or more (the prefix filter). These steps find the lines to remove:
 
 1. Sets that are equal are one set. Of each set's prefix, a row per word is joined with the others that have this word; length, the
    word's position and a parity signature (sets differ in at least as many words as signatures in bits) leave few sets. It
    is a semi join, so a set needs one partner and no pairs are made.
-2. Of those sets' rows that found a partner, those are kept whose word is the first that two prefixes share, so that a pair meets once.
-3. Their sets are read again, and a semi join that compares whole sets keeps each set with an earlier one at 4/5 or more.
+2. The whole sets of those are read. Each is first compared with one earlier set: of the first sets at the words where it met a
+   partner, the one with the nearest signature. In a large group of near copies that settles nearly all.
+3. The others are joined at their words with all earlier sets that pass the filters, and then with their whole sets; both are semi joins.
 
 Removed is every line whose set occurred before (in the order of doc_id and line), or that such a similar set precedes.
 """
@@ -20,37 +21,37 @@ from pyspark.sql import functions as F
 
 from .common import if_small, written
 
-#: Lines of fewer distinct words are left alone unless min_words says otherwise; the registered queries pass 1, which leaves none alone but blank ones.
-MIN_WORDS = 5
 #: Similarity as a fraction.
 OVER, UNDER = 4, 5
-#: Buckets in which the words of all lines are counted, for their rarity.
-BUCKETS = 1 << 16
+#: Buckets in which the words of all lines are counted, for their rarity; the driver gets a count of each.
+BUCKETS = 1 << 18
 #: Sets of more words carry a second signature.
 LONG_SET = 48
+#: Words at which a set is compared with the first one that met a partner there, before all others.
+STAR_WORDS = 4
 
-_WORDS = "array_remove(split({line}, ' '), '')"
-# Most texts have no white space but blanks and line feeds, which byte searches tell without decoding the text.
-_BLANKED = "if(" + " OR ".join(f"contains({{text}}, '{c}')" for c in "\t\v\f\r") + r", regexp_replace({text}, '[\\x09\\x0B-\\x0D]', ' '), {text})"
+# Most texts have no white space but single blanks and line feeds, which byte searches tell without decoding the text.
+_BLANKED = "if(" + " OR ".join(f"contains(t, '{c}')" for c in "\t\v\f\r") + r", regexp_replace(t, '[\x09\x0B-\x0D]', ' '), t)"
 # The delimiter is a line feed itself, not an escape: one literal character is split at without a regular expression.
 _LINES = f"split({_BLANKED}, '\n')"
+# Words one blank apart, so that a split leaves no empty ones to remove.
+_SINGLE = "trim(if(contains({line}, '  '), regexp_replace({line}, ' +', ' '), {line}))"
 
 
-def rarity(texts: DataFrame) -> str:
+def rarity(lines: DataFrame) -> str:
     """A foldable SQL array of BUCKETS levels: about four times the binary logarithm of the count of the words with that hash remainder."""
-    flat = f"replace({_BLANKED.format(text='t')}, '\n', ' ')"
-    words = texts.select(F.explode(F.expr(_WORDS.format(line=flat))).alias("w"))
+    words = lines.select(F.explode(F.split("line", " ")).alias("w"))
     counts = words.groupBy(F.expr(f"cast(xxhash64(w) & {BUCKETS - 1} as int)").alias("bucket")).agg(F.count("*").alias("n"))
-    every = texts.sparkSession.range(0, BUCKETS, numPartitions=1).join(counts, F.expr("id = bucket"), "left")
-    level = F.expr("cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as int)")
-    in_order = F.expr("array_join(transform(sort_array(collect_list(struct(id, level))), x -> x.level), ',')")
-    levels = every.select("id", level.alias("level")).agg(in_order).first()[0]
-    return f"cast(split('{levels}', ',') as array<int>)"
+    levels = ["0"] * BUCKETS
+    for bucket, level in counts.select("bucket", F.expr("cast(least(127, floor(4 * log2(1 + n))) as int)")).collect():  # at most BUCKETS rows
+        levels[bucket] = str(level)
+    return f"cast(split('{','.join(levels)}', ',') as array<bigint>)"
 
 
 def _set_of(line: str, levels: str) -> str:
-    number = f"shiftleft(cast(coalesce(get({levels}, cast(h & {BUCKETS - 1} as int)), 0) as bigint), 56) | (h & {(1 << 56) - 1})"
-    return f"sort_array(array_distinct(transform(transform({_WORDS.format(line=line)}, w -> xxhash64(w)), h -> {number})))"
+    # Without nulls, a sorted array is one of primitive longs.
+    number = f"coalesce(shiftleft(get({levels}, h & {BUCKETS - 1}), 56) | (h & {(1 << 56) - 1}), 0L)"
+    return f"sort_array(array_distinct(transform(transform(split({line}, ' '), w -> xxhash64(w)), h -> {number})))"
 
 
 def _prefix(words: str, n: str) -> str:
@@ -61,11 +62,13 @@ def _prefix(words: str, n: str) -> str:
 #: Filters on (n, i) of a and b, i counted from 0: similar lengths; enough words left behind the shared one.
 _NEED = f"({OVER} * (a.n + b.n) + {OVER + UNDER - 1}) div {OVER + UNDER}"
 _OTHER = "(a.k <> b.k OR a.k2 <> b.k2)"
+_EARLIER = "(b.doc_id < a.doc_id OR b.doc_id = a.doc_id AND b.at < a.at)"
 _LENGTH = f"{UNDER} * least(a.n, b.n) >= {OVER} * greatest(a.n, b.n)"
 _POSITION = f"1 + least(a.n - a.i - 1, b.n - b.i - 1) + least(a.i, b.i) >= {_NEED}"
 # sig is the parity of all words, and for long sets sig2 that of half of them; sig and sig2 differ in the other half's.
-_SIGNATURE = f"bit_count(a.sig ^ b.sig) <= a.n + b.n - 2 * ({_NEED})"
-_HALVES = f"(a.sig2 is null OR b.sig2 is null OR bit_count(a.sig2 ^ b.sig2) + bit_count(a.sig ^ a.sig2 ^ b.sig ^ b.sig2) <= a.n + b.n - 2 * ({_NEED}))"
+_SIGNATURE = f"{OVER + UNDER} * bit_count(a.sig ^ b.sig) <= a.n + b.n"
+_HALVES = f"(a.sig2 is null OR b.sig2 is null OR {OVER + UNDER} * (bit_count(a.sig2 ^ b.sig2) + bit_count(a.sig ^ a.sig2 ^ b.sig ^ b.sig2)) <= a.n + b.n)"
+_ENOUGH = f"size(array_intersect(a.s, b.s)) >= {_NEED}"
 
 
 def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -74,61 +77,83 @@ def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def lines_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc_id, at, line) of every line of the rows that have an id and a text."""
-    return _texts(docs, id_col, text_col).select("doc_id", F.posexplode(F.expr(_LINES.format(text="t"))).alias("at", "line"))
+    """(doc_id, at, line) of every line that isn't blank of the rows that have an id and a text, its words one blank apart."""
+    lines = _texts(docs, id_col, text_col).select("doc_id", F.posexplode(F.expr(_LINES)).alias("at", "line"))
+    return lines.where("trim(line) <> ''").select("doc_id", "at", F.expr(_SINGLE.format(line="line")).alias("line"))
 
 
-def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = 1) -> DataFrame:
     """(doc_id, gone): the numbers, from 0, of the lines to remove from each document that loses any; lines of fewer than min_words distinct words stay."""
-    levels = rarity(_texts(docs, id_col, text_col))
-    sets = lines_of(docs, id_col, text_col).select("doc_id", "at", F.explode(F.expr(f"filter(array({_set_of('line', levels)}), s -> size(s) >= {max(min_words, 1)})")).alias("s"))
-    small = sets.select(
+    lines = lines_of(docs, id_col, text_col)
+    levels = rarity(lines)
+    # A set is bound to the row of an array of one, so that it is made once.
+    sets = lines.select("doc_id", "at", F.explode(F.array(F.expr(_set_of("line", levels)))).alias("s")).where(f"size(s) >= {min_words}")
+    small = written(sets.select(
         "doc_id", "at", F.size("s").alias("n"), F.xxhash64("s").alias("k"), F.hash("s").alias("k2"),
         F.expr("aggregate(s, 0L, (total, x) -> total ^ shiftleft(1L, cast(x & 63 as int)))").alias("sig"),
         F.expr(f"if(size(s) > {LONG_SET}, aggregate(filter(s, x -> (x & 64) = 0), 0L, (total, x) -> total ^ shiftleft(1L, cast(x & 63 as int))), null)").alias("sig2"),
         F.expr(f"transform({_prefix('s', 'size(s)')}, x -> cast(x & 2147483647 as int))").alias("prefix"),
-    )
-    small = written(small)
-    first = F.min(F.struct("doc_id", "at", "n", "sig", "sig2", "prefix")).alias("first")
-    distinct = written(small.groupBy("k", "k2").agg(first, F.count("*").alias("times")).select("k", "k2", "first.*", "times"))
-    near = f"a.word = b.word AND {_LENGTH} AND {_POSITION} AND {_SIGNATURE} AND {_HALVES}"
-    # A row per word of each prefix is the most that is shuffled: no more than the filters need, and the set by k2 and sig.
-    rows = distinct.select("k2", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
-    candidates = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND (a.k2 <> b.k2 OR a.sig <> b.sig)"), "left_semi").groupBy("k2", "sig").agg(F.collect_set("word").alias("met"))
-    candidates = written(distinct.join(if_small(written(candidates)), ["k2", "sig"]).select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "prefix", "met"))
-    rows = candidates.select("k", "k2", "n", "sig", "sig2", "prefix", "met", F.posexplode("prefix").alias("i", "word")).where("array_contains(met, word)").drop("met")
-    # Two prefixes with the same first word meet there: told without an intersection, for most pairs of a large group.
-    meet = "(a.i = 0 OR get(a.prefix, 0) <> get(b.prefix, 0)) AND (get(array_intersect(a.prefix, b.prefix), 0) = a.word OR get(array_intersect(b.prefix, a.prefix), 0) = a.word)"
-    # Both sides read the same columns, so that one exchange serves both.
-    words = rows.alias("a").join(rows.alias("b"), F.expr(f"{near} AND {_OTHER} AND {meet}"), "left_semi")
-    words = written(words.groupBy("k", "k2").agg(F.collect_set("word").alias("words")))
-    similar = written(_similar(docs, candidates.drop("met").join(if_small(words), ["k", "k2"]), levels, id_col, text_col))
-    repeated = distinct.join(if_small(similar).withColumn("near", F.lit(True)), ["k", "k2"], "left").where("times > 1 OR near")
-    repeated = written(repeated.select("k", "k2", F.col("doc_id").alias("first_doc"), F.col("at").alias("first_at"), F.coalesce("near", F.lit(False)).alias("near")))
-    gone = small.select("doc_id", "at", "k", "k2").join(if_small(repeated), ["k", "k2"]).where("near OR doc_id <> first_doc OR at <> first_at")
-    return gone.groupBy("doc_id").agg(F.collect_set("at").alias("gone"))
-
-
-def _similar(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, text_col: str) -> DataFrame:
-    """(k, k2) of the candidate sets with an earlier candidate at the similarity or above, by comparing whole sets where their words meet."""
-    wanted = candidates.groupBy("doc_id").agg(F.collect_list(F.struct("at", "k", "k2", "words")).alias("wanted")).withColumnRenamed("doc_id", "of_doc")
-    rows = _texts(docs, id_col, text_col).join(if_small(written(wanted)), F.expr("doc_id = of_doc"))
-    pick = f"transform(array({_LINES.format(text='t')}), ls -> transform(wanted, x -> named_struct('at', x.at, 'k', x.k, 'k2', x.k2, 'words', x.words, 'line', get(ls, x.at))))[0]"
-    sets = rows.select("doc_id", F.explode(F.expr(pick)).alias("x")).select("doc_id", "x.*").select("doc_id", "at", "k", "k2", "words", F.expr(_set_of("line", levels)).alias("s"))
-    rows = written(sets.withColumn("n", F.size("s")).select("doc_id", "at", "k", "k2", "n", "s", F.explode("words").alias("word")))
-    earlier = "struct(b.doc_id, b.at) < struct(a.doc_id, a.at)"
-    enough = f"size(array_intersect(a.s, b.s)) >= {_NEED}"
-    found = rows.alias("a").join(rows.alias("b"), F.expr(f"a.word = b.word AND {_OTHER} AND {earlier} AND {_LENGTH} AND {enough}"), "left_semi")
-    return found.select("k", "k2").distinct()
-
-
-def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False, min_words: int = MIN_WORDS) -> DataFrame:
+    ))
+    places = small.select("doc_id", "at", "k", "k2")
+    repeated = places.groupBy("k", "k2").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.count("*").alias("times")).where("times > 1")
+    repeated = written(repeated.select("k", "k2", F.col("first.doc_id").alias("first_doc"), F.col("first.at").alias("first_at")))
+    told = small.join(if_small(repeated), ["k", "k2"], "left")
+    # Rows that repeat an id may hold the first place several times.
+    distinct = told.where("first_doc is null").unionByName(told.where("doc_id = first_doc and at = first_at").dropDuplicates(["k", "k2"])).drop("first_doc", "first_at")
+    later = "first_doc is not null and (doc_id <> first_doc or at <> first_at)"
+    near = _near(_whole(docs, _candidates(distinct), levels, id_col, text_col))
+    marked = places.join(if_small(repeated), ["k", "k2"], "left").join(if_small(near.withColumn("near", F.lit(True))), ["k", "k2"], "left")
+    return marked.where(f"near or {later}").groupBy("doc_id").agg(F.collect_set("at").alias("gone"))
+
+
+def _candidates(distinct: DataFrame) -> DataFrame:
+    """The sets that have a partner by the filters, with the words of their prefixes at which they met one."""
+    near = f"a.word = b.word AND {_SIGNATURE} AND {_LENGTH} AND {_POSITION} AND {_HALVES} AND (a.k <> b.k OR a.sig <> b.sig)"
+    # A row per word of each prefix is the most that is shuffled: no more than the filters need.
+    rows = distinct.select("k", "n", "sig", "sig2", F.posexplode("prefix").alias("i", "word"))
+    met = rows.alias("a").join(rows.alias("b"), F.expr(near), "left_semi").groupBy("k", "sig").agg(F.collect_set("word").alias("met"))
+    return written(distinct.join(if_small(written(met)), ["k", "sig"]).select("doc_id", "at", "k", "k2", "n", "sig", "sig2", "met"))
+
+
+def _whole(docs: DataFrame, candidates: DataFrame, levels: str, id_col: str, text_col: str) -> DataFrame:
+    """The candidates with their whole sets s, from their lines."""
+    wanted = written(candidates.groupBy(F.col("doc_id").alias("of_doc")).agg(F.collect_list(F.struct("at", "k", "k2")).alias("wanted")))
+    rows = _texts(docs, id_col, text_col).join(if_small(wanted), F.expr("doc_id = of_doc"))
+    pick = f"transform(array({_LINES}), ls -> transform(wanted, x -> named_struct('k', x.k, 'k2', x.k2, 'line', get(ls, x.at))))[0]"
+    lines = rows.select(F.explode(F.expr(pick)).alias("x")).select("x.k", "x.k2", F.expr(_SINGLE.format(line="x.line")).alias("line"))
+    sets = lines.select("k", "k2", F.explode(F.array(F.expr(_set_of("line", levels)))).alias("s"))
+    # Rows that repeat an id give other lines of that number too, or the same again.
+    sets = sets.where("k = xxhash64(s) and k2 = hash(s)").dropDuplicates(["k", "k2"])
+    return written(candidates.join(sets, ["k", "k2"]))
+
+
+def _near(whole: DataFrame) -> DataFrame:
+    """(k, k2) of the candidates with an earlier one at the similarity or above, by comparing whole sets."""
+    facts = ["doc_id", "at", "k", "k2", "n", "sig", "sig2"]
+    filters = f"a.word = b.word AND {_EARLIER} AND {_SIGNATURE} AND {_LENGTH} AND {_HALVES} AND {_OTHER}"
+    rows = written(whole.select(*facts, F.explode("met").alias("word")))
+    few = whole.select(*facts, F.explode(F.slice(F.sort_array("met"), 1, STAR_WORDS)).alias("word"))
+    stars = few.groupBy("word").agg(F.min(F.struct(*facts)).alias("first")).select("word", "first.*")
+    pairs = few.alias("a").join(stars.alias("b"), F.expr(filters)).groupBy("a.k", "a.k2").agg(F.min(F.expr("struct(bit_count(a.sig ^ b.sig) as bits, b.k, b.k2)")).alias("b"))
+    sets = whole.select("k", "k2", "n", "s")
+    sides = pairs.select("k", "k2", F.col("b.k").alias("bk"), F.col("b.k2").alias("bk2")).join(sets, ["k", "k2"])
+    other = sets.withColumnsRenamed({"k": "bk", "k2": "bk2"})
+    settled = written(sides.alias("a").join(other.alias("b"), F.expr(f"a.bk = b.bk AND a.bk2 = b.bk2 AND {_ENOUGH}")).select("a.k", "a.k2"))
+    left = rows.join(if_small(settled), ["k", "k2"], "left_anti")
+    open_ = written(left.alias("a").join(rows.alias("b"), F.expr(filters), "left_semi"))
+    against = rows.join(if_small(written(open_.select("word").distinct())), "word", "left_semi")
+    a, b = (x.join(sets.drop("n"), ["k", "k2"]) for x in (open_, against))
+    more = a.alias("a").join(b.alias("b"), F.expr(f"{filters} AND {_ENOUGH}"), "left_semi").select("k", "k2").distinct()
+    return written(settled.unionByName(more))
+
+
+def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False, min_words: int = 1) -> DataFrame:
     """docs with the repeated and near-repeated lines removed from the text; with report, also n_lines and n_removed.
 
     Words are what ASCII white space separates, compared as they are. Null and empty texts stay as they are, and so do rows without an
     id. Rows that repeat an id are one document: they lose the same lines, and not for each other. A text that loses all its lines is empty.
-    Lines of fewer than min_words distinct words (repeats of a word don't count) stay, copies too, and count for no other line; with 1 or less
-    only blank lines do.
+    Blank lines stay. So do, if min_words is over 1, lines of fewer distinct words (repeats of a word don't count), copies too, and they
+    count for no other line. Columns named like those made here (`__doc`, `__gone`) are no hindrance.
     """
     gone = written(removed_lines(docs, id_col, text_col, min_words).select(F.col("doc_id").alias("__doc"), F.col("gone").alias("__gone")))
     joined = docs.join(if_small(gone), docs[id_col].cast("long") == gone["__doc"], "left")

@@ -367,15 +367,15 @@ def test_decontamination_in_parts_keeps_every_row(spark):
 # --- 9 ---
 
 
-def _line_dedup_all(rows):
+def _line_dedup_all(rows, least=5):
     """Like the operator: a line goes if any earlier line is similar, kept or not."""
     seen, out = [], {}
     for i, t in sorted(rows):
         kept = []
         for line in t.split("\n"):
             words = set(line.split())
-            similar = len(words) >= 5 and any(9 * len(words & s) >= 4 * (len(words) + len(s)) for s in seen)
-            if len(words) >= 5:
+            similar = len(words) >= least and any(9 * len(words & s) >= 4 * (len(words) + len(s)) for s in seen)
+            if len(words) >= least:
                 seen.append(words)
             if not similar:
                 kept.append(line)
@@ -398,7 +398,8 @@ def test_line_dedup_against_brute_force(spark, odd, none):
             mine[k] = " ".join(words)
         rows.append((i, "\n".join(mine)))
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    assert {r["doc_id"]: r["text"] for r in line_dedup.remove_lines(df).collect()} == _line_dedup_all(rows)
+    assert {r["doc_id"]: r["text"] for r in line_dedup.remove_lines(df, min_words=5).collect()} == _line_dedup_all(rows)
+    assert {r["doc_id"]: r["text"] for r in line_dedup.remove_lines(df).collect()} == _line_dedup_all(rows, 1)
     got = line_dedup.remove_lines(odd)
     assert got.columns == odd.columns and got.count() == len(ODD)
     assert sorted(map(repr, got.select("doc_id", "text").collect())) == sorted(map(repr, odd.select("doc_id", "text").collect()))
@@ -431,6 +432,24 @@ def test_line_dedup_of_short_lines(spark, odd, monkeypatch):
     assert sorted(map(repr, got.select("doc_id", "text").collect())) == sorted(map(repr, odd.select("doc_id", "text").collect()))
 
 
+def test_line_dedup_of_a_real_table(docs):
+    """All lines of the table, against an inverted index over all words."""
+    rows = sorted((r["doc_id"], r["text"]) for r in docs.collect())
+    holders, seen, want = defaultdict(list), [], {}
+    for i, t in rows:
+        kept = []
+        for line in t.split("\n"):
+            words = set(line.split())
+            shared = Counter(k for w in words for k in holders[w])
+            if not words or not any(9 * c >= 4 * (len(words) + len(seen[k])) for k, c in shared.items()):
+                kept.append(line)
+            for w in words:
+                holders[w].append(len(seen))
+            seen.append(words)
+        want[i] = "\n".join(kept)
+    assert {r["doc_id"]: r["text"] for r in line_dedup.remove_lines(docs).collect()} == want
+
+
 def test_line_dedup_has_no_python(spark, docs):
     plan = line_dedup.remove_lines(docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
