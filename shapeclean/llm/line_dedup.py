@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import if_small, written
+from .common import fresh, if_small, written
 
 #: Similarity as a fraction.
 OVER, UNDER = 4, 5
@@ -38,14 +38,15 @@ _LINES = f"split({_BLANKED}, '\n')"
 _SINGLE = "trim(if(contains({line}, '  '), regexp_replace({line}, ' +', ' '), {line}))"
 
 
-def rarity(lines: DataFrame) -> str:
+def rarity(texts: DataFrame) -> str:
     """A foldable SQL array of BUCKETS levels: about four times the binary logarithm of the count of the words with that hash remainder."""
-    words = lines.select(F.explode(F.split("line", " ")).alias("w"))
+    words = texts.select(F.explode(F.expr(f"split(replace({_BLANKED}, '\n', ' '), ' ')")).alias("w")).where("w <> ''")
     counts = words.groupBy(F.expr(f"cast(xxhash64(w) & {BUCKETS - 1} as int)").alias("bucket")).agg(F.count("*").alias("n"))
-    levels = ["0"] * BUCKETS
-    for bucket, level in counts.select("bucket", F.expr("cast(least(127, floor(4 * log2(1 + n))) as int)")).collect():  # at most BUCKETS rows
-        levels[bucket] = str(level)
-    return f"cast(split('{','.join(levels)}', ',') as array<bigint>)"
+    every = texts.sparkSession.range(0, BUCKETS, numPartitions=1).join(counts, F.expr("id = bucket"), "left")
+    level = F.expr("cast(least(127, floor(4 * log2(1 + coalesce(n, 0)))) as int)")
+    in_order = F.expr("array_join(transform(sort_array(collect_list(struct(id, level))), x -> x.level), ',')")  # of BUCKETS rows
+    levels = every.select("id", level.alias("level")).agg(in_order).first()[0]
+    return f"cast(split('{levels}', ',') as array<bigint>)"
 
 
 def _set_of(line: str, levels: str) -> str:
@@ -85,7 +86,7 @@ def lines_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = 1) -> DataFrame:
     """(doc_id, gone): the numbers, from 0, of the lines to remove from each document that loses any; lines of fewer than min_words distinct words stay."""
     lines = lines_of(docs, id_col, text_col)
-    levels = rarity(lines)
+    levels = rarity(_texts(docs, id_col, text_col))
     # A set is bound to the row of an array of one, so that it is made once.
     sets = lines.select("doc_id", "at", F.explode(F.array(F.expr(_set_of("line", levels)))).alias("s")).where(f"size(s) >= {min_words}")
     small = written(sets.select(
@@ -97,10 +98,11 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     places = small.select("doc_id", "at", "k", "k2")
     repeated = places.groupBy("k", "k2").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.count("*").alias("times")).where("times > 1")
     repeated = written(repeated.select("k", "k2", F.col("first.doc_id").alias("first_doc"), F.col("first.at").alias("first_at")))
-    told = small.join(if_small(repeated), ["k", "k2"], "left")
-    # Rows that repeat an id may hold the first place several times.
-    distinct = told.where("first_doc is null").unionByName(told.where("doc_id = first_doc and at = first_at").dropDuplicates(["k", "k2"])).drop("first_doc", "first_at")
     later = "first_doc is not null and (doc_id <> first_doc or at <> first_at)"
+    distinct = small.join(if_small(repeated), ["k", "k2"], "left").where(f"not ({later})").drop("first_doc", "first_at")
+    if docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col)).count().where("count > 1").limit(1).count():
+        # Rows that repeat an id may hold a set's first place several times.
+        distinct = written(distinct.dropDuplicates(["k", "k2"]))
     near = _near(_whole(docs, _candidates(distinct), levels, id_col, text_col))
     marked = places.join(if_small(repeated), ["k", "k2"], "left").join(if_small(near.withColumn("near", F.lit(True))), ["k", "k2"], "left")
     return marked.where(f"near or {later}").groupBy("doc_id").agg(F.collect_set("at").alias("gone"))
@@ -153,13 +155,14 @@ def remove_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     Words are what ASCII white space separates, compared as they are. Null and empty texts stay as they are, and so do rows without an
     id. Rows that repeat an id are one document: they lose the same lines, and not for each other. A text that loses all its lines is empty.
     Blank lines stay. So do, if min_words is over 1, lines of fewer distinct words (repeats of a word don't count), copies too, and they
-    count for no other line. Columns named like those made here (`__doc`, `__gone`) are no hindrance.
+    count for no other line. An empty table stays empty. Columns may have any names.
     """
-    gone = written(removed_lines(docs, id_col, text_col, min_words).select(F.col("doc_id").alias("__doc"), F.col("gone").alias("__gone")))
-    joined = docs.join(if_small(gone), docs[id_col].cast("long") == gone["__doc"], "left")
+    ident, lost = fresh(docs, "__doc", "__gone")
+    gone = written(removed_lines(docs, id_col, text_col, min_words).select(F.col("doc_id").alias(ident), F.col("gone").alias(lost)))
+    joined = docs.join(if_small(gone), F.col(id_col).cast("long") == F.col(ident), "left")
     text = f"cast(`{text_col}` as string)"
     lines = f"split({text}, '\\n')"
-    kept = F.expr(f"if(__gone is null, {text}, transform(array({lines}), ls -> array_join(transform(array_except(sequence(0, size(ls) - 1), __gone), i -> get(ls, i)), '\\n'))[0])")
+    kept = F.expr(f"if({lost} is null, {text}, transform(array({lines}), ls -> array_join(transform(array_except(sequence(0, size(ls) - 1), {lost}), i -> get(ls, i)), '\\n'))[0])")
     columns = [kept.alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns]
-    more = [F.coalesce(F.size(F.expr(lines)), F.lit(0)).cast("long").alias("n_lines"), F.expr("cast(coalesce(size(__gone), 0) as bigint)").alias("n_removed")]
+    more = [F.coalesce(F.size(F.expr(lines)), F.lit(0)).cast("long").alias("n_lines"), F.expr(f"cast(coalesce(size({lost}), 0) as bigint)").alias("n_removed")]
     return joined.select(*columns, *more * report)
