@@ -61,6 +61,16 @@ def if_small(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if broadcast_bytes(df) <= MAX_BROADCAST_BYTES else df
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """The names, each lengthened until no column of df has it in any case."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name in taken:
+            name += "_"
+        out.append(name)
+    return out
+
+
 def hash_cut(share: float) -> int:
     """The 64-bit hash up to which a share of all hashes lies."""
     return min(int(min(1.0, share) * 2**64) - 2**63, 2**63 - 1)

@@ -14,11 +14,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import fresh, written
 
 WINDOW_WORDS = 10
-#: Bytes of benchmark text in one automaton; a larger benchmark is scanned for in as many passes.
-MAX_AUTOMATON_BYTES = 32 << 20
+#: Bytes of benchmark text in one automaton, which takes some fifty times that in memory; a larger benchmark is scanned for in as many passes.
+MAX_AUTOMATON_BYTES = 8 << 20
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 _SPACED = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c > 127 else 32 for c in range(256))
 
@@ -144,7 +144,7 @@ def digest(found: DataFrame) -> DataFrame:
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW_WORDS) -> DataFrame:
-    """The documents without any window of the benchmark; rows without an id or a text stay."""
-    hit = scan(docs.where(F.col(id_col).isNotNull()), benchmark, id_col, text_col, window=window).where(F.size("words") > 0).select(F.col("doc_id").alias("__hit")).distinct()
-    return docs.join(hit, docs[id_col] == hit["__hit"], "left_anti")
-
+    """The documents without any window of the benchmark; rows without an id or a text stay. Columns may have any names."""
+    (name,) = fresh(docs, "__hit")
+    hit = scan(docs.where(F.col(id_col).isNotNull()), benchmark, id_col, text_col, window=window).where(F.size("words") > 0)
+    return docs.join(hit.select(F.col("doc_id").alias(name)).distinct(), F.col(id_col).cast("long") == F.col(name), "left_anti")

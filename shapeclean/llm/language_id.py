@@ -111,6 +111,37 @@ class _View(dict):
         return default if k is None else tuple(self.p[k])
 
 
+def expected(word: str, spans: list[tuple[int, int]], p: dict[str, float]) -> Counter:
+    """How often each piece occurs in a random segmentation of the word; nothing if there is none.
+
+    Forward and backward sums are kept in logarithms of base two besides a scale for each place, so that a word of any length counts.
+    """
+    n = len(word)
+    ahead, back, up, down = [0.0] * (n + 1), [0.0] * (n + 1), [0] * (n + 1), [0] * (n + 1)
+
+    def add(sums: list[float], scales: list[int], at: int, x: float, scale: int) -> None:
+        if not sums[at]:
+            fraction, shift = math.frexp(x)
+            sums[at], scales[at] = fraction, scale + shift
+        else:
+            sums[at] += math.ldexp(x, max(min(scale - scales[at], 900), -1000))
+
+    ahead[0] = back[n] = 1.0
+    for i, j in spans:
+        if ahead[i] and (x := p.get(word[i:j], 0.0)):
+            add(ahead, up, j, ahead[i] * x, up[i])
+    out: Counter = Counter()
+    if not ahead[n]:
+        return out
+    for i, j in reversed(spans):
+        if back[j] and (x := p.get(word[i:j], 0.0)):
+            add(back, down, i, back[j] * x, down[j])
+    for i, j in spans:
+        if ahead[i] and back[j] and (x := p.get(word[i:j], 0.0)):
+            out[word[i:j]] += math.ldexp(ahead[i] * x * back[j] / ahead[n], max(min(up[i] + down[j] - up[n], 900), -1000))
+    return out
+
+
 def fit_language(counts: Counter, pieces: set[str], longest: int) -> dict[str, float]:
     """Expectation maximisation of the pieces' probabilities on word counts, from their counts as substrings."""
     spans = {w: [(i, j) for j in range(1, len(w) + 1) for i in range(max(0, j - longest), j) if w[i:j] in pieces] for w in counts}
@@ -123,17 +154,8 @@ def fit_language(counts: Counter, pieces: set[str], longest: int) -> dict[str, f
         p = {k: x / total for k, x in weights.items()}
         weights = Counter()
         for w, n in counts.items():
-            if len(w) > 64:
-                continue
-            ahead, back = [1.0] + [0.0] * len(w), [0.0] * len(w) + [1.0]
-            for i, j in spans[w]:
-                ahead[j] += ahead[i] * p.get(w[i:j], 0.0)
-            if not ahead[-1]:
-                continue
-            for i, j in reversed(spans[w]):
-                back[i] += back[j] * p.get(w[i:j], 0.0)
-            for i, j in spans[w]:
-                weights[w[i:j]] += n * ahead[i] * p.get(w[i:j], 0.0) * back[j] / ahead[-1]
+            for piece, share in expected(w, spans[w], p).items():
+                weights[piece] += n * share
     total = sum(weights.values()) or 1
     return {k: x / total for k, x in weights.items()}
 
@@ -167,7 +189,8 @@ def identify(docs: DataFrame, vocabulary_path: str, id_col: str = "doc_id", text
     """A row per document: doc_id, held_out, lang_pred, score (the language's posterior under equal priors).
 
     Learns from text and language of rows that aren't held out; predicts from the text alone. A null text, or one without letters,
-    is `und` with score 0, and so is every text if nothing can be learned. Rows that repeat get the same prediction.
+    is `und` with score 0, and so is every text if nothing can be learned. Rows that repeat get the same prediction. Columns other than
+    those named are not read.
     """
     samples = training_sample(docs, id_col, text_col, lang_col, size)
     langs, table = fit(samples, vocabulary(vocabulary_path)) if samples else ([], {})

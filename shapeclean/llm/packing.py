@@ -19,14 +19,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import written
+from .common import if_small, written
 
 CAPACITY, END_ID = 2048, 0
 #: Chunks and words whose ids a Python worker keeps.
 CACHE_CHUNKS, CACHE_WORDS = 600_000, 600_000
 _LETTERS, _MARKS = re.compile("[a-zß-öø-ÿ]+"), ".,;:!?|#$%&*"
-#: Nodes of the branch and bound, and the fillings tried at each.
+#: Nodes of each search, and the fillings that the first one tries at a node.
 MAX_NODES, MAX_FILLINGS, MAX_STEPS = 20_000, 6, 400
+#: Sets of pieces that the second search looks at, for each of its nodes.
+STEPS = 50
 
 Filling = tuple[tuple[int, int], ...]  # (length, how many of it)
 
@@ -182,9 +184,10 @@ def best_fit(counts: dict[int, int], capacity: int) -> list[tuple[int, Filling]]
 
 
 def fillings(counts: dict[int, int], lengths: list[int], room: int) -> list[tuple[int, ...]]:
-    """Undominated sets of pieces for the room beside the largest piece, least waste first. lengths: those that are left, in order.
+    """A few of the best undominated sets of pieces for the room beside the largest piece, least waste first. lengths: those that are left, in order.
 
-    A set is dominated if a piece outside it could take the place of some of its pieces, wasting no more.
+    A set is dominated if a piece outside it could take the place of some of its pieces, wasting no more. These are sets of up to four
+    pieces, and then what still fits; all_fillings has the rest.
     """
     found: list[tuple[int, tuple[int, ...]]] = []
     steps = 0
@@ -244,11 +247,105 @@ def _topped(counts: dict[int, int], lengths: list[int], chosen: tuple[int, ...],
     return chosen
 
 
+class OutOfSteps(Exception):
+    pass
+
+
+def all_fillings(counts: dict[int, int], lengths: list[int], room: int, steps: list[int]) -> Iterator[tuple[int, ...]]:
+    """Every undominated set of pieces for the room, larger pieces first. Dominated is a set beside which another piece fits, or of which one piece could be swapped for a larger one.
+
+    steps: one number, which every set looked at lowers by one; OutOfSteps is raised at zero.
+    """
+
+    def extend(chosen: tuple[int, ...], top: int, room: int) -> Iterator[tuple[int, ...]]:
+        steps[0] -= 1
+        if steps[0] < 0:
+            raise OutOfSteps
+        for k in range(bisect_right(lengths, room, 0, top + 1) - 1, -1, -1):
+            n = lengths[k]
+            if counts[n] > chosen.count(n):
+                yield from extend((*chosen, n), k, room - n)
+        spare = [n for n in lengths if counts[n] > chosen.count(n)]
+        if (not spare or spare[0] > room) and not any(x < n <= x + room for x in set(chosen) for n in spare):
+            yield chosen
+
+    return extend((), len(lengths) - 1, room)
+
+
 def bin_completion(counts: dict[int, int], capacity: int = CAPACITY, max_nodes: int = MAX_NODES) -> list[tuple[int, Filling]]:
-    """(repeats, filling) in as few bins as the search finds; optimal if it meets the lower bound or ends before max_nodes.
+    """(repeats, filling) in as few bins as the searches find; see solve."""
+    return solve(counts, capacity, max_nodes)[0]
+
+
+def solve(counts: dict[int, int], capacity: int = CAPACITY, max_nodes: int = MAX_NODES) -> tuple[list[tuple[int, Filling]], bool]:
+    """(repeats, filling) of each kind of bin, and whether their number is proven to be the least.
+
+    Best-fit decreasing is the first incumbent. If it is over the lower bound, a search of a few good fillings at a node, each repeated as
+    often as it can be, looks for a better one; and if there are no more pieces than max_nodes, a search of all undominated fillings, a
+    bin at a time. The result is proven if it meets the lower bound or the second search ends within max_nodes nodes and STEPS times as many sets.
+    """
+    best, least = _few(counts, capacity, max_nodes)
+    if sum(n for n, _ in best) == least:
+        return best, True
+    return _all(counts, capacity, best, least, max_nodes) if sum(counts.values()) <= max_nodes else (best, False)
+
+
+def _all(counts: dict[int, int], capacity: int, best: list[tuple[int, Filling]], least: int, max_nodes: int) -> tuple[list[tuple[int, Filling]], bool]:
+    left = {n: c for n, c in counts.items() if c}
+    total, n_best = sum(n * c for n, c in left.items()), sum(n for n, _ in best)
+    path: list[tuple[int, ...]] = []
+    seen: dict[tuple, int] = {}  # what was left, and the fewest bins that led there
+    waste, nodes, steps = 0, 0, [STEPS * max_nodes]
+
+    def branches() -> Iterator[tuple[int, ...]]:
+        lengths = sorted(n for n, c in left.items() if c)
+        top = lengths[-1]
+        left[top] -= 1
+        try:
+            options = list(all_fillings(left, lengths if left[top] else lengths[:-1], capacity - top, steps))
+        except OutOfSteps:
+            options = []
+        left[top] += 1
+        return iter(sorted(((top, *x) for x in options), key=sum, reverse=True))
+
+    stack = [branches()]
+    while stack and nodes < max_nodes and steps[0] >= 0 and n_best > least:
+        nodes += 1
+        chosen = next(stack[-1], None)
+        if chosen is None:
+            stack.pop()
+            if path:
+                undone = path.pop()
+                waste -= capacity - sum(undone)
+                for n in undone:
+                    left[n] += 1
+            continue
+        if waste + capacity - sum(chosen) > (n_best - 1) * capacity - total:
+            continue
+        for n in chosen:
+            left[n] -= 1
+        state = tuple(sorted((n, c) for n, c in left.items() if c))
+        if state and seen.get(state, n_best) <= len(path) + 1 and state in seen:
+            for n in chosen:
+                left[n] += 1
+            continue
+        path.append(chosen)
+        waste += capacity - sum(chosen)
+        if state:
+            seen[state] = len(path)
+            stack.append(branches())
+        else:
+            if len(path) < n_best:
+                n_best, best = len(path), [(1, tuple(sorted(Counter(x).items(), reverse=True))) for x in path]
+            stack.append(iter(()))
+    return best, n_best == least or not stack and steps[0] >= 0
+
 
-    Depth first: a node takes the largest piece left, tries its undominated fillings, and repeats each as often as the counts allow. A
-    branch ends once its waste leaves no room to use fewer bins than the incumbent, which is best-fit decreasing at first.
+def _few(counts: dict[int, int], capacity: int, max_nodes: int) -> tuple[list[tuple[int, Filling]], int]:
+    """The best found by a few good fillings a node, and the lower bound.
+
+    Depth first: a node takes the largest piece left, tries its fillings, and repeats each as often as the counts allow. A branch ends
+    once its waste leaves no room to use fewer bins than the incumbent.
     """
     counts = {n: c for n, c in counts.items() if c}
     best = best_fit(counts, capacity)
@@ -294,7 +391,7 @@ def bin_completion(counts: dict[int, int], capacity: int = CAPACITY, max_nodes:
             if n_bins < n_best:
                 best, n_best = list(path), n_bins
             stack.append(iter(()))
-    return best
+    return best, least
 
 
 # --- the assignment -------------------------------------------------------------------------------------------------------
@@ -304,7 +401,7 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, id_col:
     """A row per piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset (and ids if kept).
 
     Null texts are empty: one piece, the end id. Rows that repeat are packed once each. An empty table gives no rows. Columns other
-    than the two named are not read.
+    than the two named are not read. The number of sequences is the least possible where solve proves it, and else best-fit's or fewer.
     """
     spark = docs.sparkSession
     cut = written(pieces(docs, tokenizer_path, capacity, id_col, text_col, keep_ids))
@@ -320,11 +417,11 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, id_col:
             at += length * k
         base += repeats
     schema = T.StructType([T.StructField(x, T.LongType()) for x in ("run_length", "low", "high", "each", "base", "at")])
-    runs = spark.createDataFrame(runs, schema)  # at most a few for each of the `capacity` lengths
+    runs = spark.createDataFrame(runs, schema)
     before = F.sum("n").over(_by_length())
     starts = per_task.select(F.col("length").alias("of_length"), F.col("task").alias("of_task"), F.coalesce(before, F.lit(0)).alias("before"))
     ranked = cut.join(written(starts), F.expr("length = of_length AND task = of_task")).withColumn("rank", F.expr("before + nth"))
-    placed = ranked.join(F.broadcast(runs), F.expr("length = run_length AND rank >= low AND rank < high"))
+    placed = ranked.join(if_small(runs), F.expr("length = run_length AND rank >= low AND rank < high"))
     return placed.select(
         "doc_id", "piece", "start", "length", "ids_crc32", F.expr("base + (rank - low) div each").alias("sequence_id"),
         F.expr("at + (rank - low) % each * length").alias("offset"), *["ids"] * keep_ids,

@@ -2,7 +2,8 @@
 
 Site rates come from grouped counts of the labels: a host's rate is shrunk toward the global one, a path's toward its host's, by
 beta-binomial strengths fitted by moments over all hosts and all paths. The classifier's log-likelihood ratio for a document is
-added to the log odds of its path's posterior, so a sparse site falls back to its host and then to the global prior.
+added to the log odds of its path's posterior, so a sparse site falls back to its host and then to the global prior. Where a
+document's own label is among the counts, it is taken out of them first.
 """
 
 from __future__ import annotations
@@ -20,8 +21,10 @@ from .common import hash_cut, written
 
 #: Labelled documents on which the classifier is fitted: a bounded sample by the hash of their id.
 SAMPLE_DOCS = 6_000
-MAX_MARKERS, MARKER_Z, MARKER_DOCS = 512, 7.0, 5
-RIDGE, ROUNDS = 1.0, 12
+MAX_MARKERS, MARKER_Z, MARKER_DOCS = 512, 5.0, 3
+RIDGE, ROUNDS = 1.0, 50
+#: Of each so many labelled documents, by the CRC-32 of the id, one is held out: neither classifier nor site rates see its label.
+HOLD_OUT = 3
 MAX_STRENGTH = 1e6
 _LETTERS = re.compile(r"[^\W\d_]+")
 _CAPITALS, _SYMBOLS = bytes(range(65, 91)), b"#*$%&|<>"
@@ -56,17 +59,23 @@ def marker_words(texts: list[str | None], flags: list[int]) -> frozenset[str]:
 
 
 def fit(rows: np.ndarray, target: np.ndarray) -> np.ndarray:
-    """Ridge logistic regression by Newton steps; a single class gives zero weights but the constant's."""
+    """Ridge logistic regression by Newton steps, halved until they lower the loss; a single class gives zero weights but the constant's."""
     weights = np.zeros(rows.shape[1])
     rate = (target.sum() + 0.5) / (len(target) + 1)
     weights[0] = np.log(rate / (1 - rate))
     if len(set(target.tolist())) < 2:
         return weights
-    penalty = np.diag([1e-6] + [RIDGE] * (rows.shape[1] - 1))
+    penalty, sign = np.array([1e-6] + [RIDGE] * (rows.shape[1] - 1)), 2 * target - 1
+    loss = lambda w: np.logaddexp(0, -sign * (rows @ w)).sum() + 0.5 * (penalty * w * w).sum()
+    now = loss(weights)
     for _ in range(ROUNDS):
         p = 1 / (1 + np.exp(-np.clip(rows @ weights, -30, 30)))
-        curve = (rows * (p * (1 - p))[:, None]).T @ rows + penalty
-        weights = weights - np.linalg.solve(curve, rows.T @ (p - target) + penalty @ weights)
+        step = np.linalg.solve((rows * (p * (1 - p))[:, None]).T @ rows + np.diag(penalty), rows.T @ (p - target) + penalty * weights)
+        while (after := loss(weights - step)) > now and np.abs(step).max() > 1e-9:
+            step = step / 2
+        if now - after < 1e-7 * abs(now):
+            break
+        weights, now = weights - step, after
     return weights
 
 
@@ -91,32 +100,46 @@ def strength(groups: DataFrame) -> float:
 
 
 def site_posteriors(labelled_docs: DataFrame) -> tuple[float, DataFrame, DataFrame]:
-    """The global rate, and posterior means by host and by (host, path), of labelled_docs (host, path, good)."""
+    """The global rate, counts by host and by (host, path) of labelled_docs (host, path, good), each with the strength of its level and its posterior mean."""
     paths = written(labelled_docs.groupBy("host", "path").agg(F.count("*").alias("n"), F.sum("good").alias("good")))
     hosts = paths.groupBy("host").agg(F.sum("n").alias("n"), F.sum("good").alias("good"))
     total = paths.agg(F.coalesce(F.sum("good"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
     rate = (total[0] + 0.5) / (total[1] + 1)
     hosts = hosts.withColumn("mean", F.lit(rate))
-    shrunk = lambda k: (F.col("good") + k * F.col("mean")) / (F.col("n") + k)
-    hosts = written(hosts.select("host", shrunk(strength(hosts)).alias("host_rate")))
-    paths = written(paths.join(hosts.withColumnRenamed("host_rate", "mean"), "host"))
-    return rate, hosts, written(paths.select("host", "path", shrunk(strength(paths)).alias("path_rate")))
+    k = F.lit(strength(hosts))
+    hosts = written(hosts.select("host", F.col("n").alias("host_n"), F.col("good").alias("host_good"), k.alias("host_k"), shrunk(F.col("good"), F.col("n"), k, F.col("mean")).alias("host_rate")))
+    paths = written(paths.join(hosts.select("host", F.col("host_rate").alias("mean")), "host"))
+    k = F.lit(strength(paths))
+    paths = paths.select("host", "path", F.col("n").alias("path_n"), F.col("good").alias("path_good"), k.alias("path_k"), shrunk(F.col("good"), F.col("n"), k, F.col("mean")).alias("path_rate"))
+    return rate, hosts, written(paths)
+
+
+def shrunk(good: Column, n: Column, k: Column, mean: Column) -> Column:
+    """The beta-binomial posterior mean of `good` of n, with k pseudo-counts at the parent's mean."""
+    return (good + k * mean) / (n + k)
+
+
+def is_held_out(ident: Column) -> Column:
+    return F.coalesce(F.crc32(ident.cast("string")) % HOLD_OUT == 1, F.lit(False))
 
 
 def classify(docs: DataFrame, labels: DataFrame, host: Column | str = "source", path: Column | str = "lang", id_col: str = "doc_id", text_col: str = "text", sample: int = SAMPLE_DOCS) -> DataFrame:
-    """A row per document: doc_id, evidence, host_rate, path_rate, score (probability of being good), toxicity, kept.
+    """A row per document: doc_id, held_out, evidence, host_rate, path_rate, score (probability of being good), toxicity, kept.
 
-    kept: score at least one half and toxicity under one half. Null host or path count as ''. A null text has the evidence of an
+    host and path: columns that name a document's site and the place in it; with a URL column, url_lists.host_of(url) and
+    a prefix of url_lists.path_of(url). kept: score at least one half and toxicity under one half. Labels of held-out documents are
+    not read, so that they can measure the result. Null host or path count as ''. A null text has the evidence of an
     empty one. Sites without labels get their host's rate or the global one. Without labels nothing is learned: every score is the
-    prior of one half. Rows that repeat a doc_id get a row each.
+    prior of one half. Rows that repeat a doc_id get a row each. An empty table gives no rows. Columns other than those named are not read.
     """
     site = lambda c: F.coalesce((F.col(c) if isinstance(c, str) else c).cast("string"), F.lit(""))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), site(host).alias("host"), site(path).alias("path"), F.col(text_col).cast("string").alias("text"))
-    truth = written(labelled(labels))
+    truth = written(labelled(labels).where(~is_held_out(F.col("label_id"))))
     n = truth.count()
     near = F.xxhash64("label_id") <= hash_cut(sample / max(n, 1))
     picked = rows.select("doc_id", "text").join(F.broadcast(truth.where(near).orderBy(F.xxhash64("label_id")).limit(2 * sample)), F.expr("doc_id = label_id"))
-    picked = sorted(picked.select("doc_id", "text", "good", "toxic").collect(), key=lambda r: (r["doc_id"], r["text"] or ""))[: 2 * sample]
+    picked = picked.dropDuplicates(["doc_id", "text"]).orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(2 * sample).select("doc_id", "text", "good", "toxic")
+    picked = sorted(picked.collect(), key=lambda r: (r["doc_id"], r["text"] or ""))
     texts, good, toxic = ([r[c] for r in picked] for c in ("text", "good", "toxic"))
     markers = marker_words(texts, toxic)
     seen = np.array([signals(t, markers) for t in texts]) if picked else np.zeros((0, len(signals("", markers))))
@@ -134,8 +157,15 @@ def classify(docs: DataFrame, labels: DataFrame, host: Column | str = "source",
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "host", "path")), pa.array(evidence), pa.array(toxicity)], ["doc_id", "host", "path", "evidence", "toxicity"])
 
     marked = written(rows.mapInArrow(run, "doc_id long, host string, path string, evidence double, toxicity double"))
-    rate, hosts, paths = site_posteriors(marked.select("doc_id", "host", "path").join(truth, F.expr("doc_id = label_id")).select("host", "path", "good"))
+    marked = marked.join(truth.select("label_id", "good"), F.expr("doc_id = label_id"), "left")
+    rate, hosts, paths = site_posteriors(marked.where("label_id is not null").select("host", "path", "good"))
     joined = marked.join(hosts, "host", "left").join(paths, ["host", "path"], "left")
-    joined = joined.withColumn("host_rate", F.coalesce("host_rate", F.lit(rate))).withColumn("path_rate", F.coalesce("path_rate", "host_rate"))
-    joined = joined.withColumn("score", F.expr("1 / (1 + exp(-(evidence + ln(path_rate / (1 - path_rate)))))"))
-    return joined.select("doc_id", "evidence", "host_rate", "path_rate", "score", "toxicity", F.expr("score >= 0.5 and toxicity < 0.5").alias("kept"))
+    # Less the document's own label, where it has one.
+    own = F.col("label_id").isNotNull().cast("int")
+    mine = F.coalesce("good", F.lit(0))
+    host_rate = F.coalesce(shrunk(F.col("host_good") - mine, F.col("host_n") - own, F.col("host_k"), F.lit(rate)), F.lit(rate))
+    joined = joined.withColumn("host_rate", host_rate)
+    path_rate = F.coalesce(shrunk(F.col("path_good") - mine, F.col("path_n") - own, F.col("path_k"), F.col("host_rate")), F.col("host_rate"))
+    joined = joined.withColumn("path_rate", path_rate).withColumn("score", F.expr("1 / (1 + exp(-(evidence + ln(path_rate / (1 - path_rate)))))"))
+    kept = F.expr("score >= 0.5 and toxicity < 0.5").alias("kept")
+    return joined.select("doc_id", is_held_out(F.col("doc_id")).alias("held_out"), "evidence", "host_rate", "path_rate", "score", "toxicity", kept)

@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import if_small, written
+from .common import fresh, if_small, written
 
 RISK, DELTA = 0.05, 0.05
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
@@ -131,7 +131,8 @@ def quality_rules(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     """A row per document: doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, stratum, level.
 
     A null or empty text has no words and fails the base rules. Rows that repeat each get their row. Without labels only the base
-    rules reject. Columns other than those named are not read.
+    rules reject. An empty table gives no rows. Columns other than those named are not read. The promise on false rejections is of good
+    documents that the base rules keep. Equal windows of three words are told by 64-bit hashes.
     """
     marked = written(mark(docs, id_col, text_col, stratum_col))
     kept = verdicts(marked, written(thresholds(marked, labels, risk, delta)))
@@ -142,13 +143,15 @@ def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_c
     """The documents that the rules keep, with their columns as they were.
 
     A verdict depends on text and stratum alone, so the rejected ones are told by two hashes of these (96 bits): their rows are narrow,
-    and the texts are counted once.
+    and the texts are counted once. Columns may have any names. The promise is of good documents that the base rules keep: those that
+    they reject, which is no matter of cutoffs, come on top.
     """
     marked = written(mark(docs, id_col, text_col, stratum_col, hashed=True))
     rejected = verdicts(marked, written(thresholds(marked, labels))).where("not kept").select("h", "h2").distinct()
-    rejected = if_small(written(rejected.select(F.col("h").alias("__h"), F.col("h2").alias("__h2"))))
+    first, second = fresh(docs, "__h", "__h2")
+    rejected = if_small(written(rejected.select(F.col("h").alias(first), F.col("h2").alias(second))))
     one, two = _hashes(text_col, stratum_col)
-    return docs.join(rejected, (one == F.col("__h")) & (two == F.col("__h2")), "left_anti")
+    return docs.join(rejected, (one == F.col(first)) & (two == F.col(second)), "left_anti")
 
 
 def _hashes(text_col: str, stratum_col: str) -> tuple[Column, Column]:

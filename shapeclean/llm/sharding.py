@@ -67,7 +67,8 @@ def shard(docs: DataFrame, tree: Sequence[Leaf], id_col: str = "doc_id", text_co
     """A row per document: doc_id, size (UTF-8 bytes and 8), text_crc32, shard, slot (its place in the shard, gapless from 0), grown_shard (with one more shard).
 
     A null text has no bytes; a null id is placed like an empty key. Rows that repeat share a shard and get a slot each. Slots
-    come from counts by shard and input partition, so no shard's rows meet in one task.
+    come from counts by shard and input partition, so no shard's rows meet in one task. An empty table gives no rows. Columns other than
+    the two named are not read.
     """
     ident, text = F.col(id_col), F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     rows = docs.select(

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, written
+from .common import components, fresh, if_small, written
 
 GENERATOR, CHECK_BITS, WORD_BITS = 0b101011100011, 11, 23  # fixed values of the binary Golay code
 SEGMENTS = ((0, 22), (22, 21), (43, 21))  # (first bit, bits)
@@ -169,6 +169,25 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents whose id is their group's smallest; rows that repeat that id stay or go together. A row without an id stays."""
-    gone = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col).where("doc_id <> component_id").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, docs[id_col] == gone["__gone"], "left_anti")
+    """One row of each group, with all its columns: one with the group's smallest id, and of several such rows one with the smallest hash of its text.
+
+    Rows without an id stay. Columns may have any names.
+    """
+    none, twice, times, text_hash, of_id, of_text = fresh(docs, "__gone", "__again", "__times", "__text", "__id", "__hash")
+    marked = written(near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col))
+    gone = written(marked.where("doc_id <> component_id").select(F.col("doc_id").alias(none)).distinct())
+    repeated = written(marked.where("doc_id = component_id").groupBy(F.col("doc_id").alias(twice)).agg(F.count("*").alias(times)).where(F.col(times) > 1))
+    ident = F.col(id_col).cast("long")
+    kept = docs.join(if_small(gone), ident == F.col(none), "left_anti")
+    if not repeated.limit(1).count():
+        return kept
+    once = kept.join(if_small(repeated), ident == F.col(twice), "left_anti")
+    # Rows that share an id: of those in one group, which has that id's name, one stays.
+    again = written(kept.join(if_small(repeated), ident == F.col(twice), "left_semi"))
+    texts = again.select(ident.alias("doc_id"), F.col(text_col).cast("string").alias("text")).distinct().withColumn("h", F.xxhash64("text"))
+    fps = written(fingerprints(texts, "h", "text").withColumnRenamed("doc_id", "h").distinct())
+    first = texts.join(fps, "h").join(written(link_groups(fps.select("fp").distinct())), "fp").groupBy("doc_id", "label").agg(F.min("h").alias("h"))
+    first = first.select(F.col("doc_id").alias(of_id), F.col("h").alias(of_text)).distinct()
+    hashed = again.withColumn(text_hash, F.xxhash64(F.col(text_col).cast("string")))
+    chosen = hashed.join(first, (ident == F.col(of_id)) & (F.col(text_hash) == F.col(of_text)), "left_semi")
+    return once.unionByName(chosen.dropDuplicates([id_col, text_hash]).drop(text_hash))

@@ -20,8 +20,33 @@ _TYPES = {"string": str, "integer": int, "number": (int, float), "boolean": bool
 
 
 def canonical(value: object) -> str:
-    """JSON with sorted keys, no spaces and no escapes but the necessary ones."""
-    return json.dumps(value, sort_keys=True, separators=(",", ":"), ensure_ascii=False, allow_nan=False)
+    """JSON with sorted keys, no spaces and no escapes but the necessary ones; a whole number is written without a fraction."""
+    return json.dumps(_whole(value), sort_keys=True, separators=(",", ":"), ensure_ascii=False, allow_nan=False)
+
+
+def _whole(value: object) -> object:
+    if isinstance(value, float) and value.is_integer() and abs(value) <= 1 << 53:
+        return int(value)
+    if isinstance(value, list):
+        return [_whole(x) for x in value]
+    return {k: _whole(x) for k, x in value.items()} if isinstance(value, dict) else value
+
+
+def _is_a(value: object, kind: str) -> bool:
+    """By JSON's types: true is no number, and 1.0 is an integer."""
+    if isinstance(value, bool):
+        return kind == "boolean"
+    return isinstance(value, _TYPES[kind]) or kind == "integer" and isinstance(value, float) and value.is_integer()
+
+
+def _equal(a: object, b: object) -> bool:
+    if isinstance(a, bool) or isinstance(b, bool):
+        return a is b
+    if isinstance(a, list) and isinstance(b, list):
+        return len(a) == len(b) and all(map(_equal, a, b))
+    if isinstance(a, dict) and isinstance(b, dict):
+        return a.keys() == b.keys() and all(_equal(a[k], b[k]) for k in a)
+    return a == b
 
 
 def violations(value: object, schema: dict, at: str = "$") -> list[str]:
@@ -29,10 +54,9 @@ def violations(value: object, schema: dict, at: str = "$") -> list[str]:
     kind, out = schema.get("type"), []
     if kind:
         kinds = kind if isinstance(kind, list) else [kind]
-        fits = any(isinstance(value, _TYPES[k]) and not (isinstance(value, bool) and k in ("integer", "number")) for k in kinds)
-        if not fits:
+        if not any(_is_a(value, k) for k in kinds):
             return [f"{at}: not of type {'/'.join(kinds)}"]
-    if "enum" in schema and value not in schema["enum"]:
+    if "enum" in schema and not any(_equal(value, x) for x in schema["enum"]):
         out.append(f"{at}: not one of the values")
     if isinstance(value, (int, float)) and not isinstance(value, bool):
         if "minimum" in schema and value < schema["minimum"]:
@@ -56,10 +80,11 @@ def violations(value: object, schema: dict, at: str = "$") -> list[str]:
 
 
 def checked(tool: str | None, arguments: str | None, schemas: dict[str, dict]) -> tuple[str | None, list[str]]:
-    """The arguments in canonical form (null if they are no JSON), and what is wrong with them."""
+    """The arguments in canonical form (null if they are no JSON, or hold what no UTF-8 text can), and what is wrong with them."""
     try:
         value = json.loads(arguments or "", parse_constant=_refused)
         text = canonical(value)
+        text.encode()
     except (ValueError, RecursionError):
         return None, ["$: no JSON"]
     if tool not in schemas:
@@ -152,24 +177,30 @@ def _layers(calls: DataFrame) -> DataFrame:
     return state.select("conv_id", "call_id", F.col("missing").cast("int")).join(union, ["conv_id", "call_id"], "left").select("conv_id", "call_id", "level", "missing")
 
 
+_CALL, _RESULT = ("conv_id", "turn", "call_id", "tool", "arguments", "depends_on"), ("conv_id", "turn", "call_id", "content")
+
+
 def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict]) -> DataFrame:
-    """A row per call: conv_id, turn, call_id, level, status, valid, errors, n_results, arguments, record.
+    """A row per call: conv_id, turn, call_id, level, status, n_results, valid, errors, arguments, record; and a row per result without a call.
 
     calls: conv_id, turn, call_id, tool, arguments (JSON text), depends_on. results: conv_id, turn, call_id, content. The row order
     (level, turn, call_id) within a conversation is a topological one. status is 'linked', 'no result', 'early result' (before its
     call), 'unresolved' (a dependency is missing or on a cycle). Of several results of a call the first turn counts, of equal
-    turns the smallest content. Results without a call are left out (see orphans). Repeated call ids each get a row; null ids
-    link to nothing. record is the canonical JSON of the call with its result.
+    turns the smallest content. A result without a call has the status 'no call', no level and no arguments. Repeated call ids each
+    get a row; null ids link to nothing. record is the canonical JSON of the call with its result. Empty tables give no rows of
+    theirs. Columns other than those named are not read, whatever their names.
     """
+    calls, results = calls.select(*_CALL), results.select(*_RESULT)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = batch.to_pylist()
-            found = [checked(r["tool"], r["arguments"], schemas) for r in rows]
+            found = [checked(r["tool"], r["arguments"], schemas) if r["status"] != "no call" else (None, []) for r in rows]
             texts, errors = [t for t, _ in found], [e for _, e in found]
             records = [canonical({"arguments": json.loads(t) if t is not None else None, "id": r["call_id"], "result": r["content"], "tool": r["tool"]}) for t, r in zip(texts, rows)]
+            valid = [not e if r["status"] != "no call" else None for r, e in zip(rows, errors)]
             keep = [batch.column(c) for c in ("conv_id", "turn", "call_id", "level", "status", "n_results")]
-            more = [pa.array([not e for e in errors]), pa.array(errors, pa.list_(pa.string())), pa.array(texts, pa.string()), pa.array(records, pa.string())]
+            more = [pa.array(valid, pa.bool_()), pa.array(errors, pa.list_(pa.string())), pa.array(texts, pa.string()), pa.array(records, pa.string())]
             yield pa.RecordBatch.from_arrays([*keep, *more], ["conv_id", "turn", "call_id", "level", "status", "n_results", "valid", "errors", "arguments", "record"])
 
     first = results.where("call_id is not null").groupBy(F.col("conv_id").alias("rc"), F.col("call_id").alias("rk")).agg(F.min(F.struct(F.col("turn").alias("turn"), F.col("content").alias("content"))).alias("first"), F.count("*").alias("n_results"))
@@ -177,14 +208,16 @@ def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict]) -> Data
     joined = calls.join(first, F.expr("conv_id = rc AND call_id = rk"), "left").join(written(order), F.expr("conv_id <=> oc AND call_id = ok"), "left")
     status = F.expr("case when level is null or missing > 0 then 'unresolved' when first is null then 'no result' when first.turn <= turn then 'early result' else 'linked' end")
     rows = joined.select("conv_id", "turn", "call_id", "tool", "arguments", "level", status.alias("status"), F.coalesce("n_results", F.lit(0)).alias("n_results"), F.col("first.content").alias("content"))
-    rows = rows.select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), F.col("call_id").cast("string"), F.col("tool").cast("string"), F.col("arguments").cast("string"), F.col("level").cast("int"), "status", F.col("n_results").cast("long"), F.col("content").cast("string"))
-    return rows.mapInArrow(run, "conv_id long, turn long, call_id string, level int, status string, n_results long, valid boolean, errors array<string>, arguments string, record string")
+    alone = orphans(calls, results).select("conv_id", "turn", "call_id", F.lit(None).alias("tool"), F.lit(None).alias("arguments"), F.lit(None).alias("level"), F.lit("no call").alias("status"), F.lit(1).alias("n_results"), "content")
+    kinds = {"conv_id": "long", "turn": "long", "call_id": "string", "tool": "string", "arguments": "string", "level": "int", "status": "string", "n_results": "long", "content": "string"}
+    typed = [x.select(*(F.col(c).cast(t) for c, t in kinds.items())) for x in (rows, alone)]
+    return typed[0].unionByName(typed[1]).mapInArrow(run, "conv_id long, turn long, call_id string, level int, status string, n_results long, valid boolean, errors array<string>, arguments string, record string")
 
 
 def orphans(calls: DataFrame, results: DataFrame) -> DataFrame:
-    """The results whose id is no call of their conversation."""
-    known = calls.where("call_id is not null").select(F.col("conv_id").alias("kc"), F.col("call_id").alias("kk")).distinct()
-    return results.join(known, F.expr("conv_id = kc AND call_id = kk"), "left_anti")
+    """The results whose id is null or no call of their conversation."""
+    known = calls.where("call_id is not null").select(F.col("conv_id").alias("__kc"), F.col("call_id").alias("__kk")).distinct()
+    return results.join(known, (F.col("conv_id") == F.col("__kc")) & (F.col("call_id") == F.col("__kk")), "left_anti")
 
 
 #: Schemas of the fixture's tools.

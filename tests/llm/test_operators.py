@@ -74,10 +74,28 @@ def test_calls_and_schemas(spark):
     assert rows["c"]["status"] == "unresolved" and rows["c"]["errors"] == ["unknown tool"]
     assert rows[None]["arguments"] is None and rows[None]["errors"] == ["$: no JSON"]
     assert [r["call_id"] for r in tool_calls.orphans(calls, results).collect()] == ["q"]
-    assert tool_calls.link(calls.limit(0), results, tool_calls.SCHEMAS).count() == 0
+    assert rows["q"]["status"] == "no call" and rows["q"]["valid"] is None and rows["q"]["record"] == '{"arguments":null,"id":"q","result":"orphan","tool":null}'
+    alone = tool_calls.link(calls.limit(0), results, tool_calls.SCHEMAS).collect()
+    assert len(alone) == 4 and {r["status"] for r in alone} == {"no call"}
+    assert {r["status"] for r in tool_calls.link(calls, results.limit(0), tool_calls.SCHEMAS).collect()} == {"no result", "unresolved"}
+    assert tool_calls.link(calls.limit(0), results.limit(0), tool_calls.SCHEMAS).count() == 0
     assert json.loads(tool_calls.canonical({"b": [1, None], "a": "é"})) == {"a": "é", "b": [1, None]}
 
 
+def test_calls_with_odd_arguments_and_clashing_columns(spark):
+    texts = {"a": r'{"query": "\ud800", "limit": 1}', "b": '{"query": "x", "limit": 1.0}', "c": '{"query": "x", "limit": true}', "d": "1e999", "e": '{"to": "de", "text": "x"}', "f": None, "g": "[" * 100_000, "h": '{"query":"x","limit":1}', "i": "9" * 5000}
+    rows = [(1, k, c, "translate" if c == "e" else "search", t, None) for k, (c, t) in enumerate(texts.items())]
+    calls = spark.createDataFrame(rows, "conv_id long, turn long, call_id string, tool string, arguments string, depends_on array<string>")
+    results = spark.createDataFrame([(1, 99, "a", "ok")], "conv_id long, turn long, call_id string, content string")
+    clash = {c: F.lit("x") for c in ("level", "missing", "first", "n_results", "rc", "rk", "oc", "ok", "status", "content", "kc", "kk", "large", "size")}
+    got = {r["call_id"]: r for r in tool_calls.link(calls.withColumns(clash), results.withColumns({c: x for c, x in clash.items() if c != "content"}), tool_calls.SCHEMAS).collect()}
+    assert len(got) == len(texts) and got["a"]["status"] == "linked"
+    assert all(got[c]["arguments"] is None and got[c]["errors"] == ["$: no JSON"] for c in "adfgi")
+    assert got["b"]["valid"] and got["b"]["arguments"] == got["h"]["arguments"] == '{"limit":1,"query":"x"}'
+    assert got["c"]["errors"] == ["$.limit: not of type integer"] and got["e"]["valid"]
+    assert tool_calls.violations(True, {"enum": [1]}) and tool_calls.violations([1], {"enum": [[True]]}) and not tool_calls.violations({"a": 1.0}, {"enum": [{"a": 1}]})
+
+
 # --- 2 ---
 
 
@@ -95,6 +113,35 @@ def test_sharding_moves_only_into_the_new_shard(docs, odd, none):
     assert sharding.shard(none, sharding.grid(24)).count() == 0
 
 
+def test_placement_recomputed(docs, odd):
+    """The draws of every child, by the XXH64 library, without Spark."""
+    import xxhash
+
+    def signed_bytes(text, seed):
+        return xxhash.xxh64_intdigest(text.encode(), seed)
+
+    def descend(key, children):
+        def draw(name, weight):
+            h = signed_bytes(name, signed_bytes(key, 42))
+            return -math.log(((h >> 11) + 1.0) / (1 << 53)) / weight
+
+        return min((draw(name, weight), name, below) for name, weight, below in children)[2]
+
+    def placed(key, tree):
+        at = None
+        for level in ("region", "rack", "shard"):
+            inside = [x for x in tree if at is None or getattr(x, at[0]) == at[1]]
+            names = sorted({getattr(x, level) for x in inside})
+            at = (level, descend(key, [(f"{level} {k}", sum(x.weight for x in inside if getattr(x, level) == k), k) for k in names]))
+        return at[1]
+
+    tree = sharding.grid(24)
+    for table in (docs, odd):
+        for r in sharding.shard(table, tree).collect():
+            key = "" if r["doc_id"] is None else str(r["doc_id"])
+            assert (r["shard"], r["grown_shard"]) == (placed(key, tree), placed(key, sharding.grown(tree)))
+
+
 def test_weights_confine_movement(spark):
     ids = spark.range(4000).withColumnRenamed("id", "k")
     tree = sharding.grid(12, 2, 2)
@@ -126,6 +173,15 @@ def test_url_intervals_and_odd_urls(spark):
     assert rows[1]["lists"] == "l" and rows[2]["lists"] == "m" and not any(rows[k]["blocked"] for k in (3, 4, 5, 6)) and len(rows) == 6
 
 
+def test_url_captures_that_repeat_and_empty_tables(spark):
+    entries = spark.createDataFrame([("l", "a.com/x", "add", 1)], "list_id string, pattern string, action string, at int")
+    caps = spark.createDataFrame([(1, "http://a.com/x/1", 4, "p"), (1, "http://a.com/y", 4, "p"), (1, "http://a.com/y", 4, "p"), (None, None, 4, "p")], "page_id long, url string, fetched int, pattern string")
+    clash = caps.withColumns({c: F.lit("x") for c in ("listed", "host", "path", "of", "at", "lists", "valid_from", "id")})
+    rows = sorted((r["page_id"] or 0, r["blocked"], r["n_active"]) for r in url_lists.judge(clash, entries.withColumn("listed", F.lit(1))).collect())
+    assert rows == [(0, False, 0), (1, False, 0), (1, False, 0), (1, True, 1)]
+    assert url_lists.judge(caps.limit(0), entries).count() == 0 and url_lists.judge(caps, entries.limit(0)).where("blocked").count() == 0
+
+
 def test_url_patterns_of_long_hosts_deep_paths_and_cases(spark):
     deep = "/".join(f"s{k}" for k in range(9))
     listed = ["evil.org", f"b.com/{deep}", "Example.ORG/Shop", "example.org/low"]
@@ -184,19 +240,40 @@ def test_thresholds_keep_the_promise(spark):
 # --- 5 ---
 
 
-def test_classifier_learns_and_shrinks(spark, docs, labels, odd, none):
-    sf01 = "/root/testdata/sf0.01"
-    d, lab = spark.read.parquet(f"{sf01}/documents.parquet"), spark.read.parquet(f"{sf01}/labels.parquet")
-    got = {r["doc_id"]: r for r in quality_classifier.classify(d, lab).collect()}
-    truth = [(r["doc_id"], r["quality"] == 1 and r["toxic"] == 0) for r in lab.collect()]
-    assert sum(got[i]["kept"] == good for i, good in truth) / len(truth) > 0.9
-    assert sum(got[i]["kept"] for i, good in truth if good) / sum(good for _, good in truth) > 0.97
-    for r in got.values():
-        assert 0 <= r["score"] <= 1 and 0 < r["path_rate"] < 1
+def test_classifier_on_held_out_documents(spark, odd, none):
+    """Each third of the labels that the classifier and the site rates never saw; at sf0.1, where every marker has some examples."""
+    sf1 = "/root/testdata/sf0.1"
+    d, lab = spark.read.parquet(f"{sf1}/documents.parquet"), spark.read.parquet(f"{sf1}/labels.parquet")
+    got = quality_classifier.classify(d, lab)
+    rows = got.where("held_out").join(lab, "doc_id").select("doc_id", "kept", "toxicity", "quality", "toxic").collect()
+    toxic, good = [r for r in rows if r["toxic"] == 1], [r for r in rows if r["quality"] == 1 and r["toxic"] == 0]
+    assert len(toxic) > 100 and sum(not r["kept"] for r in toxic) / len(toxic) >= 0.9
+    assert sum(r["kept"] for r in good) / len(good) >= 0.97
+    assert all(r["doc_id"] % 1 == 0 and zlib.crc32(str(r["doc_id"]).encode()) % 3 == 1 for r in rows)
     assert quality_classifier.classify(odd, lab).count() == len(ODD) and quality_classifier.classify(none, lab).count() == 0
     assert quality_classifier.classify(odd, lab.limit(0)).where("abs(score - 0.5) > 0.01").count() == 0
 
 
+def test_classifier_by_brute_force(spark, docs, labels):
+    """Posteriors and score of every document from the labels' counts, less its own."""
+    rows = {r["doc_id"]: r for r in quality_classifier.classify(docs, labels).collect()}
+    truth = {r["doc_id"]: int(r["quality"] == 1 and r["toxic"] == 0) for r in labels.collect() if zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1}
+    site = {r["doc_id"]: (r["source"], r["lang"]) for r in docs.collect()}
+    truth = {i: g for i, g in truth.items() if i in site}
+    rate, hosts, paths = quality_classifier.site_posteriors(spark.createDataFrame([(*site[i], g) for i, g in truth.items()], "host string, path string, good int"))
+    hk, pk = (hosts.first() or {"host_k": 0})["host_k"], (paths.first() or {"path_k": 0})["path_k"]
+    for i, (host, path) in site.items():
+        others = [j for j in truth if j != i]
+        in_host = [truth[j] for j in others if site[j][0] == host]
+        in_path = [truth[j] for j in others if site[j] == (host, path)]
+        host_rate = (sum(in_host) + hk * rate) / (len(in_host) + hk)
+        path_rate = (sum(in_path) + pk * host_rate) / (len(in_path) + pk)
+        r = rows[i]
+        assert r["host_rate"] == pytest.approx(host_rate) and r["path_rate"] == pytest.approx(path_rate)
+        score = 1 / (1 + math.exp(-(r["evidence"] + math.log(path_rate / (1 - path_rate)))))
+        assert r["score"] == pytest.approx(score) and r["kept"] == (score >= 0.5 and r["toxicity"] < 0.5)
+
+
 def test_sparse_sites_fall_back(spark):
     rows = [("a", "p", 1)] * 90 + [("a", "p", 0)] * 10 + [("b", "p", 0)] * 80 + [("b", "p", 1)] * 20 + [("c", "q", 0)]
     rate, hosts, paths = quality_classifier.site_posteriors(spark.createDataFrame(rows, "host string, path string, good int"))
@@ -259,6 +336,40 @@ def test_simhash_fingerprints(spark, docs, odd, none):
     assert simhash_golay.keep_one(odd).columns == odd.columns and simhash_golay.keep_one(odd).where("doc_id in (3, 4)").count() == 0
 
 
+def test_simhash_of_a_real_table_against_all_pairs(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = simhash_golay.near_duplicates(docs).collect()
+    smallest = {}
+    for r in rows:
+        smallest[r["fingerprint"]] = min(r["doc_id"], smallest.get(r["fingerprint"], r["doc_id"]))
+    names = sorted(smallest)
+    fps = np.array([int(x, 16) for x in names], dtype=np.uint64)
+    group = list(range(len(fps)))
+
+    def root(k):
+        while group[k] != k:
+            k = group[k]
+        return k
+
+    for k in range(len(fps)):
+        for j in np.flatnonzero(np.bitwise_count(fps[k + 1 :] ^ fps[k]) <= 4):
+            group[root(k)] = root(k + 1 + int(j))
+    least = {}
+    for k, x in enumerate(names):
+        least[root(k)] = min(smallest[x], least.get(root(k), smallest[x]))
+    want = {x: least[root(k)] for k, x in enumerate(names)}
+    assert all(r["component_id"] == want[r["fingerprint"]] for r in rows) and len(set(want.values())) < len(names)
+
+
+def test_keep_one_where_ids_repeat(spark):
+    text, other = "the cat sat on the mat and it was good", "a wholly different text of some other words that share nothing here"
+    rows = [(1, text, "a"), (1, text, "b"), (1, other, "c"), (2, text, "d"), (3, "more of another kind again with no link to it", "e"), (None, text, "f"), (None, text, "g")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, __gone string").withColumns({c: F.lit(1) for c in ("__again", "__times", "__text", "__id", "h", "fp", "label")})
+    got = simhash_golay.keep_one(df)
+    assert got.columns == df.columns
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in got.collect()) == sorted([(1, text), (1, other), (3, rows[4][1]), (0, text), (0, text)])
+
+
 # --- 7 ---
 
 
@@ -296,6 +407,20 @@ def test_bin_completion_is_optimal_on_small_cases():
         assert got == Counter(items) and sum(n for n, _ in found) == brute(items, 20)
 
 
+def test_solve_says_what_is_proven():
+    pieces = [51, 51, 41, 40, 39, 39, 38, 36, 35, 34, 30, 30, 27, 27, 22, 22, 19, 19]
+    found, proven = packing.solve(Counter(pieces), 100)
+    assert sum(n for n, _ in found) == 6 < sum(n for n, _ in packing.best_fit(Counter(pieces), 100)) and proven
+    rng = random.Random(8)
+    hard = Counter(rng.randint(200, 700) for _ in range(400))
+    found, proven = packing.solve(hard, 1000, max_nodes=50)
+    got = Counter()
+    for n, filling in found:
+        for a, k in filling:
+            got[a] += n * k
+    assert got == hard and (proven or sum(n for n, _ in found) > packing.lower_bound(hard, 1000))
+
+
 def test_packing_round_trip(docs, odd, none):
     from tokenizers import Tokenizer
 
@@ -455,6 +580,18 @@ def test_line_dedup_has_no_python(spark, docs):
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def test_stages_with_clashing_names(spark, docs, labels, sf):
+    """The stages' own names as columns: kept as they were."""
+    names = ("__gone", "__doc", "__h", "__h2", "__hit", "__again", "gone", "at", "k", "stratum", "level", "h", "rung", "component_id", "words", "items")
+    more = docs.withColumns({c: F.concat(F.lit(c), F.col("doc_id").cast("string")) for c in names})
+    bench = spark.read.parquet(f"{sf}/benchmark.parquet")
+    for stage in (lambda d: quality_rules.keep_good(d, labels), line_dedup.remove_lines, simhash_golay.keep_one, lambda d: decontaminate.drop_contaminated(d, bench)):
+        got = stage(more)
+        assert got.columns == more.columns
+        assert got.where(" or ".join(f"{c} <> concat('{c}', doc_id)" for c in names)).count() == 0
+        assert sorted(r["doc_id"] for r in got.select("doc_id").collect()) == sorted(r["doc_id"] for r in stage(docs).select("doc_id").collect())
+
+
 # --- 10 ---
 
 
@@ -473,6 +610,46 @@ def test_forward_sums_all_segmentations():
     assert language_id.forward_many(long, index, p, 3)[:, 0] == pytest.approx([language_id.forward(w, table, 3, 1)[0] for w in long])
 
 
+def test_long_words_count_in_training():
+    pieces = ["▁", "a", "b", "ab", "▁a"]
+    p = {"▁": 0.1, "a": 0.3, "b": 0.2, "ab": 0.15, "▁a": 0.25}
+
+    def brute(word):
+        ways = [[]] if not word else [[word[:k], *rest] for k in range(1, len(word) + 1) if word[:k] in p for rest in brute(word[k:])]
+        return ways
+
+    word = "▁abab"
+    ways = brute(word)
+    weight = [math.prod(p[x] for x in w) for w in ways]
+    spans = lambda w: [(i, j) for j in range(1, len(w) + 1) for i in range(max(0, j - 2), j) if w[i:j] in p]
+    got = language_id.expected(word, spans(word), p)
+    for piece in pieces:
+        assert got[piece] == pytest.approx(sum(x * w.count(piece) for x, w in zip(weight, ways)) / sum(weight))
+    long = "▁" + "ab" * 5000
+    got = language_id.expected(long, spans(long), p)
+    assert sum(n * len(x) for x, n in got.items()) == pytest.approx(len(long), rel=1e-6)
+    model = language_id.fit_language(Counter({long: 1}), set(pieces), 2)
+    assert model["ab"] > model["b"] > 0 and "x" not in model
+
+
+def test_predictions_by_brute_force(spark, docs):
+    """Every text's words by the one-by-one forward pass, in the fitted languages."""
+    path = P.path("piece_bpe_32k.model")
+    samples = language_id.training_sample(docs, "doc_id", "text", "lang")
+    langs, table = language_id.fit(samples, language_id.vocabulary(path))
+    longest, scores = max(map(len, table)), {}
+    got = {r["doc_id"]: r for r in language_id.identify(docs, path).collect()}
+    for r in docs.collect():
+        total = np.zeros(len(langs))
+        for w in language_id.words_of(r["text"] or ""):
+            if w not in scores:
+                scores[w] = np.array(language_id.forward(w, table, longest, len(langs)))
+            total += scores[w]
+        odds = np.exp(total - total.max())
+        assert got[r["doc_id"]]["lang_pred"] == langs[int(odds.argmax())]
+        assert got[r["doc_id"]]["score"] == pytest.approx(odds.max() / odds.sum())
+
+
 def test_language_accuracy_and_odd_texts(spark, odd, none):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = language_id.identify(docs, P.path("piece_bpe_32k.model")).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").collect()
