@@ -143,7 +143,8 @@ def _near(whole: DataFrame) -> DataFrame:
     settled = written(sides.alias("a").join(other.alias("b"), F.expr(f"a.bk = b.bk AND a.bk2 = b.bk2 AND {_ENOUGH}")).select("a.k", "a.k2"))
     left = rows.join(if_small(settled), ["k", "k2"], "left_anti")
     open_ = written(left.alias("a").join(rows.alias("b"), F.expr(filters), "left_semi"))
-    against = rows.join(if_small(written(open_.select("word").distinct())), "word", "left_semi")
+    # Whole sets are read only for the rows on either side of such a pair.
+    against = written(rows.alias("b").join(open_.alias("a"), F.expr(filters), "left_semi"))
     a, b = (x.join(sets.drop("n"), ["k", "k2"]) for x in (open_, against))
     more = a.alias("a").join(b.alias("b"), F.expr(f"{filters} AND {_ENOUGH}"), "left_semi").select("k", "k2").distinct()
     return written(settled.unionByName(more))
