@@ -15,6 +15,7 @@ from pyspark.sql import types as T
 MAX_BROADCAST_BYTES = 48 << 20
 
 _local_dir: str | None = None
+_tables: list[str] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,13 +35,27 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def written(df: DataFrame) -> DataFrame:
-    """The same rows, stored as Parquet in the shared folder: cuts the lineage, and survives lost executors."""
+    """The same rows, stored as Parquet in the shared folder: cuts the lineage, and survives lost executors. See discard."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _tables.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def n_written() -> int:
+    return len(_tables)
+
+
+def discard(spark: SparkSession, since: int = 0, keep: int = 0) -> None:
+    """Deletes the tables written after the first `since`, but for the last `keep`. What still reads them fails then, so it is for the caller who has stored the result."""
+    last = len(_tables) - keep
+    for path in _tables[since:last]:
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    del _tables[since:last]
+
+
 def _row_bytes(column: Column, kind: T.DataType) -> Column:
     """Eight bytes a fixed value, and what texts and arrays hold besides."""
     if isinstance(kind, (T.StringType, T.BinaryType)):
