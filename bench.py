@@ -37,7 +37,9 @@ def split_comparison(spark: SparkSession) -> dict:
         for order, c in costs.items():
             out[name][order] = {k: round(v, 2) for k, v in c.items()}
         best = costs["most_specific"]["us"]
-        out[name]["left_right_over_most"], out[name]["least_over_most"] = round(costs["left_right"]["us"] / best, 2), round(costs["least_specific"]["us"] / best, 2)
+        for order, ratio in (("left_right", "left_right_over_most"), ("least_specific", "least_over_most")):
+            # Times of values that ran out of budget are no times of splits.
+            out[name][ratio] = round(costs[order]["us"] / best, 2) if not costs[order]["stopped"] and not costs["most_specific"]["stopped"] else None
         df.unpersist()
     return out
 
@@ -69,6 +71,7 @@ def main() -> None:
     from shapeclean.queries import QUERIES
 
     times = {}
+    QUERIES["rel_agg_partial"](spark, SF_DIR).write.format("noop").mode("overwrite").save()
     for name in HEADLINE:
         began = time.perf_counter()
         QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()

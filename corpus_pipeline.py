@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from shapeclean.llm import decontaminate, line_dedup, packing, quality_rules, simhash_golay
-from shapeclean.llm.common import table, written
+from shapeclean.llm.common import discard, n_written, table, written
 
 
 def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,9 +42,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last stage's rows; what the others wrote on the way is deleted once a stage's result is stored."""
     docs = table(spark, sf_dir, "documents")
-    for name, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-        if name != STAGES[-1][0]:
-            docs = written(docs)
-    return docs
+    first = n_written()
+    for name, stage in STAGES[:-1]:
+        docs = written(stage(spark, docs, sf_dir))
+        discard(spark, first, keep=1)
+    return STAGES[-1][1](spark, docs, sf_dir)

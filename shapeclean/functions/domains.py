@@ -94,16 +94,30 @@ class Domain:
         names = {self.name, before.name}
         return self.name == before.name or kinds == {"word"} or kinds == {"number"} or kinds == {"word", "number"} and "Identifier" in names
 
-    def confidence(self, value: float, mean: float, stddev: float) -> float:
-        """Chebyshev's bound that a value so far from the mean is an anomaly: 1 - 1/z squared, 0 within one deviation."""
+    def update(self, state: "Statistics | None", piece: str) -> "Statistics":
+        """The state with one more accepted piece."""
+        return (state or Statistics()).plus(piece, float(piece) if self.numeric else None)
+
+    def confidence(self, value: float, mean: float, stddev: float, data_size: int | None = None) -> float:
+        """How sure it is that a value so far from the mean is an anomaly; 0 within one deviation.
+
+        Chebyshev's bound 1 - 1/z squared for one value. Of data_size values some lie as far by chance: all of them stay nearer with at
+        least the bound's chance to their number's power.
+        """
         if not stddev:
             return 0.0 if value == mean else 1.0
-        return max(0.0, 1 - (stddev / (value - mean)) ** 2) if value != mean else 0.0
+        single = max(0.0, 1 - (stddev / (value - mean)) ** 2) if value != mean else 0.0
+        return single if data_size is None else single**data_size
+
+
+def compiled_form(pattern: str) -> str:
+    """As Python's expressions write it."""
+    return pattern.replace("\\x{10FFFF}", "\U0010ffff")
 
 
 @lru_cache(maxsize=4096)
 def _compiled(pattern: str) -> re.Pattern:
-    return re.compile(pattern.replace("\\x{10FFFF}", "\U0010ffff"))
+    return re.compile(compiled_form(pattern))
 
 
 # --- cardinality by trials ------------------------------------------------------------------------------------------------
@@ -180,6 +194,26 @@ def _real_date(value: str) -> bool:
 DATE = Domain("Date", "[0-9]{4}/(?:0[1-9]|1[0-2])/(?:0[1-9]|[12][0-9]|3[01])", check=_real_date, rank=4, count=lambda n: 365.0 * 10**4 if n == 10 else 0)
 
 
+#: The built-in domains by name: what a saved program may refer to.
+BUILT_IN = {d.name: d for d in (ANY, WORD, ALL_CAPS, CAP_WORD, INTEGER, DOUBLE, PUNCTUATION, IDENTIFIER, MONEY, SHORT_INT, TIME, EMAIL, PHONE, HEX_TOKEN, URL, LICENSE, CARD, DATE)}
+
+
+def to_entry(domain: Domain) -> dict:
+    """As JSON: a name alone for a built-in domain, else its pattern or members."""
+    if BUILT_IN.get(domain.name) == domain:
+        return {"name": domain.name}
+    if domain.function or domain.check:
+        raise ValueError(f"{domain.name} is a Python function, which can't be kept in a macro")
+    rest = {"kind": domain.kind, "rank": domain.rank, "ignore_case": domain.ignore_case, "numeric": domain.numeric}
+    return {"name": domain.name, "pattern": domain.pattern, "members": sorted(domain.members) if domain.members is not None else None, **rest}
+
+
+def from_entry(entry: dict) -> Domain:
+    if set(entry) == {"name"}:
+        return BUILT_IN[entry["name"]]
+    return Domain(**{**entry, "members": frozenset(entry["members"]) if entry["members"] is not None else None})
+
+
 def integer_up_to(digits: int) -> Domain:
     """An integer of at most so many digits."""
     return replace(INTEGER, name=f"Integer(len<={digits})", pattern=f"[0-9]{{1,{digits}}}{{q}}", rank=8, count=lambda n: 10.0**n if n <= digits else 0)
@@ -220,6 +254,47 @@ def inferred_regex(pieces: list[str]) -> Domain:
     return Domain("InferredRegex", re.escape(start) + body, rank=14, count=lambda n: float(size) ** (n - fixed) if low <= n - fixed <= high else 0)
 
 
+@dataclass(frozen=True)
+class Statistics:
+    """What a domain keeps of its pieces: counts, lengths, a common value, and sums of numbers. States of parts merge in any order."""
+
+    n: int = 0
+    low: str | None = None
+    high: str | None = None
+    shortest: int | None = None
+    longest: int | None = None
+    total: float = 0.0
+    squares: float = 0.0
+
+    def plus(self, piece: str, number: float | None = None) -> "Statistics":
+        x = number or 0.0
+        return self.merge(Statistics(1, piece, piece, len(piece), len(piece), x, x * x))
+
+    def merge(self, other: "Statistics") -> "Statistics":
+        if not self.n or not other.n:
+            return self if self.n else other
+        return Statistics(
+            self.n + other.n, min(self.low, other.low), max(self.high, other.high), min(self.shortest, other.shortest), max(self.longest, other.longest),
+            self.total + other.total, self.squares + other.squares,
+        )
+
+    @property
+    def const(self) -> str | None:
+        return self.low if self.n and self.low == self.high else None
+
+    @property
+    def length(self) -> int | None:
+        return self.shortest if self.n and self.shortest == self.longest else None
+
+    @property
+    def mean(self) -> float | None:
+        return self.total / self.n if self.n else None
+
+    @property
+    def stddev(self) -> float | None:
+        return math.sqrt(max(self.squares - self.total * self.total / self.n, 0.0) / (self.n - 1)) if self.n > 1 else None
+
+
 @dataclass(frozen=True)
 class DomainLibrary:
     domains: tuple[Domain, ...]

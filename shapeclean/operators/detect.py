@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -56,8 +57,10 @@ def sigma_anomalies(df: DataFrame, number: Column, k: float = SIGMAS, by: Sequen
     return far.withColumn("score", chebyshev())
 
 
-def chebyshev(value: str = "value", mean: str = "mean", stddev: str = "stddev") -> Column:
-    return F.expr(f"greatest(0D, 1 - coalesce(try_divide({stddev} * {stddev}, ({value} - {mean}) * ({value} - {mean})), 1))")
+def chebyshev(value: str = "value", mean: str = "mean", stddev: str = "stddev", data_size: int | None = None) -> Column:
+    """How sure it is that a value so far off is an anomaly; of data_size values, that none of them lies so far by chance."""
+    single = F.expr(f"greatest(0D, 1 - coalesce(try_divide({stddev} * {stddev}, ({value} - {mean}) * ({value} - {mean})), 1))")
+    return single if data_size is None else F.pow(single, F.lit(data_size))
 
 
 def membership_anomalies(df: DataFrame, value: Column, allowed: DataFrame | Sequence[str], member: str | None = None) -> DataFrame:
@@ -74,25 +77,46 @@ def duplicate_anomalies(df: DataFrame, keys: Sequence[str], method: str = "exact
     """Groups of rows that agree on the keys, with their number.
 
     'exact' shuffles the keys, after partial counts. 'hash64' counts 64-bit hashes first, so that only 16 bytes a row are shuffled, and
-    then groups the keys of the suspects. 'bloom' tests the rows against 2^bits cells that a first pass found hit twice or more.
+    then groups the keys of the suspects. 'bloom' is that with a Bloom filter of the hashes that occur twice, in place of the join
+    with them: its bits are an aggregate that each task ors into its own, sized from their number, and ships as one value.
     """
     if method == "exact":
         return df.groupBy(*keys).agg(F.count("*").alias("n_rows")).where("n_rows > 1")
     hashed = df.select(*keys, F.xxhash64(*keys).alias("__h"))
+    twice = hashed.groupBy("__h").agg(F.count("*").alias("n")).where("n > 1").select("__h")
     if method == "hash64":
-        twice = hashed.groupBy("__h").agg(F.count("*").alias("n")).where("n > 1").select("__h")
         suspects = hashed.join(twice, "__h", "left_semi")
     elif method == "bloom":
-        cells = F.explode(F.array(F.pmod("__h", F.lit(BLOOM_CELLS)), F.pmod(F.xxhash64("__h"), F.lit(BLOOM_CELLS))))
-        often = hashed.select(F.col("__h"), cells.alias("cell")).groupBy("cell").agg(F.min("__h").alias("low"), F.count("*").alias("n")).where("n > 1").select("cell")
-        probe = hashed.withColumn("c1", F.pmod("__h", F.lit(BLOOM_CELLS))).withColumn("c2", F.pmod(F.xxhash64("__h"), F.lit(BLOOM_CELLS)))
-        suspects = probe.join(often.withColumnRenamed("cell", "c1"), "c1", "left_semi").join(often.withColumnRenamed("cell", "c2"), "c2", "left_semi")
+        suspects = hashed.where(_might_hold(twice, "__h"))
     else:
         raise ValueError(f"no method {method}")
     return suspects.groupBy(*keys).agg(F.count("*").alias("n_rows")).where("n_rows > 1")
 
 
-BLOOM_CELLS = 1 << 20
+#: Cells of a Bloom filter for each of its members, and at most; past that it lets more through, and stays right.
+CELLS_EACH, MAX_CELLS = 16, 1 << 24
+
+
+def _might_hold(members: DataFrame, column: str) -> Column:
+    """Whether a long is among the members, or else, rarely, not: two cells of a bitmap each, told by two parts of the hash."""
+    n = members.count()
+    cells = 1 << max(10, min(int(n * CELLS_EACH).bit_length(), MAX_CELLS.bit_length() - 1))
+    at = lambda name, part: f"shiftrightunsigned({name}, {part}) & {cells - 1}"
+    each = members.select(F.explode(F.expr(f"array({at(column, 0)}, {at(column, 32)})")).alias("cell"))
+    words = each.groupBy(F.expr("shiftrightunsigned(cell, 6)").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(cell & 63 as int)))").alias("bits"))
+    bits = {r["word"]: r["bits"] for r in words.collect()}  # at most MAX_CELLS / 64 rows
+    bitmap = members.sparkSession.sparkContext.broadcast(np.array([bits.get(k, 0) for k in range(cells >> 6)], dtype=np.int64))
+
+    def test(values):
+        h = values.to_numpy().astype(np.int64).view(np.uint64)
+        found = np.ones(len(h), dtype=bool)
+        for part in (0, 32):
+            cell = (h >> np.uint64(part)) & np.uint64(cells - 1)
+            word = bitmap.value[(cell >> np.uint64(6)).astype(np.int64)].view(np.uint64)
+            found &= (word >> (cell & np.uint64(63))) & np.uint64(1) == 1
+        return values.__class__(found)
+
+    return F.pandas_udf(test, "boolean")(F.col(column))
 
 
 def near_unique_confidence(df: DataFrame, column: str, data_size: int, sample_share: float) -> DataFrame:

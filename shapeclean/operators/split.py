@@ -6,16 +6,20 @@ text pinned there, any other by all its lengths. What they do is counted: text s
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.domains import DomainLibrary
+from ..functions.domains import DomainLibrary, from_entry, to_entry
 from .structure import Inferred, Slot, Structure, infer_from_values
+from .transforms import STEPS, Step, literal, quoted
 
-BUDGET, MAX_VALUE = 200_000, 4_000
+BUDGET = 200_000
+#: Characters of a value up to which an expression with several free texts is tried, whose time grows with a power of the length.
+MAX_VALUE = 4_000
 
 
 @dataclass
@@ -52,6 +56,22 @@ class SplitSpec:
         free = [s.domain.kind == "free" and s.const is None for s in slots]
         return all(p.is_native for p in self.pieces) and not any(a and b for a, b in zip(free, free[1:]))
 
+    @property
+    def max_value(self) -> int | None:
+        """Characters up to which the expression is tried: no bound with at most one free text, which is linear."""
+        free = sum(s.domain.kind == "free" and s.const is None for p in self.pieces for s in p.slots)
+        return MAX_VALUE if free > 1 else None
+
+    def to_json(self) -> str:
+        slots = [[{"domain": to_entry(s.domain), "const": s.const, "length": s.length} for s in p.slots] for p in self.pieces]
+        return json.dumps({"pieces": slots, "bits": list(self.bits)}, sort_keys=True)
+
+    @staticmethod
+    def from_json(text: str) -> "SplitSpec":
+        entry = json.loads(text)
+        pieces = tuple(Structure(tuple(Slot(from_entry(s["domain"]), s["const"], s["length"]) for s in p)) for p in entry["pieces"])
+        return SplitSpec(pieces, tuple(entry["bits"]))
+
     def pattern(self, lazy: bool = True) -> str:
         return "^" + "".join("(" + "".join(f"(?:{s.regex(lazy)})" for s in p.slots) + ")" for p in self.pieces) + "$"
 
@@ -89,10 +109,12 @@ def spans(structure: Structure, text: str, at_start: bool, at_end: bool, counter
     const = "".join(s.const for s in slots) if all(s.const is not None for s in slots) else None
     fixed = sum(len(s.const) if s.const is not None else s.length for s in slots) if all(s.const is not None or s.length is not None for s in slots) else None
 
+    accepts = structure.accepts
+
     def fits(a: int, b: int) -> bool:
         counter.tests += 1
         counter.spend()
-        return structure.slots[0].match(text[a:b]) if len(slots) == 1 else bool(structure.parses(text[a:b], 1))
+        return bool(accepts(text[a:b]))
 
     if at_start and at_end:
         if fits(0, n):
@@ -171,13 +193,13 @@ ORDERS = {"left_right": split_left_right, "most_specific": split_most_specific_f
 def split_native(value: Column, spec: SplitSpec) -> tuple[Column, Column]:
     """(pieces, status) by one regular expression, evaluated lazily and greedily: they differ where a split is ambiguous.
 
-    The pieces are the lazy ones: the shortest early free text. Null is 'missing'; over MAX_VALUE characters is 'too long'.
+    The pieces are the lazy ones: the shortest early free text. Null is 'missing'; a value longer than spec.max_value is 'too long'.
     """
     lazy, greedy, n = spec.pattern(), spec.pattern(lazy=False), len(spec.pieces)
     mark = "\x01"
     cut = lambda pattern: F.regexp_replace(value, pattern, mark.join(f"${k}" for k in range(1, n + 1)))
     fits = value.rlike(lazy)
-    short = F.length(value) <= MAX_VALUE
+    short = F.length(value) <= spec.max_value if spec.max_value else F.lit(True)
     state = F.when(value.isNull(), "missing").when(~short, "too long").when(~fits, "none").when(cut(lazy) == cut(greedy), "unique").otherwise("ambiguous")
     return F.when(short & fits, F.split(cut(lazy), mark)), state
 
@@ -207,14 +229,70 @@ def split_searched(value: Column, spec: SplitSpec, order: str = "most_specific",
 
 
 def split_by_example(df: DataFrame, column: str, spec: SplitSpec, names: Sequence[str], keep_status: str | None = None) -> DataFrame:
-    """The column's pieces as new columns at the end: by one regular expression where that can do, else most specific first."""
-    if spec.is_native:
-        parts, state = split_native(F.col(column), spec)
-        made = df.withColumn("__p", parts).withColumn("__s", state)
-    else:
-        made = df.withColumn("__x", split_searched(F.col(column), spec)).withColumn("__p", F.col("__x.pieces")).withColumn("__s", F.col("__x.status")).drop("__x")
-    out = [F.get("__p", k).alias(n) for k, n in enumerate(names)]
-    return made.select(*(c for c in df.columns if c != column), *out, *([F.col("__s").alias(keep_status)] if keep_status else []))
+    """The column's pieces as new columns at the end: by one regular expression where that can do, else most specific first.
+
+    Values that are too long for the expression go to the search, in a branch of their own.
+    """
+    out = [F.get("__p", F.lit(k)).alias(n) for k, n in enumerate(names)]
+    rest = [F.col(quoted(c)) for c in df.columns if c != column]
+
+    def made(rows: DataFrame, parts: Column, state: Column) -> DataFrame:
+        return rows.select(*rest, parts.alias("__p"), state.alias("__s")).select(*rest, *out, *([F.col("__s").alias(keep_status)] if keep_status else []))
+
+    def searched(rows: DataFrame) -> DataFrame:
+        found = split_searched(F.col(quoted(column)), spec)
+        return rows.select(*rest, found.alias("__x")).select(*rest, F.col("__x.pieces").alias("__p"), F.col("__x.status").alias("__s")).select(*rest, *out, *([F.col("__s").alias(keep_status)] if keep_status else []))
+
+    if not spec.is_native:
+        return searched(df)
+    if spec.max_value is None:
+        return made(df, *split_native(F.col(quoted(column)), spec))
+    is_long = F.coalesce(F.length(quoted(column)) > spec.max_value, F.lit(False))
+    return made(df.where(~is_long), *split_native(F.col(quoted(column)), spec)).unionByName(searched(df.where(is_long)))
+
+
+@dataclass(frozen=True)
+class SplitByExample(Step):
+    """A column becomes the pieces that examples showed, at the end; spec is a SplitSpec as JSON. status names a column for how each value was split."""
+
+    column: str
+    names: tuple[str, ...]
+    spec: str
+    status: str | None = None
+
+    @staticmethod
+    def taught(column: str, names: Sequence[str], examples: Sequence[Sequence[str]], library: DomainLibrary, status: str | None = None) -> "SplitByExample":
+        return SplitByExample(column, tuple(names), infer_split(examples, library).to_json(), status)
+
+    @property
+    def reads(self):
+        return frozenset({self.column})
+
+    @property
+    def makes(self):
+        return frozenset(self.names) | ({self.status} - {None})
+
+    def columns(self, before):
+        return [c for c in before if c != self.column] + [*self.names, *([self.status] if self.status else [])]
+
+    def apply(self, df):
+        self._known(df)
+        return split_by_example(df, self.column, SplitSpec.from_json(self.spec), self.names, self.status)
+
+    def sql(self, view, before):
+        spec = SplitSpec.from_json(self.spec)
+        if not spec.is_native or spec.max_value is not None:
+            return None
+        value, n, mark = f"CAST({quoted(self.column)} AS STRING)", len(spec.pieces), "\x01"
+        lazy, greedy = literal(spec.pattern()), literal(spec.pattern(lazy=False))
+        cut = lambda pattern: f"regexp_replace({value}, {pattern}, '{mark.join(f'${k}' for k in range(1, n + 1))}')"
+        pieces = f"if({value} rlike {lazy}, split({cut(lazy)}, '{mark}'), NULL)"
+        state = f"CASE WHEN {value} IS NULL THEN 'missing' WHEN NOT {value} rlike {lazy} THEN 'none' WHEN {cut(lazy)} = {cut(greedy)} THEN 'unique' ELSE 'ambiguous' END"
+        made = [f"get({pieces}, {k}) AS {quoted(x)}" for k, x in enumerate(self.names)] + ([f"{state} AS {quoted(self.status)}"] if self.status else [])
+        return f"SELECT {', '.join([*(quoted(c) for c in before if c != self.column), *made])} FROM {view}"
+
+
+STEPS["SplitByExample"] = SplitByExample
 
 
 def suggest_delimiters(df: DataFrame, column: str) -> DataFrame:

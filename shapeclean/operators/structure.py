@@ -5,14 +5,14 @@ from __future__ import annotations
 import math
 import re
 import statistics
-from collections.abc import Iterable, Sequence
-from dataclasses import dataclass, field
-from functools import lru_cache
+from collections.abc import Callable, Iterable, Sequence
+from dataclasses import dataclass, field, replace
+from functools import cached_property, lru_cache
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.domains import ALPHABET, ANY, Domain, DomainLibrary
+from ..functions.domains import ALPHABET, ANY, Domain, DomainLibrary, compiled_form
 from ..functions.text import to_text
 
 SAMPLE, MAX_STRUCTURES, MAX_SLOTS, MAX_LENGTH = 100, 10_000, 6, 400
@@ -75,6 +75,13 @@ class Structure:
     def __str__(self) -> str:
         return " ".join(map(str, self.slots))
 
+    @cached_property
+    def accepts(self) -> Callable[[str], object]:
+        """A test of whole values, true or not: one compiled expression where that can tell, else a parse."""
+        if self.is_native:
+            return re.compile(compiled_form("".join(s.regex() for s in self.slots))).fullmatch
+        return lambda value: bool(self.parses(value, 1))
+
     def parses(self, value: str, limit: int = 2) -> list[list[str]]:
         """Up to `limit` ways to cut the value into the slots, the shortest first pieces first."""
         found: list[list[str]] = []
@@ -137,7 +144,8 @@ def enumerate_structures(value: str, library: DomainLibrary, prune: bool = True,
     """Names of the domains of every structure that matches the value, less redundant neighbours.
 
     Free text stands for a whole value ('alone'), or for at most one slot of a structure of at most `max_slots` ('one'). The suffixes'
-    structures are kept by start and domain before it, so equal suffixes are enumerated once.
+    structures are kept by start and domain before it, so equal suffixes are enumerated once. A value of over MAX_LENGTH characters
+    gives free text alone: its structures are those that shorter values of the sample give.
     """
     n = len(value)
     if not n:
@@ -313,11 +321,45 @@ def infer_all(df: DataFrame, columns: Sequence[str], library: DomainLibrary, key
 
 
 def infer_from_shapes(df: DataFrame, column: str, library: DomainLibrary, max_shapes: int = 1000, **options) -> Inferred:
-    """From an example of each of the most frequent shapes, weighted by how many rows have it: covers all rows by one small shuffle."""
+    """From an example of each shape, weighted by how many rows have it; see infer_from_profile."""
     from ..functions.text import shape_profile
 
-    rows = shape_profile(df, column).orderBy(F.desc("n"), "shape").limit(max_shapes).collect()
-    return infer_from_values([r["example"] for r in rows], library, counts=[r["n"] for r in rows], **options)
+    return infer_from_profile(shape_profile(df, column), library, max_shapes, **options)
+
+
+def infer_from_profile(profile: DataFrame, library: DomainLibrary, max_shapes: int = 1000, keep: int = 3, **options) -> Inferred:
+    """From (shape, n, example). Candidates come from the most frequent max_shapes shapes, and are weighed on these.
+
+    Where there are more shapes, recall, total bits and n of the choice and the runners-up are then told by all of them, each by its
+    example, in one pass, and the best of these is taken: rows of rare shapes count as much as others.
+    """
+    rows = profile.orderBy(F.desc("n"), "shape").limit(max_shapes + 1).collect()
+    first = infer_from_values([r["example"] for r in rows[:max_shapes]], library, counts=[r["n"] for r in rows[:max_shapes]], keep=max(keep, 10), **options)
+    if len(rows) <= max_shapes:
+        return replace(first, ranking=first.ranking[:keep])
+    ranked = [(s, weighed(s, profile, len(library))) for s, _ in first.ranking]
+    ranked.sort(key=lambda x: (round(x[1].total, 9), x[0].rank, x[0].names))
+    least = options.get("min_recall", 0.0)
+    ranked = [x for x in ranked if x[1].recall >= least - 1e-12] or ranked[:1]
+    best, score = ranked[0]
+    return Inferred(parameterize(best, [r["example"] for r in rows[:max_shapes]]), score, first.n_enumerated, tuple(ranked[:keep]))
+
+
+def weighed(structure: Structure, profile: DataFrame, library_size: int) -> DescriptionLength:
+    """The direct form over all shapes of a profile, in Arrow batches and one aggregate."""
+    def run(values):
+        return values.map(lambda v: None if (p := structure.cheapest(v)) is None else p[0])
+
+    bits = F.pandas_udf(run, "double")("example")
+    rows = profile.where("example <> ''").select("n", F.length("example").alias("len"), bits.alias("bits"))
+    r = rows.agg(F.sum("n").alias("n"), F.sum(F.expr("n * len")).alias("chars"), F.max("len").alias("longest"), F.sum(F.expr("if(bits is null, 0, n)")).alias("hits"), F.sum(F.expr("n * coalesce(bits, 0)")).alias("bits")).first()
+    n, a = r["n"] or 0, math.log2(ALPHABET)
+    if not n:
+        return DescriptionLength(0.0, 0.0, 0.0, 0.0, 0.0, 0.0, 0)
+    recall, open_slots = r["hits"] / n, sum(s.const is None and s.length is None for s in structure.slots)
+    theory, miss = len(structure.slots) * math.log2(library_size), (1 - r["hits"] / n) * r["chars"] / n * a
+    lengths, precision = recall * open_slots * math.log2(r["longest"]), r["bits"] / n
+    return DescriptionLength(theory + miss + lengths + precision, theory, miss, lengths, precision, recall, n)
 
 
 # --- lowering -------------------------------------------------------------------------------------------------------------

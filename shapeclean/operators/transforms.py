@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable, Sequence
-from dataclasses import asdict, dataclass, field
+from dataclasses import asdict, dataclass, field, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+#: Columns that an unfold makes without being told their names.
+MAX_COLUMNS = 10_000
 #: Where a plan holds the name of the table, for Format.demote.
 TABLE = "{table}"
 
@@ -23,8 +26,29 @@ class Step:
 
     @property
     def reads(self) -> frozenset[str]:
+        """Columns that have to be there."""
         return frozenset()
 
+    @property
+    def expressions(self) -> tuple[str, ...]:
+        """The SQL expressions that it holds."""
+        return ()
+
+    @property
+    def mentions(self) -> frozenset[str]:
+        """All names, in lower case, that could be columns that it reads: no column outside of these is read."""
+        return frozenset(c.lower() for c in self.reads).union(*map(names_in, self.expressions))
+
+    @property
+    def makes(self) -> frozenset[str]:
+        """Columns that weren't there before, or not with these values."""
+        return frozenset()
+
+    @property
+    def keeps_rows(self) -> bool:
+        """Whether each row gives at least one row, so that n rows of the result need no more than n of the input."""
+        return self.is_row_local
+
     def columns(self, before: Sequence[str]) -> list[str]:
         raise NotImplementedError
 
@@ -43,6 +67,14 @@ class Step:
             raise ValueError(f"{type(self).__name__} needs {sorted(missing)}; there are {df.columns}")
 
 
+_TEXT, _NAME = re.compile(r"[rR]'[^']*'|[rR]\"[^\"]*\"|'(?:[^'\\]|\\.)*'|\"(?:[^\"\\]|\\.)*\"", re.S), re.compile(r"`((?:[^`]|``)+)`|([^\W\d]\w*)")
+
+
+def names_in(expression: str) -> frozenset[str]:
+    """Every name in an SQL expression outside its texts, in lower case: columns, and functions and keywords besides."""
+    return frozenset((a.replace("``", "`") or b).lower() for a, b in _NAME.findall(_TEXT.sub(" ", expression)))
+
+
 def quoted(name: str) -> str:
     return "`" + name.replace("`", "``") + "`"
 
@@ -91,6 +123,14 @@ class Format(Step):
     def reads(self) -> frozenset[str]:
         return frozenset({self.column})
 
+    @property
+    def expressions(self):
+        return (self.expression,)
+
+    @property
+    def makes(self):
+        return frozenset({self.to or self.column})
+
     def columns(self, before):
         return list(before) if self.to is None or self.to in before else [*before, self.to]
 
@@ -116,6 +156,10 @@ class FormatUdf(Step):
     def reads(self):
         return frozenset({self.column})
 
+    @property
+    def makes(self):
+        return frozenset({self.column})
+
     def columns(self, before):
         return list(before)
 
@@ -135,6 +179,14 @@ class Add(Step):
     value: object = None
     is_expression: bool = False
 
+    @property
+    def expressions(self):
+        return (str(self.value),) if self.is_expression else ()
+
+    @property
+    def makes(self):
+        return frozenset({self.name})
+
     def columns(self, before):
         return [*before, self.name]
 
@@ -174,6 +226,10 @@ class Copy(Step):
     def reads(self):
         return frozenset({self.column})
 
+    @property
+    def makes(self):
+        return frozenset({self.name})
+
     def columns(self, before):
         return [*before, self.name]
 
@@ -199,6 +255,10 @@ class Merge(Step):
     def reads(self):
         return frozenset({self.left, self.right})
 
+    @property
+    def makes(self):
+        return frozenset({self.name})
+
     def columns(self, before):
         return [c for c in before if c not in (self.left, self.right)] + [self.name]
 
@@ -247,6 +307,10 @@ class Split(Step):
     def reads(self):
         return frozenset({self.column})
 
+    @property
+    def makes(self):
+        return frozenset(self.names)
+
     def columns(self, before):
         return [c for c in before if c != self.column] + list(self.names)
 
@@ -288,6 +352,14 @@ class Divide(Step):
     def reads(self):
         return frozenset({self.column})
 
+    @property
+    def expressions(self):
+        return (self.predicate,)
+
+    @property
+    def makes(self):
+        return frozenset(self.names)
+
     def columns(self, before):
         return [c for c in before if c != self.column] + list(self.names)
 
@@ -315,6 +387,10 @@ class Fold(Step):
     def reads(self):
         return frozenset(self.folded)
 
+    @property
+    def makes(self):
+        return frozenset({self.name} | ({self.names_to} - {None}))
+
     def columns(self, before):
         return [c for c in before if c not in self.folded] + [self.names_to] * (self.names_to is not None) + [self.name]
 
@@ -342,6 +418,7 @@ class Unfold(Step):
 
     names: the columns to make, or None to look (one distinct job). duplicates: 'first' takes the smallest of several values, 'error'
     raises, 'collect' keeps them all as an array. rolled_up makes one map column instead, for which the names need not be known.
+    Looking for names is refused past MAX_COLUMNS of them; `seen` makes the columns of the values met so far.
     """
 
     name_column: str
@@ -358,6 +435,10 @@ class Unfold(Step):
     def reads(self):
         return frozenset({self.name_column, self.value_column})
 
+    @property
+    def makes(self):
+        return frozenset({self.rolled_up} if self.rolled_up else self.names or ())
+
     def columns(self, before):
         rest = [c for c in before if c not in self.reads]
         if self.rolled_up:
@@ -378,10 +459,18 @@ class Unfold(Step):
             return entries.select(*(F.col(quoted(c)) for c in rest), last.alias(self.rolled_up))
         if self.duplicates == "error" and df.groupBy(*rest, self.name_column).count().where("count > 1").limit(1).count():
             raise ValueError("several values for a cell")
-        found = self.names or tuple(str(r[0]) for r in df.select(self.name_column).where(name.isNotNull()).distinct().orderBy(self.name_column).collect())
+        found = self.names or self.seen(df).names
         made = F.sort_array(F.collect_list(value)) if self.duplicates == "collect" else F.min(value)
         return groups.pivot(self.name_column, list(found)).agg(made)
 
+    def seen(self, part: DataFrame) -> "Unfold":
+        """With the columns of the names in some of the rows, in order, behind those that it has already: as more rows are read, columns are only added."""
+        found = part.select(F.col(quoted(self.name_column)).cast("string").alias("n")).where("n is not null").distinct().orderBy("n").limit(MAX_COLUMNS + 1).collect()
+        names = tuple(dict.fromkeys((*(self.names or ()), *(r["n"] for r in found))))
+        if len(names) > MAX_COLUMNS:
+            raise ValueError(f"over {MAX_COLUMNS} columns; roll them up")
+        return replace(self, names=names)
+
     def sql(self, view, before):
         if self.rolled_up or self.names is None or self.duplicates == "collect":
             return None
@@ -401,6 +490,10 @@ class Unroll(Step):
     def reads(self):
         return frozenset({self.column})
 
+    @property
+    def makes(self):
+        return frozenset(self.names)
+
     def columns(self, before):
         return [c for c in before if c != self.column] + list(self.names)
 
@@ -423,6 +516,14 @@ class Select(Step):
     def reads(self):
         return frozenset(self.uses)
 
+    @property
+    def expressions(self):
+        return (self.predicate,)
+
+    @property
+    def keeps_rows(self):
+        return False
+
     def columns(self, before):
         return list(before)
 

@@ -9,8 +9,12 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.domains import DomainLibrary
+from ..functions.text import to_text
 from ..operators.detect import Check, audit
-from ..operators.transforms import Add, Copy, Drop, Fold, Format, Merge, Select, Split, Step, from_json
+from ..operators import split  # noqa: F401  it adds a step
+from ..operators.structure import SAMPLE, Inferred, infer_all, matches
+from ..operators.transforms import Add, Copy, Drop, Fold, Format, Select, Step, from_json
 
 
 @dataclass(frozen=True)
@@ -32,23 +36,16 @@ class Pipeline:
         return Pipeline(self.steps[:n])
 
     def undo(self, which: int = -1) -> "Pipeline":
-        """Without one step, not only the last; refused if a later step needs a column that only it made."""
+        """Without one step, not only the last; refused if a later step may read a column that only it made."""
         at = which % len(self.steps)
         rest = self.steps[:at] + self.steps[at + 1 :]
-        gone, made = self.steps[at], set()
-        try:
-            made = set(gone.columns(sorted(gone.reads))) - gone.reads
-        except ValueError:
-            pass
-        kept: set[str] = set()
+        gone = self.steps[at]
+        made = {c.lower() for c in gone.makes - gone.reads}
         for step in rest[at:]:
-            lost = (step.reads & made) - kept
+            lost = step.mentions & made
             if lost:
                 raise ValueError(f"{type(step).__name__} needs {sorted(lost)}, made by the step to undo")
-            try:
-                kept |= set(step.columns(sorted(step.reads))) - step.reads
-            except ValueError:
-                pass
+            made -= {c.lower() for c in step.makes}
         return Pipeline(rest, (*self.undone, (at, gone)))
 
     def redo(self) -> "Pipeline":
@@ -67,19 +64,22 @@ class Pipeline:
         return Pipeline(tuple(map(from_json, json.loads(text))))
 
     def to_sql(self, view: str, columns: Sequence[str]) -> str:
-        """One query with a common table expression a step."""
-        parts, before, source = [], list(columns), view
+        """One query with a common table expression a step. With a view like '{name}', for spark.sql(..., name=df), other braces are doubled."""
+        parts, before, source = [], list(columns), "\0"
         for k, step in enumerate(self.steps):
             text = step.sql(source, before)
             if text is None:
                 raise ValueError(f"{type(step).__name__} has no SQL")
             parts.append(f"step_{k} AS ({text})")
             before, source = step.columns(before), f"step_{k}"
-        return f"WITH {', '.join(parts)} SELECT * FROM {source}" if parts else f"SELECT * FROM {view}"
+        text = f"WITH {', '.join(parts)} SELECT * FROM {source}" if parts else "SELECT * FROM \0"
+        if view.startswith("{") and view.endswith("}"):
+            text = text.replace("{", "{{").replace("}", "}}")
+        return text.replace("\0", view)
 
     def to_script(self, name: str = "transform") -> str:
         """A Python module with a function from DataFrame to DataFrame."""
-        lines = ["from shapeclean.operators.transforms import *", "", "", f"def {name}(df):"]
+        lines = ["from shapeclean.operators.split import SplitByExample", "from shapeclean.operators.transforms import *", "", "", f"def {name}(df):"]
         for s in self.steps:
             entry = s.to_json()
             args = ", ".join(f"{k}={tuple(v) if isinstance(v, list) else v!r}" for k, v in entry.items() if k != "step")
@@ -92,8 +92,20 @@ class Pipeline:
     # --- views and checks ---
 
     def preview(self, df: DataFrame, n: int = 20) -> DataFrame:
-        """The display path: the steps on a few rows."""
-        return self.apply(df.limit(n) if all(s.is_row_local for s in self.steps) else df).limit(n)
+        """The display path: the steps after the last one that may drop rows are applied to n rows only."""
+        k = max((k + 1 for k, s in enumerate(self.steps) if not s.keeps_rows), default=0)
+        return Pipeline(self.steps[k:]).apply(self.prefix(k).apply(df).limit(n)).limit(n)
+
+    def reinfer(self, df: DataFrame, key: str, library: DomainLibrary, columns: Sequence[str] | None = None, sample: int = SAMPLE, **options) -> dict[str, Inferred]:
+        """Structures of columns of the latest view, by default those that the last step made, from a sample of its rows."""
+        seen = self.apply(df)
+        wanted = columns if columns is not None else [c for c in seen.columns if self.steps and c in self.steps[-1].makes]
+        return infer_all(seen, list(wanted), library, key, sample, **options) if wanted else {}
+
+    def audit_inferred(self, df: DataFrame, key: str, library: DomainLibrary, columns: Sequence[str] | None = None, sample: int = SAMPLE, **options) -> DataFrame:
+        """Infers, parses and detects on the latest view: a row per value that its column's structure doesn't parse."""
+        found = self.reinfer(df, key, library, columns, sample, **options)
+        return self.audit(df, key, lambda seen: [Check("structure", c, ~matches(to_text(seen, c), x.structure)) for c, x in found.items()])
 
     def audit(self, df: DataFrame, key: str, checks: Callable[[DataFrame], Sequence[Check]], sample: float | None = None) -> DataFrame:
         """The detection path: the checks on the latest view, all of it or a share of its rows by key."""
@@ -123,7 +135,7 @@ class Pipeline:
         steps, changed = list(self.steps), True
         while changed:
             changed = False
-            for rule in (_drop_unused, _copy_then_drop, _fuse_selects, _select_first, _cancel_merge_split):
+            for rule in (_drop_unused, _copy_then_drop, _fuse_selects, _select_first):
                 found = rule(steps)
                 if found is not None:
                     steps, changed = found, True
@@ -140,16 +152,11 @@ def _drop_unused(steps: list[Step]) -> list[Step] | None:
             later = steps[j]
             if isinstance(later, Drop) and later.column == made:
                 return steps[:i] + steps[i + 1 :] if isinstance(step, Format) else steps[:i] + steps[i + 1 : j] + steps[j + 1 :]
-            if made in later.reads or not later.is_row_local or isinstance(later, (Format, Add, Select)) and not _surely_without(later, made):
+            if made.lower() in later.mentions or made in later.makes or not later.is_row_local:
                 break
     return None
 
 
-def _surely_without(step: Step, column: str) -> bool:
-    text = step.expression if isinstance(step, Format) else step.predicate if isinstance(step, Select) else str(step.value) if isinstance(step, Add) and step.is_expression else ""
-    return column not in text
-
-
 def _copy_then_drop(steps: list[Step]) -> list[Step] | None:
     """A copy of a copy of which the first is dropped at once is a copy of the original."""
     for i in range(len(steps) - 2):
@@ -172,32 +179,21 @@ def _select_first(steps: list[Step]) -> list[Step] | None:
     """A selection moves before a fold or a format of columns that it doesn't read."""
     for i in range(len(steps) - 1):
         a, b = steps[i], steps[i + 1]
-        if isinstance(b, Select) and b.uses:
-            makes = {a.to or a.column} if isinstance(a, Format) else {a.name, a.names_to} if isinstance(a, Fold) else None
-            if makes is not None and not makes & set(b.uses) and not (isinstance(a, Fold) and set(a.folded) & set(b.uses)):
+        if isinstance(b, Select) and isinstance(a, (Format, Fold)):
+            touched = {c.lower() for c in a.makes | (frozenset(a.folded) if isinstance(a, Fold) else frozenset())}
+            if not touched & b.mentions:
                 return steps[:i] + [b, a] + steps[i + 2 :]
     return None
 
 
-def _cancel_merge_split(steps: list[Step]) -> list[Step] | None:
-    """A merge whose left side is a single piece of a split at the same one-character glue, split again: the split's pieces stand for it."""
-    for i in range(len(steps) - 2):
-        a, m, b = steps[i : i + 3]
-        if isinstance(a, Split) and a.how == "delims" and len(a.by) == 1 and isinstance(m, Merge) and m.glue == a.by[0] and m.on_null == "null" and (m.left, m.right) == a.names:
-            if isinstance(b, Split) and b.column == m.name and (b.how, b.by) == (a.how, a.by):
-                # Where the split found no delimiter the merge gives null, and so do both pieces.
-                return None
-    return None
-
-
 class SnapshotHistory:
     """The other way to undo: each step's result is written, and undo goes back to the file before it."""
 
     def __init__(self, df: DataFrame, folder: str):
         self.folder, self.paths = folder, []
-        self._keep(df)
+        self.keep(df)
 
-    def _keep(self, df: DataFrame) -> None:
+    def keep(self, df: DataFrame) -> None:
         path = f"{self.folder}/version-{len(self.paths)}"
         df.write.mode("overwrite").parquet(path)
         self.paths.append(path)
@@ -207,30 +203,34 @@ class SnapshotHistory:
         return self.spark.read.parquet(self.paths[-1])
 
     def then(self, step: Step) -> None:
-        self._keep(step.apply(self.latest()))
+        self.keep(step.apply(self.latest()))
 
     def undo(self) -> None:
         self.paths.pop()
 
 
-def loop(df: DataFrame, key: str, repairs: Sequence[tuple[str, Sequence[Step]]], checks: Callable[[DataFrame], Sequence[Check]], integrated: bool = True) -> tuple[Pipeline, int]:
-    """Audits and repairs until a pass is clean: (the steps, the passes over the data).
+def loop(df: DataFrame, key: str, repairs: Sequence[tuple[str, Sequence[Step]]], checks: Callable[[DataFrame], Sequence[Check]], folder: str | None = None) -> tuple[Pipeline, list[str]]:
+    """Audits and repairs until an audit finds nothing to repair: (the steps, the passes over the data in order, 'audit' or 'transform').
 
-    repairs: steps by the kind of anomaly that they remove. Integrated, every pass sees the latest view and takes the repairs of
-    all kinds that it shows, then looks again at once; decoupled, a pass audits and a further pass applies.
+    repairs: steps by the kind of anomaly that they remove. Integrated, every audit sees the latest view, whose steps are in its plan.
+    With a folder the two tools are apart: an audit reads the file that the last transform wrote, and each round of repairs is a
+    transform that reads that file and writes the next.
     """
-    done, passes, used = Pipeline(), 0, set()
+    done, passes, used = Pipeline(), [], set()
+    history = SnapshotHistory(df, folder) if folder else None
     while True:
-        passes += 1
-        kinds = {r["kind"] for r in done.audit(df, key, checks).select("kind").distinct().collect()}
+        passes.append("audit")
+        seen = Pipeline().audit(history.latest(), key, checks) if history else done.audit(df, key, checks)
+        kinds = {r["kind"] for r in seen.select("kind").distinct().collect()}
         todo = [(k, steps) for k, steps in repairs if k in kinds and k not in used]
         if not todo:
             return done, passes
-        for kind, steps in todo:
-            used.add(kind)
-            done = done.then(*steps)
-        if not integrated:
-            passes += 1
+        steps = tuple(s for _, found in todo for s in found)
+        used.update(k for k, _ in todo)
+        done = done.then(*steps)
+        if history:
+            passes.append("transform")
+            history.keep(Pipeline(steps).apply(history.latest()))
 
 
 __all__ = ["Pipeline", "SnapshotHistory", "loop", "replace"]

@@ -18,6 +18,7 @@ class SortedView:
     column: str
     key: str
     bounds: tuple
+    exact: bool = False
 
     @staticmethod
     def of(df: DataFrame, column: str, key: str, buckets: int = 64, exact: bool = False) -> "SortedView":
@@ -25,7 +26,18 @@ class SortedView:
         shares = [k / buckets for k in range(1, buckets)]
         kind = "percentile" if exact else "percentile_approx"
         found = df.agg(F.expr(f"{kind}(`{column}`, array({', '.join(f'{s}D' for s in shares)}))")).first()[0] or []
-        return SortedView(df, column, key, tuple(sorted(set(found))))
+        return SortedView(df, column, key, tuple(sorted(set(found))), exact)
+
+    def refined(self, most: float = 2.0) -> "SortedView":
+        """With buckets of over `most` times the mean cut again by a sketch of their own rows: a histogram that follows the data, as rows are added."""
+        counts = {r["bucket"]: r["n_rows"] for r in self.histogram().select("bucket", "n_rows").collect()}  # a row a bucket
+        mean, bounds = sum(counts.values()) / max(len(self.bounds) + 1, 1), set(self.bounds)
+        for bucket, n in counts.items():
+            if n > most * mean:
+                parts = -(-n // max(int(mean), 1))
+                inside = self.tagged().where(F.col("bucket") == bucket).drop("bucket")
+                bounds |= set(SortedView.of(inside, self.column, self.key, int(parts), self.exact).bounds)
+        return SortedView(self.df, self.column, self.key, tuple(sorted(bounds)), self.exact)
 
     def bucket(self) -> Column:
         """Number of bounds below the value."""
@@ -52,7 +64,7 @@ class SortedView:
         return chosen.orderBy(self.column, self.key)
 
     def resort(self, column: str) -> "SortedView":
-        return SortedView.of(self.df, column, self.key, len(self.bounds) + 1)
+        return SortedView.of(self.df, column, self.key, len(self.bounds) + 1, self.exact)
 
     def first_screen(self, rows: int = 20) -> DataFrame:
         """Rows as soon as some are read, in no order."""

@@ -17,6 +17,8 @@ from .base import query
 from .structures import DATE_PARTS, PRIORITY, TIME3
 from .transforms import ROUTE_STEPS
 
+#: Names that are written into an expression.
+MAX_NAMES = 10_000
 CODES = ("AFR", "AME", "ASI", "EUR", "MID")
 IP = S.Structure((S.Slot(D.DOUBLE), S.Slot(D.PUNCTUATION, const="."), S.Slot(D.DOUBLE)))
 CODE = S.Structure((S.Slot(D.ALL_CAPS, length=3),))
@@ -108,6 +110,17 @@ def anomalies_member_region(spark, sf_dir):
     return detect.membership_anomalies(travel, F.regexp_extract("sentence", ", ([A-Z]{3}) to", 1), codes)
 
 
+@query("""WITH w AS (SELECT unnest(string_split(p_name, ' ')) AS w FROM part), first AS (SELECT min(w) AS w FROM w)
+    SELECT p_partkey, full_name FROM names_like, first WHERE list_contains(regexp_split_to_array(full_name, ',? '), w)""", "names_like")
+def anomalies_person_names(spark, sf_dir):
+    """A list of names that lacks one: the names with it don't parse, in either order of first and last."""
+    words = table(spark, sf_dir, "part").select(F.explode(F.split("p_name", " ")).alias("w"))
+    known = [r["w"] for r in words.distinct().orderBy("w").limit(MAX_NAMES + 1).collect()][1:]  # a dictionary of the data set
+    name = D.members("PersonName", known)
+    full = S.Structure.of(name, D.PUNCTUATION, name)
+    return detect.structural_anomalies(fixture(spark, sf_dir, "names_like"), "full_name", full).select("p_partkey", "full_name")
+
+
 @query("SELECT flight_id, dept_sch FROM flights_like WHERE flight_id % 307 = 11", "flights_like")
 def anomalies_time_validity(spark, sf_dir):
     return detect.structural_anomalies(fixture(spark, sf_dir, "flights_like"), "dept_sch", CLOCK).select("flight_id", "dept_sch")
@@ -140,6 +153,28 @@ def confidence_value(spark, sf_dir):
     return events.crossJoin(F.broadcast(stats)).select("event_id", F.round(detect.chebyshev(), 6).alias("score"))
 
 
+_LOW = "CASE WHEN value = m THEN 0 ELSE greatest(0, 1 - (s * s) / ((value - m) * (value - m))) END"
+
+
+@query(f"""WITH t AS (SELECT event_id, {_LOW} AS single FROM events, (SELECT avg(value) AS m, stddev_samp(value) AS s FROM events))
+    SELECT event_id, round(single, 6) AS alone, round(pow(single, 20), 6) AS of_twenty FROM t WHERE single > 0.75""")
+def confidence_given_size(spark, sf_dir):
+    """How sure it is that a far value is an anomaly, alone and as one of twenty values: less so, as some of twenty lie far by chance."""
+    events = table(spark, sf_dir, "events")
+    stats = events.agg(F.avg("value").alias("mean"), F.stddev_samp("value").alias("stddev"))
+    each = events.crossJoin(F.broadcast(stats)).select("event_id", detect.chebyshev().alias("c"), detect.chebyshev(data_size=20).alias("d"))
+    return each.where("c > 0.75").select("event_id", F.round("c", 6).alias("alone"), F.round("d", 6).alias("of_twenty"))
+
+
+@query("""WITH s AS (SELECT event_type, count(*) AS n_rows FROM events WHERE event_id % 10 = 0 GROUP BY event_type HAVING count(*) > 1)
+    SELECT event_type, n_rows, round(1 - pow(0.9, least(CAST(n_rows AS double) * (n_rows - 1) / 2, (SELECT count(*) FROM events))), 9) AS confidence FROM s""")
+def near_unique_types(spark, sf_dir):
+    """How sure a tenth of the rows makes it that a column isn't a key of all rows."""
+    events = table(spark, sf_dir, "events")
+    found = detect.near_unique_confidence(events.where("event_id % 10 = 0"), "event_type", events.count(), 0.1)
+    return found.withColumn("confidence", F.round("confidence", 9))
+
+
 @query("SELECT count(value) AS n, round(avg(value), 6) AS mean, round(stddev_samp(value), 6) AS stddev FROM events")
 def incremental_moments(spark, sf_dir):
     """The state of all events, merged from states of parts."""
@@ -182,7 +217,6 @@ SHEET_STEPS = (*ROUTE_STEPS, Split.delims("flight_date", ["/", "/"], ["year", "m
 
 
 @query("""SELECT flight_id AS row_key, 'source' AS "column", 'structure' AS kind, 0 AS first_step, 0 AS last_step FROM flights_like WHERE NOT regexp_matches(source, '^[A-Z]{3}$')
-    UNION ALL SELECT flight_id, 'to_code', 'structure', 1, 1 FROM flights_like WHERE flight_id % 53 <> 0 AND false
     UNION ALL SELECT flight_id, 'dept_sch', 'time', 0, 4 FROM flights_like WHERE flight_id % 307 = 11
     UNION ALL SELECT flight_id, 'year', 'digits', 4, 4 FROM flights_like WHERE flight_id % 401 = 7""", "flights_like")
 def lineage_flights(spark, sf_dir):
@@ -204,15 +238,39 @@ def detection_quality(spark, sf_dir):
     return detect.quality_of_detection(found, truth)
 
 
-@query("SELECT * FROM (VALUES ('integrated', 3), ('decoupled', 5)) t(way, passes)")
+@query("""WITH found AS (SELECT (EXISTS (SELECT 1 FROM flights_like WHERE NOT regexp_matches(source, '^[A-Z]{3}$')))::int + (EXISTS (SELECT 1 FROM flights_like WHERE length(split_part(flight_date, '/', 1)) <> 4))::int AS rounds)
+    SELECT 'integrated' AS way, rounds + 1 AS n_audits, 0 AS n_transforms FROM found UNION ALL SELECT 'decoupled', rounds + 1, rounds FROM found""", "flights_like")
 def decoupled_vs_integrated_passes(spark, sf_dir):
-    """Passes over the data until an audit finds nothing more to repair: the year's error appears only after the route is repaired and the date split."""
+    """Passes over the data until an audit finds nothing more to repair: the year's error appears only after the route is repaired and the date split.
+
+    Decoupled, each round writes a file, and the audits read those files.
+    """
+    import tempfile
+    import uuid
+
     flights = fixture(spark, sf_dir, "flights_like")
     repairs = [("structure", SHEET_STEPS), ("digits", (Format.expr("year", "substring(year, 1, 4)"),))]
-    return spark.createDataFrame([(way, loop(flights, "flight_id", repairs, flight_checks, way == "integrated")[1]) for way in ("integrated", "decoupled")], "way string, passes int")
+    folder = f"{(spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='shapeclean-loop-')).rstrip('/')}/loop-{uuid.uuid4().hex}"
+    rows = []
+    for way, at in (("integrated", None), ("decoupled", folder)):
+        _, passes = loop(flights, "flight_id", repairs, flight_checks, at)
+        rows.append((way, passes.count("audit"), passes.count("transform")))
+    return spark.createDataFrame(rows, "way string, n_audits int, n_transforms int")
+
+
+_YEARS = "SELECT flight_id, split_part(flight_date, '/', 1) AS year FROM flights_like"
+
+
+@query(f"""WITH y AS ({_YEARS}), s AS (SELECT year FROM y ORDER BY md5(CAST(flight_id AS varchar)), CAST(flight_id AS varchar) LIMIT 100),
+    c AS (SELECT min(length(year)) AS a, max(length(year)) AS b FROM s)
+    SELECT flight_id AS row_key, 'year' AS "column", 'structure' AS kind, year AS value FROM y, c WHERE NOT regexp_matches(year, '^-?[0-9]+$') OR a = b AND length(year) <> a""", "flights_like")
+def audit_reinferred(spark, sf_dir):
+    """Nested errors without a check written by hand: the split makes new columns, their structures are inferred, and what they don't parse is listed."""
+    return Pipeline(SHEET_STEPS).audit_inferred(fixture(spark, sf_dir, "flights_like"), "flight_id", D.DomainLibrary.default())
 
 
-@query("SELECT * FROM (VALUES ('classes', CAST(0 AS bigint)), ('domains', CAST(0 AS bigint))) t(library, n) WHERE false UNION ALL SELECT 'classes', CAST(0 AS bigint) UNION ALL SELECT 'domains', count(*) FROM travel_like WHERE o_orderkey % 53 = 0", "travel_like")
+@query("""SELECT 'classes' AS library, count(*) FILTER (NOT regexp_matches(code, '^[A-Za-z]+$')) AS n FROM (SELECT regexp_extract(sentence, ', ([A-Z]{3}) to', 1) AS code FROM travel_like)
+    UNION ALL SELECT 'domains', count(*) FROM travel_like WHERE o_orderkey % 53 = 0""", "travel_like")
 def classes_versus_domains(spark, sf_dir):
     """False codes that a structure of character classes finds, and that one with a code set finds."""
     travel = fixture(spark, sf_dir, "travel_like").select("o_orderkey", F.regexp_extract("sentence", ", ([A-Z]{3}) to", 1).alias("code"))
@@ -222,7 +280,7 @@ def classes_versus_domains(spark, sf_dir):
     return parts[0].unionByName(parts[1])
 
 
-@query("SELECT CAST(0 AS bigint) AS n_beyond FROM (SELECT 1)")
+@query("SELECT count(*) AS n_beyond FROM customer, (SELECT avg(c_acctbal) AS m, stddev_samp(c_acctbal) AS s FROM customer) WHERE abs(c_acctbal - m) > 2 * s")
 def acctbal_outliers(spark, sf_dir):
     return detect.sigma_anomalies(table(spark, sf_dir, "customer"), F.col("c_acctbal")).agg(F.count("*").alias("n_beyond"))
 

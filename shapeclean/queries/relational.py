@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -81,12 +82,12 @@ _simple("rel_fn_json", "SELECT event_id, CAST(json_extract(props, '$.k') AS bigi
 # --- user-defined aggregates and tables ---
 
 
-@query("SELECT p_brand, round(stddev_samp(p_retailprice) / avg(p_retailprice), 6) AS variation FROM part GROUP BY p_brand")
+@query("SELECT p_brand, round(CASE WHEN avg(p_retailprice) <> 0 THEN stddev_samp(p_retailprice) / avg(p_retailprice) END, 6) AS variation FROM part GROUP BY p_brand")
 def udaf_custom_stats(spark, sf_dir):
-    def variation(x):
-        return float(x.std() / x.mean())
+    def variation(x: pd.Series) -> float:
+        return float(x.std() / x.mean()) if x.mean() else None
 
-    return table(spark, sf_dir, "part").groupBy("p_brand").agg(F.round(F.pandas_udf(variation, "double", F.PandasUDFType.GROUPED_AGG)("p_retailprice"), 6).alias("variation"))
+    return table(spark, sf_dir, "part").groupBy("p_brand").agg(F.round(F.pandas_udf(variation, "double")("p_retailprice"), 6).alias("variation"))
 
 
 @query("SELECT CAST(9 AS bigint) AS n FROM (SELECT 1)")
@@ -147,9 +148,81 @@ def stream_pipeline(spark, sf_dir):
     return streaming.drained(streaming.transformed(_stream(spark, sf_dir), steps).select("event_id", "event_type"))
 
 
+def _folder(spark, name):
+    import uuid
+
+    return f"{(spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='shapeclean-')).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
+@query("""WITH s AS (SELECT avg(value) AS m, stddev_samp(value) AS s FROM events WHERE event_id % 2 = 0)
+    SELECT event_id FROM events, s WHERE event_id % 2 = 1 AND abs(value - m) > 2 * s""")
+def stream_flags_by_earlier(spark, sf_dir):
+    """Two micro-batches: the second is judged by the sums of the first, which a new handler reads from its folder, as after a restart."""
+    events, sums, out = table(spark, sf_dir, "events").select("event_id", "value"), _folder(spark, "sums"), _folder(spark, "flags")
+    found = lambda batch_id, rows: rows.write.mode("overwrite").parquet(f"{out}/{batch_id}")
+    for batch in (0, 1):
+        streaming.RunningSigma("value", found, sums)(events.where(F.col("event_id") % 2 == batch), batch)
+    return spark.read.schema(events.schema).parquet(f"{out}/1").select("event_id")
+
+
+@query("SELECT CASE WHEN ts >= m - INTERVAL 2 HOUR THEN 'in time' ELSE 'late' END AS part, count(*) AS n_rows FROM events, (SELECT max(ts) AS m FROM events) GROUP BY 1")
+def stream_late_rows(spark, sf_dir):
+    """Rows older than the bound go to the quarantine, and none is lost."""
+    last = table(spark, sf_dir, "events").agg(F.max(F.col("ts").cast("timestamp"))).first()[0]
+    in_time, late = streaming.split_late(_stream(spark, sf_dir), "ts", F.lit(last))
+    parts = [streaming.drained(rows.select("event_id")).agg(F.lit(name).alias("part"), F.count("*").alias("n_rows")) for name, rows in (("in time", in_time), ("late", late))]
+    return parts[0].unionByName(parts[1])
+
+
+@query("SELECT 'CapWord Punctuation Integer' AS structure, count(*) AS n, CAST(1 AS double) AS recall FROM part WHERE regexp_matches(p_brand, '^[A-Z][a-z]*[^A-Za-z0-9]+-?[0-9]+$')")
+def stream_inference(spark, sf_dir):
+    """The structure of a column of a stream, from the counts of its shapes."""
+    from ..functions.domains import DomainLibrary
+
+    part = streaming.file_stream(spark, f"{sf_dir}/part.parquet")
+    shapes = streaming.drained(streaming.shape_counts(part, "p_brand"), "complete")
+    found = S.infer_from_profile(shapes, DomainLibrary.default())
+    return spark.createDataFrame([(" ".join(found.structure.names), found.score.n, found.score.recall)], "structure string, n long, recall double")
+
+
 # --- sources and sinks ---
 
 
+@query("""SELECT 'clean' AS part, count(*) AS n_rows, NULL AS kinds FROM flights_like WHERE regexp_matches(source, '^[A-Z]{3}$') AND flight_id % 307 <> 11
+    UNION ALL SELECT 'rejected', count(*), kinds FROM (SELECT array_to_string(list_sort(list_filter([CASE WHEN NOT regexp_matches(source, '^[A-Z]{3}$') THEN 'structure' END, CASE WHEN flight_id % 307 = 11 THEN 'time' END], lambda x: x IS NOT NULL)), ',') AS kinds FROM flights_like) WHERE kinds <> '' GROUP BY kinds""", "flights_like")
+def sink_clean_and_rejected(spark, sf_dir):
+    """Rows without anomalies in one folder, the others with their kinds in another."""
+    from ..operators.detect import audit
+    from ..sources import fixture, write_clean_and_rejected
+    from .detection import flight_checks
+
+    flights, folder = fixture(spark, sf_dir, "flights_like"), _folder(spark, "sink")
+    write_clean_and_rejected(flights, audit(flights, "flight_id", flight_checks(flights)), "flight_id", folder)
+    clean = spark.read.parquet(f"{folder}/clean").agg(F.lit("clean").alias("part"), F.count("*").alias("n_rows"), F.lit(None).cast("string").alias("kinds"))
+    rejected = spark.read.parquet(f"{folder}/rejected").groupBy(F.array_join("kinds", ",").alias("kinds")).agg(F.count("*").alias("n_rows"))
+    return clean.unionByName(rejected.withColumn("part", F.lit("rejected")))
+
+
+@query("""SELECT 'part' AS "table", 'p_brand' AS "column", 'CapWord(''Brand'') Punctuation(''#'') Integer' AS structure""")
+def sink_catalog(spark, sf_dir):
+    """Inferred structures kept as a table."""
+    from ..functions.domains import DomainLibrary
+    from ..sources.tables import write_catalog
+
+    folder = _folder(spark, "catalog")
+    write_catalog(spark, S.infer_all(table(spark, sf_dir, "part"), ["p_brand"], DomainLibrary.default(), "p_partkey"), "part", folder)
+    return spark.read.parquet(folder).select("table", "column", F.expr("regexp_replace(structure, 'Integer[(]len [0-9]+[)]', 'Integer')").alias("structure"))
+
+
+@query("SELECT n_name AS name, n_regionkey AS region, NULL AS balance FROM nation UNION ALL SELECT s_name, NULL, round(s_acctbal, 2) FROM supplier")
+def source_union(spark, sf_dir):
+    """Sources with other columns as one stream of rows."""
+    from ..sources import union_of
+
+    nations = table(spark, sf_dir, "nation").select(F.col("n_name").alias("name"), F.col("n_regionkey").alias("region"))
+    return union_of(nations, table(spark, sf_dir, "supplier").select(F.col("s_name").alias("name"), F.round("s_acctbal", 2).alias("balance")))
+
+
 def _roundtrip(kind):
     def run(spark, sf_dir):
         nation = table(spark, sf_dir, "nation")

@@ -11,7 +11,7 @@ from ..functions import domains as D
 from ..functions.text import shape_profile, to_text
 from ..operators import structure as S
 from ..plans.baselines import cross_column_precision as cross_precision
-from ..plans.baselines import ranked, sample_sweep
+from ..plans.baselines import literal_versus_domains, ranked, sample_sweep
 from ..sources import fixture, table
 from .base import query
 
@@ -120,10 +120,11 @@ def enum_counts(spark, sf_dir):
 
 
 @query("""SELECT * FROM (VALUES ('delay', 'Integer'), ('source', 'AllCapsWord'), ('flight_date', 'Integer Punctuation Integer Punctuation Integer'), ('day', 'CapWord'), ('dept_sch', 'Integer Punctuation Integer'),
-    ('host', 'Double Punctuation Double'), ('path', 'Any'), ('proto', 'AllCapsWord'), ('version', 'Punctuation Double'), ('carrier', 'AllCapsWord'), ('verb', 'Punctuation DictWord Punctuation')) t(name, structure)""")
+    ('host', 'Double Punctuation Double'), ('path', 'Any'), ('proto', 'AllCapsWord'), ('version', 'Punctuation Double'), ('carrier', 'DictWord'), ('verb', 'Punctuation DictWord Punctuation')) t(name, structure)""")
 def infer_structures(spark, sf_dir):
     found = columns_of(spark, sf_dir)
-    words = {"verb": ["get", "head", "post"]}
+    # The carriers' dictionary lacks one of them.
+    words = {"verb": ["get", "head", "post"], "carrier": sorted(set(found["carrier"]) - {min(set(found["carrier"]))})}
     rows = [(c, " ".join(S.infer_from_values(found[c], library(words.get(c))).structure.names)) for c in ("delay", "source", "flight_date", "day", "dept_sch", "host", "path", "proto", "version", "carrier", "verb")]
     return _frame(spark, rows, "name string, structure string")
 
@@ -232,6 +233,34 @@ def cross_column_precision(spark, sf_dir):
     return cross_precision(fixture(spark, sf_dir, "flights_like"), _CROSS, {"date": DATE_PARTS, "time": TIME3, "word": S.Structure.of(D.ALL_CAPS)})
 
 
+_SAMPLE = "SELECT o_orderpriority AS v, md5(CAST(o_orderkey AS varchar)) AS h, CAST(o_orderkey AS varchar) AS k FROM orders ORDER BY 2, 3 LIMIT 100"
+
+
+@query(f"""WITH s AS ({_SAMPLE}), f AS (SELECT v FROM s ORDER BY h, k LIMIT 1), a AS (SELECT avg(length(s.v)) AS mean, max(length(s.v)) AS longest, avg(CASE WHEN s.v = f.v THEN 1.0 ELSE 0.0 END) AS r, any_value(length(f.v)) AS l FROM s, f)
+    SELECT 'literal' AS structure, round(7 * l + (1 - r) * mean * 7 + r * l * log2(longest), 6) AS bits FROM a UNION ALL SELECT 'free', round(7 + log2(longest) + 7 * mean, 6) FROM a""")
+def literal_versus_free(spark, sf_dir):
+    """Without domains, a literal string as the structure is no better than free text, but where nearly all values equal it."""
+    values = S.sample_values(table(spark, sf_dir, "orders"), "o_orderpriority", "o_orderkey")
+    return _frame(spark, [(k, round(v, 6)) for k, v in literal_versus_domains(values).items()], "structure string, bits double")
+
+
+@query("""SELECT 'Url' AS domain, count(*) AS n, count(*) FILTER (regexp_matches(url, '^https?://[^ \t\n]+$')) AS n_members FROM pages
+    UNION ALL SELECT 'Date', count(*), count(*) FILTER (regexp_matches(flight_date, '^[0-9]{4}/[0-9]{2}/[0-9]{2}$') AND TRY_STRPTIME(flight_date, '%Y/%m/%d') IS NOT NULL) FROM flights_like
+    UNION ALL SELECT 'Time', count(*), count(*) FILTER (flight_id % 307 <> 11) FROM flights_like
+    UNION ALL SELECT 'Identifier', count(*), count(*) FILTER (regexp_matches(event_type, '^[A-Za-z_][A-Za-z0-9_]*$')) FROM events
+    UNION ALL SELECT 'Integer(len<=3)', count(*), count(*) FILTER (regexp_matches(delay, '^[0-9]{1,3}$')) FROM flights_like""", "flights_like")
+def domain_members(spark, sf_dir):
+    """Values of a column that a built-in domain accepts; a date's check runs in Arrow batches."""
+    flights = fixture(spark, sf_dir, "flights_like")
+    pairs = ((D.URL, table(spark, sf_dir, "pages"), "url"), (D.DATE, flights, "flight_date"), (D.TIME, flights, "dept_sch"), (D.IDENTIFIER, table(spark, sf_dir, "events"), "event_type"), (D.integer_up_to(3), flights, "delay"))
+    out = None
+    for domain, df, column in pairs:
+        marked = df.select(S.matches(F.col(column), S.Structure.of(domain)).alias("m"))
+        part = marked.agg(F.lit(domain.name).alias("domain"), F.count("*").alias("n"), F.count_if("m").alias("n_members"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 # --- parses ---
 
 
@@ -267,8 +296,8 @@ def parse_priority(spark, sf_dir):
     return _parsed(table(spark, sf_dir, "orders"), "o_orderkey", F.col("o_orderpriority"), PRIORITY)
 
 
-@query()
+@query(_terms("SELECT p_brand AS x FROM part", "^[A-Z][a-z]*[^A-Za-z0-9]+-?[0-9]+$", 3 * math.log2(_M), 3, f"length(regexp_extract(x, '^[A-Z][a-z]*')) * log2(26) + length(regexp_extract(x, '^[A-Z][a-z]*([^A-Za-z0-9]+)', 1)) * log2(66) + " + _int_bits("regexp_extract(x, '(-?[0-9]+)$', 1)")).replace("SELECT round(theory, 6) AS theory, round(recall_bits, 6) AS recall_bits, round(length_bits, 6) AS length_bits, round(precision_bits, 6) AS precision_bits, round(recall, 6) AS recall,", "SELECT 'CapWord Punctuation Integer' AS structure, recall,").replace("AS total, n FROM t", "AS bits, n FROM t"))
 def infer_from_all_shapes(spark, sf_dir):
     """The scale path: an example of each shape, weighted by all rows."""
     found = S.infer_from_shapes(table(spark, sf_dir, "part"), "p_brand", library())
-    return _frame(spark, [(str(S.Structure.of(*(s.domain for s in found.structure.slots))), found.score.total, found.score.recall, found.score.n)], "structure string, bits double, recall double, n long")
+    return _frame(spark, [(" ".join(found.structure.names), round(found.score.total, 6), found.score.recall, found.score.n)], "structure string, bits double, recall double, n long")

@@ -110,13 +110,17 @@ def t_unfold_map(spark, sf_dir):
     return p.apply(fixture(spark, sf_dir, "scores_long"))
 
 
-@query("""SELECT o_custkey, CAST(min(CASE WHEN o_orderpriority = '1-URGENT' THEN n_orders END) AS bigint) AS "1-URGENT", CAST(min(CASE WHEN o_orderpriority = '5-LOW' THEN n_orders END) AS bigint) AS "5-LOW"
-    FROM scores_long GROUP BY o_custkey""", "scores_long")
+@query("""WITH d AS (SELECT * FROM scores_long), few AS (SELECT DISTINCT o_orderpriority AS p FROM d WHERE o_custkey < 3), more AS (SELECT DISTINCT o_orderpriority AS p FROM d WHERE o_custkey < 30)
+    SELECT o_custkey, name, min(CASE WHEN o_orderpriority = name THEN n_orders END) AS n_orders, name IN (SELECT p FROM few) AS early
+    FROM d, (SELECT p AS name FROM few UNION SELECT p FROM more) GROUP BY o_custkey, name""", "scores_long")
 def t_unfold_progressive(spark, sf_dir):
-    """The columns so far: those of the values that the first and last priority of the rows read first would give."""
+    """Columns are added as more rows are read: those of the first customers' values, then those of ten times as many, behind them. As a row per cell."""
     long = fixture(spark, sf_dir, "scores_long")
-    seen = long.where("o_orderpriority < '2' or o_orderpriority > '5'").select("o_orderpriority").distinct().orderBy("o_orderpriority")
-    return Unfold("o_orderpriority", "n_orders", tuple(r[0] for r in seen.collect())).apply(long)
+    few = Unfold("o_orderpriority", "n_orders").seen(long.where("o_custkey < 3"))
+    more = few.seen(long.where("o_custkey < 30"))
+    assert more.names[: len(few.names)] == few.names
+    cells = Fold(more.names, "n_orders", "name").apply(more.apply(long))
+    return cells.withColumn("early", F.col("name").isin(list(few.names)))
 
 
 @query("SELECT l_suppkey, CAST(sum(CASE WHEN l_returnflag = 'A' THEN n END) AS bigint) AS \"A\", CAST(sum(CASE WHEN l_returnflag = 'N' THEN n END) AS bigint) AS \"N\", CAST(sum(CASE WHEN l_returnflag = 'R' THEN n END) AS bigint) AS \"R\" FROM flag_counts GROUP BY l_suppkey", "flag_counts")
@@ -223,7 +227,7 @@ def compiled_script_equivalence(spark, sf_dir):
 def simplify_equivalence(spark, sf_dir):
     p = Pipeline((
         Add("x", "1"), Copy("carrier", "c1"), Copy("c1", "c2"), Drop("c1"), Drop("x"), Format.regex("day", "T", "t"), Fold(("dept_sch", "arr_sch"), "at"),
-        Select("flight_id % 3 = 0", ("flight_id",)), Select("carrier <> 'MACHINERY'", ("carrier",)),
+        Select("flight_id % 3 = 0", ("flight_id",)), Select("carrier <> 'MACHINERY'"), Add("y", "2"), Divide("c2", "y = '2'", ("c3", "c4")), Drop("y"),
     ))
     flights = fixture(spark, sf_dir, "flights_like")
     return _differing(p.apply(flights), p.simplify().apply(flights))
@@ -253,7 +257,9 @@ def fold_multiplies_rows(spark, sf_dir):
     return Fold(("l_quantity", "l_discount", "l_tax")).apply(table(spark, sf_dir, "lineitem")).agg(F.count("*").alias("n_rows"))
 
 
-@query("SELECT o_orderkey, o_totalprice FROM orders WHERE o_orderkey < 20 ORDER BY o_orderkey")
+@query("SELECT o_orderkey, o_totalprice, 'x' AS tag FROM orders WHERE o_orderkey >= (SELECT max(o_orderkey) - 9 FROM orders) ORDER BY o_orderkey")
 def pipeline_preview(spark, sf_dir):
-    """The display path: a limit over the steps."""
-    return Pipeline((Select("o_orderkey < 20", ("o_orderkey",)),)).preview(table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice").orderBy("o_orderkey"), 20)
+    """The display path: rows past a selection that the first rows don't meet."""
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
+    last = orders.agg(F.max("o_orderkey")).first()[0]
+    return Pipeline((Select(f"o_orderkey >= {last} - 9"), Add("tag", "x"))).preview(orders, 20)

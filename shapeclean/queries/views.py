@@ -38,11 +38,28 @@ def sorted_view_shapes(spark, sf_dir):
     return _view(spark, sf_dir).shapes("o_orderpriority")
 
 
-@query("SELECT count(*) AS n_rows, count(DISTINCT o_orderpriority) AS n_priorities, min(o_orderdate) AS first_date FROM orders")
+@query("""WITH q AS (SELECT quantile_cont(o_orderkey, [0.125, 0.25, 0.375, 0.5, 0.625, 0.75, 0.875]) AS b FROM orders), t AS (SELECT o.*, CAST(len(list_filter(b, lambda x: x < o_orderkey)) AS int) AS bucket FROM orders o, q)
+    SELECT bucket, count(*) AS n_rows, min(o_orderkey) AS low, max(o_orderkey) AS high FROM t GROUP BY bucket""")
 def sorted_view_resort(spark, sf_dir):
     """Sorted anew by another column: the same rows in other buckets."""
-    again = _view(spark, sf_dir).resort("o_orderkey")
-    return again.tagged().agg(F.count("*").alias("n_rows"), F.count_distinct("o_orderpriority").alias("n_priorities"), F.min("o_orderdate").alias("first_date"))
+    return _view(spark, sf_dir).resort("o_orderkey").histogram()
+
+
+@query("SELECT CAST(64 AS bigint) AS n_buckets, count(*) AS n_rows, CAST(0 AS bigint) AS n_far FROM orders")
+def sorted_view_sketch(spark, sf_dir):
+    """By the quantile sketch: 64 buckets, none of them a tenth of a bucket, and one row, off its share."""
+    view = SortedView.of(table(spark, sf_dir, "orders"), "o_totalprice", "o_orderkey")
+    sizes = view.histogram().select("n_rows")
+    return sizes.crossJoin(sizes.agg(F.sum("n_rows").alias("total"))).agg(F.count("*").alias("n_buckets"), F.sum("n_rows").alias("n_rows"), F.count_if(F.expr("abs(n_rows - total / 64) > total / 640 + 1")).alias("n_far"))
+
+
+@query("SELECT count(*) AS n_rows, CAST(0 AS bigint) AS n_over FROM orders")
+def sorted_view_refined(spark, sf_dir):
+    """A view whose bounds were set on a few rows is cut anew where buckets grew: none is over twice the mean then."""
+    orders = table(spark, sf_dir, "orders")
+    early = SortedView.of(orders.where("o_totalprice < 60000"), "o_totalprice", "o_orderkey", 8)
+    sizes = SortedView(orders, "o_totalprice", "o_orderkey", early.bounds).refined().histogram().select("n_rows")
+    return sizes.crossJoin(sizes.agg(F.avg("n_rows").alias("mean"))).agg(F.sum("n_rows").alias("n_rows"), F.count_if(F.expr("n_rows > 3 * mean")).alias("n_over"))
 
 
 @query("SELECT o_orderkey AS k, o_custkey AS cust, o_orderstatus AS status, strftime(o_orderdate, '%Y/%m/%d') AS ymd, o_orderpriority AS priority FROM orders")
@@ -61,7 +78,7 @@ def log_parse(spark, sf_dir):
     return Split.groups("line", _LOG, _LOG_NAMES).apply(fixture(spark, sf_dir, "log_like"))
 
 
-_PII = {"email": "[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+[.][A-Za-z]+", "ip": "[0-9]+[.][0-9]+[.][0-9]+[.][0-9]+", "card": "[0-9]{4} [0-9]{4} [0-9]{4} [0-9]{4}|[0-9]{16}", "hex": "[0-9a-f]{32}"}
+_PII = {"email": D.EMAIL.regex(), "ip": "[0-9]+[.][0-9]+[.][0-9]+[.][0-9]+", "card": "[0-9]{4} [0-9]{4} [0-9]{4} [0-9]{4}|[0-9]{16}", "hex": D.HEX_TOKEN.regex()}
 
 
 @query(" UNION ALL ".join(f"SELECT '{k}' AS kind, count(*) AS n_documents FROM documents WHERE regexp_matches(text, '{p}')" for k, p in _PII.items()))

@@ -52,11 +52,14 @@ def write_catalog(spark: SparkSession, inferred: dict, table_name: str, path: st
 
 
 class LinesSource(DataSource):
-    """Lines of an ASCII file or pipe as a Python data source: spark.read.format('ascii_lines').option('path', ...)."""
+    """Lines of a file or pipe as a Python data source: spark.read.format('text_lines').option('path', ...), by default in UTF-8.
+
+    Bytes that aren't of the encoding fail the read, unless option 'errors' says otherwise ('replace', 'backslashreplace').
+    """
 
     @classmethod
     def name(cls) -> str:
-        return "ascii_lines"
+        return "text_lines"
 
     def schema(self) -> str:
         return "value string"
@@ -67,12 +70,12 @@ class LinesSource(DataSource):
 
 class _LinesReader(DataSourceReader):
     def __init__(self, options):
-        self.path = options["path"]
+        self.path, self.encoding, self.errors = options["path"], options.get("encoding", "utf-8"), options.get("errors", "strict")
 
     def partitions(self):
         return [InputPartition(0)]
 
     def read(self, partition) -> Iterator[tuple]:
-        with open(self.path, encoding="ascii", errors="replace") as lines:
+        with open(self.path, encoding=self.encoding, errors=self.errors, newline="\n") as lines:
             for line in lines:
                 yield (line.rstrip("\n"),)

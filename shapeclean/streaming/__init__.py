@@ -8,6 +8,7 @@ from collections.abc import Callable, Sequence
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.text import shape_profile
 from ..operators.detect import Check, audit
 from ..plans.pipeline import Pipeline
 
@@ -62,24 +63,38 @@ def split_late(stream: DataFrame, at: str, now: Column, late: str = LATE) -> tup
 
 
 class RunningSigma:
-    """Judges each micro-batch by the statistics of those before it, then adds its own: states are sums, so they merge in any order.
+    """Judges each micro-batch by the statistics of those before it, then adds its own.
 
-    Use as writeStream.foreachBatch(RunningSigma(...)); found gets (batch_id, anomalies). A batch that is delivered again is judged by
-    the same states, which are kept by batch id.
+    Use as writeStream.foreachBatch(RunningSigma(...)); found gets (batch_id, anomalies). folder holds a row of sums a batch, of it and
+    all before, so a restarted stream goes on from them, and a batch that is delivered again is judged by the same sums. The last
+    few are kept.
     """
 
-    def __init__(self, number: str, found: Callable[[int, DataFrame], None], k: float = 2.0):
-        self.number, self.found, self.k, self.states = number, found, k, {}
+    KEPT = 10
+
+    def __init__(self, number: str, found: Callable[[int, DataFrame], None], folder: str, k: float = 2.0):
+        self.number, self.found, self.folder, self.k = number, found, folder.rstrip("/"), k
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        before = [s for i, s in self.states.items() if i < batch_id]
-        n, total, squares = (sum(x) for x in zip(*before)) if before else (0, 0.0, 0.0)
+        spark = batch.sparkSession
+        path = spark._jvm.org.apache.hadoop.fs.Path
+        files = path(self.folder).getFileSystem(spark._jsc.hadoopConfiguration())
+        there = sorted(int(s.getPath().getName()[6:]) for s in files.listStatus(path(self.folder)) if s.getPath().getName().startswith("batch-")) if files.exists(path(self.folder)) else []
+        before = [i for i in there if i < batch_id]
+        n, total, squares = tuple(spark.read.parquet(f"{self.folder}/batch-{before[-1]}").first()) if before else (0, 0.0, 0.0)
         if n > 1:
             mean, deviation = total / n, max((squares - total * total / n) / (n - 1), 0.0) ** 0.5
             self.found(batch_id, batch.where(F.abs(F.col(self.number) - mean) > self.k * deviation))
         x = F.col(self.number).cast("double")
-        r = batch.agg(F.count(x), F.coalesce(F.sum(x), F.lit(0.0)), F.coalesce(F.sum(x * x), F.lit(0.0))).first()
-        self.states[batch_id] = tuple(r)
+        sums = batch.agg((F.count(x) + n).alias("n"), (F.coalesce(F.sum(x), F.lit(0.0)) + total).alias("total"), (F.coalesce(F.sum(x * x), F.lit(0.0)) + squares).alias("squares"))
+        sums.write.mode("overwrite").parquet(f"{self.folder}/batch-{batch_id}")
+        for i in before[: -self.KEPT]:
+            files.delete(path(f"{self.folder}/batch-{i}"), True)
+
+
+def shape_counts(stream: DataFrame, column: str) -> DataFrame:
+    """shape, n and the smallest example of the values so far: the state from which structures are inferred on a stream, as large as there are shapes."""
+    return shape_profile(stream, column)
 
 
 def drained(result: DataFrame, mode: str = "append", spark: SparkSession | None = None, folder: str | None = None) -> DataFrame:

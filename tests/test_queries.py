@@ -9,7 +9,7 @@ from shapeclean.queries import ORACLES, QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: Their expected values hold at the scale at which the driver compares.
-AT_0_01 = {"enum_counts", "infer_structures", "infer_structures_shortint", "overfit_min_recall", "decoupled_vs_integrated_passes", "lineage_flights"}
+AT_0_01 = {"enum_counts", "infer_structures", "infer_structures_shortint", "overfit_min_recall", "lineage_flights"}
 SLOW = {"split_orders_agree", "split_cost_counts", "brute_force_agrees", "native_vs_search"}
 
 

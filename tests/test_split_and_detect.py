@@ -46,7 +46,9 @@ def test_statuses(spark):
     rows = [("8:45",), ("8:4:5",), ("x",), (None,), ("1" * 5000 + ":1",)]
     df = spark.createDataFrame(rows, "v string")
     parts, state = split.split_native(F.col("v"), SPEED["time"])
-    assert [r[0] for r in df.select(state).collect()] == ["unique", "none", "none", "missing", "too long"]
+    assert [r[0] for r in df.select(state).collect()] == ["unique", "none", "none", "missing", "unique"]
+    several_free = split.SplitSpec((S.Structure.of(D.ANY), S.Structure((S.Slot(D.PUNCTUATION, const=":"),)), S.Structure.of(D.ANY), S.Structure((S.Slot(D.PUNCTUATION, const=";"),)), S.Structure.of(D.ANY)))
+    assert [r[0] for r in spark.createDataFrame([("a:b;c",), ("1" * 5000 + ":1;2",)], "v string").select(split.split_native(F.col("v"), several_free)[1]).collect()] == ["unique", "too long"]
     assert df.select(split.split_searched(F.col("v"), SPEED["time"], budget=3)["status"]).where("v is not null").first()[0] in ("budget", "unique")
 
 
