@@ -163,8 +163,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     marked = written(fingerprints(docs, id_col, text_col))
     groups = written(link_groups(marked.select("fp").distinct(), max_bits))
     smallest = marked.groupBy("fp").agg(F.min("doc_id").alias("doc_id")).join(groups, "fp")
-    smallest = smallest.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    of_fp = written(groups.join(smallest, "label").select("fp", "component_id"))
+    smallest = written(smallest.groupBy("label").agg(F.min("doc_id").alias("component_id")))
+    # A large group's fingerprints share a label: the labels are broadcast while they are small, and else the adaptive join splits its rows.
+    of_fp = written(groups.join(if_small(smallest), "label").select("fp", "component_id"))
     return marked.join(of_fp, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
