@@ -7,8 +7,9 @@ text pinned there, any other by all its lengths. What they do is counted: text s
 from __future__ import annotations
 
 import json
-from collections.abc import Iterator, Sequence
+from collections.abc import Iterable, Iterator, Sequence
 from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -45,7 +46,7 @@ class SplitSpec:
     pieces: tuple[Structure, ...]
     bits: tuple[float, ...] = ()
 
-    @property
+    @cached_property
     def order(self) -> tuple[int, ...]:
         return tuple(sorted(range(len(self.pieces)), key=lambda k: (self.bits[k] if self.bits else 0, k)))
 
@@ -105,10 +106,7 @@ def specificity(structure: Structure, pieces: Sequence[str]) -> float:
 
 def spans(structure: Structure, text: str, at_start: bool, at_end: bool, counter: Counter, naive: bool = False) -> Iterator[tuple[int, int]]:
     """Candidate places of the structure in the text; pinned where it is first or last in what is left."""
-    n, slots = len(text), structure.slots
-    const = "".join(s.const for s in slots) if all(s.const is not None for s in slots) else None
-    fixed = sum(len(s.const) if s.const is not None else s.length for s in slots) if all(s.const is not None or s.length is not None for s in slots) else None
-
+    n, const, fixed = len(text), structure.const, structure.length
     accepts = structure.accepts
 
     def fits(a: int, b: int) -> bool:
@@ -146,18 +144,29 @@ def spans(structure: Structure, text: str, at_start: bool, at_end: bool, counter
 
 def search(text: str, pieces: Sequence[Structure], order: Sequence[int], counter: Counter, limit: int = 2, naive: bool = False) -> list[list[str]]:
     """Up to `limit` splits: the first piece of `order` among those left is placed, then the text on either side of it is split."""
+    first: dict[tuple[int, int], int] = {}
+    nothing: tuple[list[str], ...] = ([],)
+
+    def sides(text: str, low: int, high: int) -> Iterable[list[str]]:
+        """The splits of what is left on one side; a single piece takes all of it, and no piece nothing, for the outer ones are pinned."""
+        if high - low > 1:
+            return within(text, low, high)
+        if high == low:
+            return nothing
+        counter.nodes += 1
+        counter.tests += 1
+        counter.spend()
+        return ([text],) if pieces[low].accepts(text) else ()
 
     def within(text: str, low: int, high: int) -> Iterator[list[str]]:
         counter.nodes += 1
         counter.spend()
-        if low == high:
-            if not text:
-                yield []
-            return
-        k = next(x for x in order if low <= x < high)
+        k = first.get((low, high))
+        if k is None:
+            k = first[low, high] = next(x for x in order if low <= x < high)
         for a, b in spans(pieces[k], text, k == low, k == high - 1, counter, naive):
-            for left in within(text[:a], low, k):
-                for right in within(text[b:], k + 1, high):
+            for left in sides(text[:a], low, k):
+                for right in sides(text[b:], k + 1, high):
                     yield [*left, text[a:b], *right]
 
     out: list[list[str]] = []

@@ -75,6 +75,17 @@ class Structure:
     def __str__(self) -> str:
         return " ".join(map(str, self.slots))
 
+    @cached_property
+    def const(self) -> str | None:
+        """The only value, if all slots are constant."""
+        return "".join(s.const for s in self.slots) if all(s.const is not None for s in self.slots) else None
+
+    @cached_property
+    def length(self) -> int | None:
+        """Of all values, if every slot's is known."""
+        known = [len(s.const) if s.const is not None else s.length for s in self.slots]
+        return None if None in known else sum(known)
+
     @cached_property
     def accepts(self) -> Callable[[str], object]:
         """A test of whole values, true or not: one compiled expression where that can tell, else a parse."""
