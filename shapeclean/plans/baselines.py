@@ -43,9 +43,14 @@ def brute_force_splits(text: str, pieces: Sequence[Structure]) -> list[list[str]
 
 
 def search_costs(values: Sequence[str], spec: SplitSpec, limit: int = 2, naive: bool = False, budget: int = 200_000) -> dict[str, dict[str, float]]:
-    """Per order: microseconds, text searches, tests and nodes a value, and the values that ran out of budget."""
+    """Per order: microseconds, text searches, tests and nodes a value, and the values that ran out of budget; after one value that isn't timed."""
     out = {}
     for name, run in ORDERS.items():
+        for v in values[:1]:
+            try:
+                run(v, spec, Counter(budget=budget), limit=limit, naive=naive)
+            except OutOfBudget:
+                pass
         counts, began, stopped = [], time.perf_counter(), 0
         for v in values:
             counter = Counter(budget=budget)

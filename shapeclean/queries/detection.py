@@ -44,10 +44,12 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     flights = fixture(spark, sf_dir, "flights_like")
     found = S.infer_all(flights, ["source", "flight_date", "day", "dept_sch"], D.DomainLibrary.default(), "flight_id")
     checks = [Check("structure", c, ~S.matches(F.col(c), x.structure)) for c, x in found.items() if c != "flight_date"]
-    structural = detect.audit(flights, "flight_id", checks)
     bare = S.Structure.of(*(s.domain for s in found["flight_date"].structure.slots))
-    years = detect.sigma_anomalies(flights, detect.slot(flights, "flight_date", bare, 0))
-    return structural.unionByName(years.select(F.col("flight_id").alias("row_key"), F.lit("flight_date").alias("column"), F.lit("sigma").alias("kind"), F.col("flight_date").alias("value")))
+    year = detect.slot(flights, "flight_date", bare, 0).cast("double")
+    mean, deviation = flights.agg(F.avg(year), F.stddev_samp(year)).first()
+    # The statistics are two numbers, so that all checks are one scan.
+    far = F.abs(year - F.lit(mean)) > detect.SIGMAS * F.lit(deviation)
+    return detect.audit(flights, "flight_id", [*checks, Check("sigma", "flight_date", far)])
 
 
 @query("""SELECT flight_id AS row_key, 'source' AS "column", 'structure' AS kind, source AS value FROM flights_like WHERE NOT regexp_matches(source, '^[A-Z]{3}$')
