@@ -31,7 +31,7 @@ _simple("rel_join_inner", _NATIONS.format("INNER"), lambda n, r: n.join(F.broadc
 _simple("rel_join_left", _NATIONS.format("LEFT"), lambda n, r: n.join(_some(r), _on(), "left").select("n_name", "r_name"), "nation", "region")
 _simple("rel_join_full", _NATIONS.format("FULL"), lambda n, r: n.join(_some(r), _on(), "full").select("n_name", "r_name"), "nation", "region")
 _simple("rel_join_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 400000)", lambda c, o: c.join(o.where("o_totalprice > 400000"), F.expr("c_custkey = o_custkey"), "left_semi").select("c_custkey"), "customer", "orders")
-_simple("rel_join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)", lambda c, o: c.join(o, F.expr("c_custkey = o_custkey"), "left_anti").select("c_custkey"), "customer", "orders")
+_simple("rel_join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_totalprice > 400000)", lambda c, o: c.join(o.where("o_totalprice > 400000"), F.expr("c_custkey = o_custkey"), "left_anti").select("c_custkey"), "customer", "orders")
 _simple("rel_join_cross_stats", "SELECT count(*) AS n FROM orders, (SELECT avg(o_totalprice) AS m FROM orders) WHERE o_totalprice > m", lambda o: o.crossJoin(F.broadcast(o.agg(F.avg("o_totalprice").alias("m")))).where("o_totalprice > m").agg(F.count("*").alias("n")), "orders")
 _simple("rel_join_range", "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON c_nationkey = s_nationkey AND c_acctbal BETWEEN s_acctbal - 500 AND s_acctbal + 500 GROUP BY s_suppkey", lambda s, c: s.join(c, F.expr("c_nationkey = s_nationkey AND c_acctbal BETWEEN s_acctbal - 500 AND s_acctbal + 500")).groupBy("s_suppkey").agg(F.count("*").alias("n")), "supplier", "customer")
 _simple("rel_join_self_dup", "SELECT a.o_orderkey AS a, b.o_orderkey AS b FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_orderdate = b.o_orderdate AND a.o_orderkey < b.o_orderkey", lambda o: o.alias("a").join(o.alias("b"), F.expr("a.o_custkey = b.o_custkey AND a.o_orderdate = b.o_orderdate AND a.o_orderkey < b.o_orderkey")).select(F.col("a.o_orderkey").alias("a"), F.col("b.o_orderkey").alias("b")), "orders")
@@ -53,6 +53,15 @@ _simple("rel_agg_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*
 _simple("rel_agg_percentile", "SELECT o_orderstatus, round(quantile_cont(o_totalprice, 0.9), 4) AS p90, round(median(o_totalprice), 4) AS p50 FROM orders GROUP BY o_orderstatus", lambda o: o.groupBy("o_orderstatus").agg(F.round(F.expr("percentile(o_totalprice, 0.9)"), 4).alias("p90"), F.round(F.median("o_totalprice"), 4).alias("p50")), "orders")
 _simple("rel_agg_mode", "SELECT o_orderpriority, n FROM (SELECT o_orderpriority, count(*) AS n FROM orders GROUP BY 1) ORDER BY n DESC, o_orderpriority LIMIT 1", lambda o: o.groupBy("o_orderpriority").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "o_orderpriority").limit(1), "orders")
 
+_simple("rel_agg_listagg", "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey", lambda n: n.groupBy("n_regionkey").agg(F.expr("listagg(n_name, ',') within group (order by n_name)").alias("names")), "nation")
+_simple(
+    "rel_agg_approx", "SELECT l_returnflag, count(*) AS n, true AS distinct_near, true AS median_near FROM lineitem GROUP BY l_returnflag",
+    lambda li: li.groupBy("l_returnflag").agg(
+        F.count("*").alias("n"), (F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.count_distinct("l_partkey") - 1) < 0.1).alias("distinct_near"),
+        (F.abs(F.percentile_approx("l_extendedprice", 0.5, 10000) / F.median("l_extendedprice") - 1) < 0.01).alias("median_near"),
+    ), "lineitem",
+)
+
 _w = lambda: Window.partitionBy("event_type").orderBy("value", "event_id")
 _win = lambda sql: f"SELECT event_id, {sql} OVER (PARTITION BY event_type ORDER BY value, event_id) AS x FROM events"
 _simple("rel_win_rank", _win("rank()"), lambda e: e.select("event_id", F.rank().over(_w()).cast("long").alias("x")), "events")
@@ -66,10 +75,10 @@ _simple("rel_topk_group", "SELECT o_orderstatus, o_orderkey FROM (SELECT *, row_
 for _name, _sql, _call in (("union_all", "UNION ALL", "unionAll"), ("union", "UNION", None), ("intersect", "INTERSECT", "intersect"), ("except", "EXCEPT", "subtract"), ("except_all", "EXCEPT ALL", "exceptAll")):
 
     def _set(c, s, call=_call):
-        a, b = c.select(F.col("c_nationkey").alias("k")), s.select(F.col("s_nationkey").alias("k"))
+        a, b = c.select(F.col("c_nationkey").alias("k")), s.where("s_suppkey < 5").select(F.col("s_nationkey").alias("k"))
         return getattr(a, call)(b) if call else a.union(b).distinct()
 
-    _simple(f"rel_set_{_name}", f"SELECT c_nationkey AS k FROM customer {_sql} SELECT s_nationkey FROM supplier", _set, "customer", "supplier")
+    _simple(f"rel_set_{_name}", f"SELECT c_nationkey AS k FROM customer {_sql} SELECT s_nationkey FROM supplier WHERE s_suppkey < 5", _set, "customer", "supplier")
 
 _simple("rel_fn_string", "SELECT p_partkey, upper(p_name) AS u, length(p_name) AS n, substr(p_name, 2, 3) AS s, split_part(p_name, ' ', 2) AS w, lpad(p_brand, 10, '*') AS l, reverse(p_brand) AS r, levenshtein(p_brand, 'Brand#1') AS d, md5(p_name) AS m, translate(p_name, 'aeiou', '12345') AS t FROM part", lambda p: p.select("p_partkey", F.upper("p_name").alias("u"), F.length("p_name").cast("long").alias("n"), F.substring("p_name", 2, 3).alias("s"), F.split_part("p_name", F.lit(" "), F.lit(2)).alias("w"), F.lpad("p_brand", 10, "*").alias("l"), F.reverse("p_brand").alias("r"), F.levenshtein("p_brand", F.lit("Brand#1")).cast("long").alias("d"), F.md5("p_name").alias("m"), F.translate("p_name", "aeiou", "12345").alias("t")), "part")
 _simple("rel_fn_date", "SELECT o_orderkey, extract(year FROM o_orderdate) AS y, extract(month FROM o_orderdate) AS m, date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS date)) AS d, CAST(date_trunc('month', o_orderdate) AS date) AS f FROM orders", lambda o: o.select("o_orderkey", F.year("o_orderdate").cast("long").alias("y"), F.month("o_orderdate").cast("long").alias("m"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01").cast("date")).cast("long").alias("d"), F.trunc("o_orderdate", "month").alias("f")), "orders")
