@@ -152,9 +152,19 @@ def quality_of_detection(found: DataFrame, truth: DataFrame, by: str = "kind") -
     f = found.select("row_key", by).distinct().withColumn("f", F.lit(1))
     t = truth.select("row_key", by).distinct().withColumn("t", F.lit(1))
     both = f.join(t, ["row_key", by], "full")
-    n = both.groupBy(by).agg(F.count("f").alias("n_found"), F.count("t").alias("n_true"), F.count(F.expr("if(f = 1 and t = 1, 1, null)")).alias("n_hit"))
+    return _rated(both.groupBy(by).agg(F.count("f").alias("n_found"), F.count("t").alias("n_true"), F.count(F.expr("if(f = 1 and t = 1, 1, null)")).alias("n_hit")), by)
+
+
+def quality_of_flags(df: DataFrame, marks: Sequence[tuple[str, Column, Column]]) -> DataFrame:
+    """The same where each row tells for itself what is found and what is true: (kind, found, truth), all in one scan and one aggregate."""
+    cells = [(kind, F.coalesce(found, F.lit(False)), F.coalesce(truth, F.lit(False))) for kind, found, truth in marks]
+    counts = [F.struct(F.lit(kind).alias("kind"), F.count_if(f).alias("n_found"), F.count_if(t).alias("n_true"), F.count_if(f & t).alias("n_hit")) for kind, f, t in cells]
+    return _rated(df.agg(F.array(*counts).alias("x")).select(F.explode("x").alias("x")).select("x.*"), "kind")
+
+
+def _rated(counts: DataFrame, by: str) -> DataFrame:
     p, r = F.try_divide("n_hit", "n_found"), F.try_divide("n_hit", "n_true")
-    return n.select(by, "n_found", "n_true", "n_hit", p.alias("precision"), r.alias("recall"), F.try_divide(2 * p * r, p + r).alias("f1"))
+    return counts.select(by, "n_found", "n_true", "n_hit", p.alias("precision"), r.alias("recall"), F.try_divide(2 * p * r, p + r).alias("f1"))
 
 
 def row_id(df: DataFrame, keys: Sequence[str] | None = None) -> Column:

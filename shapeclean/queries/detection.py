@@ -230,14 +230,17 @@ def lineage_flights(spark, sf_dir):
     SELECT 'route' AS kind, count(*) AS n_true FROM flights_like WHERE flight_id % 53 = 0 UNION ALL SELECT 'time', count(*) FROM flights_like WHERE flight_id % 307 = 11
     UNION ALL SELECT 'year', count(*) FROM flights_like WHERE flight_id % 401 = 7 UNION ALL SELECT 'host', count(*) FROM log_like WHERE event_id % 97 = 5)""", "flights_like", "log_like")
 def detection_quality(spark, sf_dir):
-    """Against the injected errors, by kind."""
+    """Against the injected errors, by kind: two scans of the sheet, one of them for the year's statistics, and one of the log."""
     flights, log = fixture(spark, sf_dir, "flights_like"), fixture(spark, sf_dir, "log_like")
-    named = lambda df, key, kind: df.select(F.col(key).alias("row_key"), F.lit(kind).alias("kind"))
-    found = named(anomalies_structural_route(spark, sf_dir), "flight_id", "route").unionByName(named(anomalies_time_validity(spark, sf_dir), "flight_id", "time"))
-    found = found.unionByName(named(anomalies_sigma_year(spark, sf_dir), "flight_id", "year")).unionByName(named(anomalies_structural_ip(spark, sf_dir), "event_id", "host"))
-    truth = named(flights.where("flight_id % 53 = 0"), "flight_id", "route").unionByName(named(flights.where("flight_id % 307 = 11"), "flight_id", "time"))
-    truth = truth.unionByName(named(flights.where("flight_id % 401 = 7"), "flight_id", "year")).unionByName(named(log.where("event_id % 97 = 5"), "event_id", "host"))
-    return detect.quality_of_detection(found, truth)
+    year = detect.slot(flights, "flight_date", DATE_PARTS, 0).cast("double")
+    mean, deviation = flights.agg(F.avg(year), F.stddev_samp(year)).first()
+    sheet = detect.quality_of_flags(flights, [
+        ("route", ~S.matches(F.col("source"), CODE), F.expr("flight_id % 53 = 0")),
+        ("time", ~S.matches(F.col("dept_sch"), CLOCK), F.expr("flight_id % 307 = 11")),
+        ("year", F.abs(year - F.lit(mean)) > detect.SIGMAS * F.lit(deviation), F.expr("flight_id % 401 = 7")),
+    ])
+    host = F.regexp_extract("line", "^([^ ]+) ", 1)
+    return sheet.unionByName(detect.quality_of_flags(log, [("host", ~S.matches(host, IP), F.expr("event_id % 97 = 5"))]))
 
 
 @query("""WITH found AS (SELECT (EXISTS (SELECT 1 FROM flights_like WHERE NOT regexp_matches(source, '^[A-Z]{3}$')))::int + (EXISTS (SELECT 1 FROM flights_like WHERE length(split_part(flight_date, '/', 1)) <> 4))::int AS rounds)

@@ -101,3 +101,11 @@ def test_brute_force_agrees_reads_every_value(spark, sf, monkeypatch):
     odd, real = next(v for v in rows if v not in early), baselines.brute_force_splits
     monkeypatch.setattr(baselines, "brute_force_splits", lambda v, pieces: [] if v == odd else real(v, pieces))
     assert splits.brute_force_agrees(spark, sf).first()["n_different"] == rows.count(odd)
+
+
+def test_quality_by_flags_is_that_of_pairs(spark):
+    df = spark.range(200).selectExpr("id as row_key", "id % 3 = 0 as f", "id % 5 = 0 as t", "id % 7 = 0 as g")
+    pairs = lambda flag, kind: df.where(flag).select("row_key", F.lit(kind).alias("kind"))
+    want = detect.quality_of_detection(pairs("f", "a").unionByName(pairs("g", "b")), pairs("t", "a").unionByName(pairs("t", "b")))
+    got = detect.quality_of_flags(df, [("a", F.col("f"), F.col("t")), ("b", F.col("g"), F.col("t"))])
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
