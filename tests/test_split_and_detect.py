@@ -103,6 +103,18 @@ def test_brute_force_agrees_reads_every_value(spark, sf, monkeypatch):
     assert splits.brute_force_agrees(spark, sf).first()["n_different"] == rows.count(odd)
 
 
+def test_brute_force_judges_each_distinct_value_once(spark, sf, monkeypatch):
+    from shapeclean.plans import baselines
+    from shapeclean.queries import splits
+
+    values = splits.speed_values(spark, sf)
+    distinct = sum(values[k].select("v").distinct().count() for k in ("time", "date"))
+    calls, real = spark.sparkContext.accumulator(0), baselines.brute_force_splits
+    monkeypatch.setattr(baselines, "brute_force_splits", lambda v, pieces: calls.add(1) or real(v, pieces))
+    assert splits.brute_force_agrees(spark, sf).first()["n_different"] == 0
+    assert calls.value == distinct < sum(values[k].count() for k in ("time", "date"))
+
+
 def test_quality_by_flags_is_that_of_pairs(spark):
     df = spark.range(200).selectExpr("id as row_key", "id % 3 = 0 as f", "id % 5 = 0 as t", "id % 7 = 0 as g")
     pairs = lambda flag, kind: df.where(flag).select("row_key", F.lit(kind).alias("kind"))
