@@ -575,6 +575,17 @@ def test_line_dedup_of_a_real_table(docs):
     assert {r["doc_id"]: r["text"] for r in line_dedup.remove_lines(docs).collect()} == want
 
 
+def test_line_dedup_keeps_levels_out_of_plans(spark, docs):
+    """The driver keeps the text of many plans: an array of every bucket's level in each takes its memory."""
+    texts = line_dedup._texts(docs, "doc_id", "text")
+    sets = line_dedup._sets_of(line_dedup.lines_of(docs, "doc_id", "text"), line_dedup.rarity(texts), "doc_id", "at")
+    plan = sets._jdf.queryExecution().optimizedPlan().toString()
+    assert len(plan) < 20_000
+    # One projection makes the sets: none hands the levels on with each line.
+    assert not [x for x in plan.splitlines() if "Project" in x and " AS levels#" in x and "FileScan" not in x]
+    assert sets.where("s = array_sort(array_distinct(s)) and size(s) > 0").count() == sets.count() > 0
+
+
 def test_line_dedup_has_no_python(spark, docs):
     plan = line_dedup.remove_lines(docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
