@@ -16,6 +16,14 @@ def test_worked_example():
     assert S.worked_example(10) == pytest.approx(52.9987, abs=1e-4)
 
 
+def test_worked_example_of_a_table(spark, sf):
+    from shapeclean.queries.structures import dl_paper_example
+
+    rows, n = dl_paper_example(spark, sf).collect(), spark.read.parquet(f"{sf}/orders.parquet").count()
+    assert {m: sum(r["n"] for r in rows if r["library_size"] == m) for m in (5, 10, 20)} == {5: n, 10: n, 20: n}
+    assert all(any(r["bits"] == round(S.worked_example(m), 6) for r in rows if r["library_size"] == m) for m in (5, 10, 20))
+
+
 @pytest.mark.parametrize(
     "values, names",
     [
