@@ -115,6 +115,13 @@ def test_brute_force_judges_each_distinct_value_once(spark, sf, monkeypatch):
     assert calls.value == distinct < sum(values[k].count() for k in ("time", "date"))
 
 
+def test_table_function_covers_every_row(spark, sf):
+    from shapeclean.queries.relational import udtf_enumerate
+
+    rows = udtf_enumerate(spark, sf).collect()
+    assert sum(r["n_rows"] for r in rows) == spark.read.parquet(f"{sf}/orders.parquet").count() and {r["n"] for r in rows} == {9}
+
+
 def test_quality_by_flags_is_that_of_pairs(spark):
     df = spark.range(200).selectExpr("id as row_key", "id % 3 = 0 as f", "id % 5 = 0 as t", "id % 7 = 0 as g")
     pairs = lambda flag, kind: df.where(flag).select("row_key", F.lit(kind).alias("kind"))
